@@ -1,5 +1,20 @@
 """DuckDB SQL for those queries of this subpackage that SQL can express."""
 
 
+WARC = """
+WITH rows AS (
+  SELECT page_id, coalesce(html, '') AS html, strlen(coalesce(html, '')) AS n FROM pages
+), hashed AS (
+  SELECT page_id, n, sha1(html) AS digest,
+         CASE WHEN n >= 1000 THEN max(page_id) OVER (PARTITION BY html) END AS holder
+  FROM rows
+)
+SELECT page_id, n AS payload_bytes, digest AS payload_digest,
+       CASE WHEN holder IS NOT NULL AND holder <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN holder <> page_id THEN holder END AS refers_to
+FROM hashed
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_warc": WARC}
