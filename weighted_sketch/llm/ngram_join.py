@@ -35,6 +35,8 @@ RECALL = 0.999
 #: Bounds of one block of a candidate component: representatives, and their shingles.
 BLOCK_DOCS = 384
 BLOCK_SHINGLES = 600_000
+#: Rows of the broadcast table that tells texts worth shuffling; when it is full, all are shuffled.
+BUCKETS = 1 << 20
 
 
 def prefix_length(similarity: float = SIMILARITY, recall: float = RECALL, trees: int = TREES, label: int = LABEL) -> int:
@@ -209,7 +211,10 @@ class Forest:
         sizes = members.groupBy("component").agg(F.count("*").alias("size"), F.sum("n").alias("all_n"))
         sizes = sizes.select("component", F.greatest(F.ceil(F.col("size") / BLOCK_DOCS), F.ceil(F.col("all_n") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
         dealt = members.join(sizes, "component").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-        texts = dealt.join(self.docs, "rep")
+        # texts of other documents are not shuffled, but for those whose bucket a member shares
+        bucket = F.pmod(F.xxhash64("rep"), F.lit(BUCKETS))
+        near = F.broadcast(members.select(bucket.alias("bucket")).distinct())  # at most BUCKETS rows
+        texts = dealt.join(self.docs.withColumn("bucket", bucket).join(near, "bucket", "left_semi").drop("bucket"), "rep")
         other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
         tasks = texts.select("component", "rep", "copies", "block", "text", other.alias("other")).select("component", "rep", "copies", "block", "text", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
         similarity, shingle = self.similarity, self.shingle
