@@ -269,6 +269,6 @@ SQL["labelled_documents"] = f"WITH w AS MATERIALIZED ({wide(_labelled, ['all', '
 
 
 def oracle_sql() -> dict[str, str]:
-    from . import frame_oracles
+    from . import frame_oracles, stream_oracles
 
-    return SQL | frame_oracles.SQL
+    return SQL | frame_oracles.SQL | stream_oracles.SQL
