@@ -115,3 +115,44 @@ def survivors(df: DataFrame, m: int, seed: str = "", sample: float = 0.05, profi
     start = ordered_sketch(rows.where(uniform_draw(F.col("elem"), 0, "s", seed, profile) < sample), m, seed, profile)
     kept = reject(rows, m, bounds_of(start, m), seed, profile).groupBy("set_id").agg(F.count("*").alias("kept"))
     return rows.groupBy("set_id").agg(F.count("*").alias("rows")).join(kept, "set_id", "left").select("set_id", "rows", F.coalesce("kept", F.lit(0)).alias("kept"))
+
+
+def pruned_sketch_joined(occurrences: DataFrame, weights: DataFrame, m: int, seed: str = "", sample: float = 0.05, profile: str = PORTABLE) -> DataFrame:
+    """The sketch of occurrences(set_id, elem) whose weights(elem, weight) stand in another, possibly large, table.
+
+    Rows are rejected before the join, as if each had the largest weight: an element that cannot matter at that weight cannot
+    matter at its own. Only survivors are joined, instead of every row.
+    """
+    largest = weights.agg(F.max("weight").alias("w")).first()["w"]
+    if largest is None:
+        return ordered_sketch(occurrences.withColumn("weight", F.lit(1.0)).where(F.lit(False)), m, seed, profile)
+    drawn = uniform_draw(F.col("elem"), 0, "s", seed, profile) < sample
+    start = ordered_sketch(occurrences.where(drawn).join(weights, "elem").select("set_id", "elem", "weight"), m, seed, profile).persist()
+    bounds = bounds_of(start, m)
+    rest = reject(occurrences.withColumn("weight", F.lit(float(largest))), m, bounds, seed, profile).drop("weight")
+    rows = usable(rest.join(weights, "elem").select("set_id", "elem", "weight"))
+    return ordered_parts(reject(rows, m, bounds, seed, profile), m, seed, profile, bounds=bounds, seeds=start).where("k > 0").groupBy("set_id", "k").agg(F.min("v").alias("v"))
+
+
+def pruned_sketch_levels(df: DataFrame, m: int, seed: str = "", samples: tuple[float, ...] = (1e-3, 1e-2), profile: str = PORTABLE) -> DataFrame:
+    """Samples of growing size, each filtered with the bound of the one before; the last bound meets all rows."""
+    rows, stored = usable(df), None
+    for share in samples:
+        part = rows.where(uniform_draw(F.col("elem"), 0, "s", seed, profile) < share)
+        stored = ordered_sketch(part, m, seed, profile) if stored is None else pruned_sketch(part, m, seed, profile=profile, start=stored)
+        stored = stored.persist()
+    return pruned_sketch(rows, m, seed, profile=profile, start=stored)
+
+
+def witnessed_sketch(df: DataFrame, m: int, seed: str = "", profile: str = PORTABLE) -> DataFrame:
+    """(set_id, k, v, fp) of the dense builder: the winner's 64-bit fingerprint beside its value, so that a tie of values between
+    different elements shows."""
+    u = uniform_draw(F.col("elem"), F.col("k"), "e", seed, profile)
+    fan = usable(df).select("set_id", "elem", "weight", F.explode(F.sequence(F.lit(1), F.lit(m))).alias("k"))
+    won = F.min(F.struct(exp_variate(u, F.col("weight"), profile).alias("v"), F.xxhash64("elem").alias("fp")))
+    return fan.groupBy("set_id", "k").agg(won.alias("w")).select("set_id", "k", "w.v", "w.fp")
+
+
+def compact(sketch: DataFrame) -> DataFrame:
+    """Positions as 32-bit numbers, for storage; different elements may then tie."""
+    return sketch.withColumn("v", F.col("v").cast("float"))

@@ -67,6 +67,9 @@ SQL["ordered_positions_shuffle"] = f"WITH RECURSIVE {steps('SELECT p_partkey AS
 SQL["rank_permutation"] = f"SELECT p_partkey AS elem, row_number() OVER (PARTITION BY p_partkey ORDER BY {u('p', 'p_partkey', 'k')}) AS k, k AS slot FROM part, range(1, 7) t(k) WHERE p_partkey < 300"
 _ordered_orders = f"WITH RECURSIVE el AS (SELECT DISTINCT set_id, elem, weight FROM ({ORDERS})), {steps('SELECT DISTINCT elem, weight FROM el', S)} SELECT el.set_id, pos AS k, round(min(x) * 1e9, 3) AS v_nano FROM steps JOIN el USING (elem) WHERE k > 0 "
 SQL["pruned_sketch_orders"] = SQL["ordered_sketch_orders"] = _ordered_orders + "GROUP BY ALL"
+SQL["pruned_sketch_joined"] = SQL["pruned_sketch_levels"] = SQL["ordered_sketch_orders"]
+SQL["witnessed_sketch"] = f"SELECT count(*) AS values, max(n) AS most_winners FROM (SELECT k, v, count(DISTINCT elem) AS n FROM (SELECT set_id, k, min(x) AS v, arg_min(elem, x) AS elem FROM (SELECT set_id, elem, k, -ln({u('e', 'elem', 'k')}) / weight AS x FROM (SELECT DISTINCT * FROM ({ORDERS})), range(1, {M + 1}) t(k)) GROUP BY set_id, k) GROUP BY k, v)"
+SQL["compact_sketch"] = f"SELECT set_id, round({M - 1} / sum(v::FLOAT::DOUBLE), -3) AS estimate FROM ({dense(ORDERS, M)}) GROUP BY set_id"
 SQL["sketch_update"] = _ordered_orders + "AND el.set_id = 'all' GROUP BY ALL"
 SQL["feature_sketch_parts"] = total(dense("SELECT p_brand AS set_id, p_partkey AS elem, unnest(['price', 'size', 'one']) AS feature, unnest([p_retailprice, p_size::DOUBLE, 1.0]) AS weight FROM part", S, "set_id, feature"), S, "set_id, feature")
 SQL["distinct_sketch_users"] = total(dense(EVENTS_1, M), M)
@@ -255,6 +258,8 @@ SQL["coverage"] = f"""WITH s AS (SELECT run, k, min(-ln({_ue}) / weight) AS v FR
 e AS (SELECT run, 63 / sum(v) AS est FROM s GROUP BY run)
 SELECT count(*) AS runs, round(avg((5050 >= est / (1 + {_z} / sqrt(62)) AND 5050 <= est / (1 - {_z} / sqrt(62)))::INT), 4) AS coverage, round(avg(est / 5050), 4) AS mean_ratio, round(var_samp(est / 5050) * 64, 3) AS variance_efficiency FROM e"""
 
+SQL["accuracy_side_by_side"] = f"SELECT set_id, exact, minima, kmv FROM (SELECT set_id, count(DISTINCT elem) AS exact FROM ({ORDERS}) GROUP BY 1) JOIN (SELECT set_id, estimate AS minima FROM ({SQL['total_distinct']})) USING (set_id) JOIN (SELECT set_id, estimate AS kmv FROM ({SQL['kmv_distinct']})) USING (set_id)"
+
 # texts, pages, conversations
 _tokens = "SELECT lang AS set_id, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) AS elem, length(elem)::DOUBLE AS weight FROM documents"
 SQL["token_sets_lang"] = total(dense(_tokens, S), S)

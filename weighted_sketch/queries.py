@@ -126,6 +126,33 @@ def pruned_sketch_orders(spark, sf):
     return shown(ordered.pruned_sketch(tables.orders_year(spark, sf), SMALL_M, sample=0.1))
 
 
+@query
+def pruned_sketch_joined(spark, sf):
+    """Weights in another table: rows are rejected before the join."""
+    year = tables.orders_year(spark, sf).select("set_id", "elem")
+    weights = table(spark, sf, "customer").select(F.col("c_custkey").alias("elem"), (F.col("c_acctbal") + 1000).alias("weight"))
+    return shown(ordered.pruned_sketch_joined(year, weights, SMALL_M, sample=0.1))
+
+
+@query
+def pruned_sketch_levels(spark, sf):
+    return shown(ordered.pruned_sketch_levels(tables.orders_year(spark, sf), SMALL_M, samples=(0.02, 0.2)))
+
+
+@query
+def witnessed_sketch(spark, sf):
+    """No value is shared by two elements: ties between sets are shared elements."""
+    sk = ordered.witnessed_sketch(tables.orders_year(spark, sf), M)
+    return sk.groupBy("k", "v").agg(F.countDistinct("fp").alias("winners")).agg(F.count("*").alias("values"), F.max("winners").alias("most_winners"))
+
+
+@query
+def compact_sketch(spark, sf):
+    """Totals from 32-bit positions, rounded to what they hold."""
+    sk = ordered.compact(dense_sketch(tables.orders_year(spark, sf), M))
+    return sk.groupBy("set_id").agg((F.lit(M - 1.0) / F.sum(F.col("v").cast("double"))).alias("e")).select("set_id", F.round("e", -3).alias("estimate"))
+
+
 @query
 def ordered_sketch_orders(spark, sf):
     return shown(ordered.ordered_sketch(tables.orders_year(spark, sf), SMALL_M))
@@ -592,6 +619,15 @@ def accuracy_sweep(spark, sf):
     return out
 
 
+@query
+def accuracy_side_by_side(spark, sf):
+    """Distinct customers of every set at one size: exponential minima, k minimum values, and the exact count."""
+    ours = est.estimate_total(orders_dense(spark, sf, unit=True), M).select("set_id", r2("estimate").alias("minima"))
+    kmv = baselines.kmv_distinct(baselines.kmv_sketch(tables.orders_year(spark, sf), M), M).select("set_id", r2("estimate").alias("kmv"))
+    exact = tables.orders_year(spark, sf).groupBy("set_id").agg(F.countDistinct("elem").alias("exact"))
+    return exact.join(ours, "set_id").join(kmv, "set_id")
+
+
 @query
 def bias_and_se(spark, sf):
     """Mean and spread over ten seeds of the three-set query at several m, with the formula's error.

@@ -144,3 +144,13 @@ def generated_source(spark, sf):
     spark.dataSource.register(ss.GeneratedElements)
     rows = spark.read.format("generated_elements").option("n", 5000).option("slices", 3).option("weights", "ascending").load()
     return rows.agg(F.count("*").alias("n"), F.sum("weight").alias("weight"), F.min("elem").alias("low"), F.max("elem").alias("high"))
+
+
+@query
+def stream_activity(spark, sf):
+    """Seconds and share of waiting, fetching, processing and updating over the batches of a feed, and the batch times."""
+    store = ss.SketchStore(spark, S)
+    store.run(ss.replayed(daily(spark, sf), 5, "elem"))
+    every = sum(store.activity.values())
+    rows = [(k, v, v / every) for k, v in store.activity.items()] + [(f"batch_{k}", float(v), None) for k, v in store.timing().items()]
+    return spark.createDataFrame(rows, "activity string, value double, share double")

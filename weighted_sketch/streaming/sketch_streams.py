@@ -55,6 +55,8 @@ class SketchStore:
         self.spark, self.m, self.seed, self.path = spark, m, seed, scratch(spark, "store")
         self.version: int | None = None
         self.seconds: list[float] = []
+        self.activity = {"waiting": 0.0, "fetching": 0.0, "processing": 0.0, "updating": 0.0}
+        self.ended: float | None = None
 
     def read(self) -> DataFrame:
         if self.version is None:
@@ -64,10 +66,19 @@ class SketchStore:
     def add(self, batch: DataFrame, number: int) -> None:
         """One micro-batch; repeating a batch changes nothing."""
         began = time.time()
+        if self.ended is not None:
+            self.activity["waiting"] += began - self.ended
+        batch = batch.persist()
+        batch.count()
+        fetched = time.time()
         new = update_sketch(self.read(), batch, self.m, self.seed)
+        planned = time.time()
         new.write.mode("overwrite").parquet(f"{self.path}/version={number}")
-        self.version = number
-        self.seconds.append(time.time() - began)
+        batch.unpersist()
+        self.version, self.ended = number, time.time()
+        self.seconds.append(self.ended - began)
+        for name, spent in (("fetching", fetched - began), ("processing", planned - fetched), ("updating", self.ended - planned)):
+            self.activity[name] += spent
 
     def run(self, stream: DataFrame) -> DataFrame:
         q = stream.writeStream.foreachBatch(self.add).option("checkpointLocation", scratch(self.spark, "checkpoint")).trigger(availableNow=True).start()
