@@ -119,47 +119,82 @@ def select_features(sample: DataFrame, n_classes: int, limit: int = FEATURES, mi
     return FeatureSet(np.sort(np.array([r.h for r in rows], np.int64).view(np.uint64)))
 
 
-def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[np.ndarray, np.ndarray]:
-    """Dense matrix of the sample (bits travel packed) and its labels, on the driver; bounded by the sample's bound."""
+class Design:
+    """A sparse 0/1 matrix with a few dense columns; what a fit on the driver holds grows with the features present."""
+
+    def __init__(self, at: np.ndarray, counts: np.ndarray, features: int, extra: np.ndarray):
+        self.at, self.counts, self.features, self.extra = at, counts, features, extra
+        self.row = np.repeat(np.arange(len(counts), dtype=np.int32), counts)
+        self.cut = np.concatenate([[0], np.cumsum(counts)])
+
+    def __len__(self) -> int:
+        return len(self.counts)
+
+    @property
+    def width(self) -> int:
+        """Columns, the constant included."""
+        return self.features + self.extra.shape[1] + 1
+
+    def take(self, keep: np.ndarray) -> Design:
+        return Design(self.at[keep[self.row]], self.counts[keep], self.features, self.extra[keep])
+
+    def beside(self, columns: np.ndarray) -> Design:
+        return Design(self.at, self.counts, self.features, np.concatenate([self.extra, columns], 1))
+
+    def dot(self, w: np.ndarray) -> np.ndarray:
+        """self @ w for weights of shape (width, outputs)."""
+        out = self.extra @ w[self.features : -1] + w[-1]
+        for j in range(w.shape[1]):
+            total = np.concatenate([[0.0], np.cumsum(w[self.at, j])])
+            out[:, j] += total[self.cut[1:]] - total[self.cut[:-1]]
+        return out
+
+    def back(self, s: np.ndarray) -> np.ndarray:
+        """self.T @ s for values of shape (rows, outputs)."""
+        top = [np.bincount(self.at, weights=s[self.row, j], minlength=self.features) for j in range(s.shape[1])]
+        return np.concatenate([np.stack(top, 1), self.extra.T @ s, s.sum(0, keepdims=True)])
+
+    def scale(self) -> np.ndarray:
+        n = max(1, len(self))
+        return np.maximum(1e-3, np.sqrt(np.concatenate([np.bincount(self.at, minlength=self.features) / n, (self.extra**2).mean(0) if len(self) else np.ones(self.extra.shape[1]), [1.0]])))
+
+
+def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[Design, np.ndarray]:
+    """The sample's design and labels, on the driver; bounded by the sample's bound times that of the features."""
     m = len(features.hashes)
 
     def pack(batches):
         for batch in batches:
             for lo, hi, words in tn.words_of(batch.column(0)):
-                bits = np.zeros((words.n_docs, m), bool)
-                bits[features.present(words)] = True
-                packed = [x.tobytes() for x in np.packbits(bits, 1)]
-                yield pa.RecordBatch.from_arrays([pa.array(packed, pa.binary()), pa.array(dense(words).tolist(), pa.list_(pa.float64())), batch.column(1).slice(lo, hi - lo)], names=["bits", "dense", "y"])
+                doc, at = features.present(words)
+                present = tn.lists(at.astype(np.int32), np.bincount(doc, minlength=words.n_docs), pa.int32())
+                yield pa.RecordBatch.from_arrays([present, pa.array(dense(words).tolist(), pa.list_(pa.float64())), batch.column(1).slice(lo, hi - lo)], names=["at", "dense", "y"])
 
-    rows = sample.mapInArrow(pack, "bits binary, dense array<double>, y array<double>").toPandas()
+    rows = sample.mapInArrow(pack, "at array<int>, dense array<double>, y array<double>").toPandas()
     if rows.empty:
-        return np.zeros((0, m + 2), np.float32), np.zeros((0, n_classes))
-    order = rows["bits"].argsort(kind="stable")  # the same fit for any order of the rows
-    rows = rows.iloc[order]
-    bits = np.unpackbits(np.frombuffer(b"".join(rows["bits"]), np.uint8).reshape(len(rows), -1), axis=1)[:, :m] if m else np.zeros((len(rows), 0))
-    x = np.concatenate([bits.astype(np.float32), np.stack(rows["dense"]).astype(np.float32)], 1)
-    return x, np.stack(rows["y"])
+        return Design(np.zeros(0, np.int32), np.zeros(0, np.int64), m, np.zeros((0, 2))), np.zeros((0, n_classes))
+    rows = rows.iloc[rows["dense"].map(tuple).argsort(kind="stable")]  # the same fit for any order of the rows
+    counts = rows["at"].map(len).to_numpy()
+    at = np.concatenate(rows["at"].to_list()).astype(np.int32)
+    return Design(at, counts, m, np.stack(rows["dense"])), np.stack(rows["y"])
 
 
-def fit_softmax(x: np.ndarray, y: np.ndarray, l2: float = 1e-4, steps: int = 150) -> np.ndarray:
+def fit_softmax(x: Design, y: np.ndarray, l2: float = 1e-4, steps: int = 150) -> np.ndarray:
     """Weights (columns of x, then the constant) by accelerated gradient descent; y holds class probabilities."""
-    x = np.concatenate([x, np.ones((len(x), 1), np.float32)], 1).astype(np.float32)
-    scale = np.maximum(1e-3, np.sqrt((x**2).mean(0)))
-    z = x / scale
-    v = np.ones(z.shape[1], np.float32)
+    unit = 1 / x.scale()[:, None]
+    v = np.ones((x.width, 1))
     for _ in range(12):
-        v = (z @ v) @ z
+        v = unit * x.back(x.dot(unit * v))
         v /= np.linalg.norm(v)
-    step = 1 / (0.5 * float(np.linalg.norm(z @ v)) ** 2 / len(z) + l2)
-    w = np.zeros((z.shape[1], y.shape[1]), np.float32)
+    step = 1 / (0.5 * float(np.linalg.norm(x.dot(unit * v))) ** 2 / len(x) + l2)
+    w = np.zeros((x.width, y.shape[1]))
     ahead, t = w, 1.0
     for _ in range(steps):
-        slope = (softmax(z @ ahead) - y).astype(np.float32)
-        grad = (slope.T @ z).T / np.float32(len(z)) + np.float32(l2) * ahead
-        new = (ahead - step * grad).astype(np.float32)
+        grad = unit * x.back(softmax(x.dot(unit * ahead)) - y) / len(x) + l2 * ahead
+        new = ahead - step * grad
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
-        ahead, w, t = new + np.float32((t - 1) / t2) * (new - w), new, t2
-    return (w / scale[:, None]).astype(np.float64)
+        ahead, w, t = new + (t - 1) / t2 * (new - w), new, t2
+    return w * unit
 
 
 def softmax(z: np.ndarray) -> np.ndarray:
@@ -167,10 +202,10 @@ def softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(1, keepdims=True)
 
 
-def fit_logistic(x: np.ndarray, y: np.ndarray, **how) -> np.ndarray:
+def fit_logistic(x: Design, y: np.ndarray, **how) -> np.ndarray:
     """Weights (columns, then the constant) of a two-class model."""
     if len(y) == 0 or y.min() == y.max():
-        w = np.zeros(x.shape[1] + 1)
+        w = np.zeros(x.width)
         w[-1] = -10.0 if len(y) == 0 or y.max() == 0 else 10.0
         return w
     w = fit_softmax(x, np.stack([1 - y, y], 1), **how)

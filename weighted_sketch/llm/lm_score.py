@@ -179,9 +179,9 @@ def start_tables(docs: DataFrame, model, classes: int, sample_docs: int) -> Tabl
     if len(rows):
         rows = rows.iloc[rows["times"].map(lambda x: (len(x), int(np.sum(x)))).argsort(kind="stable")]
         sizes = rows["cell"].map(len).to_numpy()
-        cell, times = np.concatenate(rows["cell"].to_list()), np.concatenate(rows["times"].to_list()).astype(np.float64)
+        cell, times = np.concatenate(rows["cell"].to_list()).astype(np.int64), np.concatenate(rows["times"].to_list()).astype(np.float64)
         doc = np.repeat(np.arange(len(rows)), sizes)
-        resp = _mixture(doc, cell.astype(np.int64), times, len(rows), 2 * n_pieces, classes)
+        resp = _mixture(doc, cell, times, len(rows), 2 * n_pieces, classes)
         for c in range(classes):
             table = np.bincount(cell, weights=times * resp[doc, c], minlength=2 * n_pieces)
             first[c, :-1], further[c] = table[:n_pieces], table[n_pieces:]
@@ -403,7 +403,9 @@ def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     counts = sums.where("kind = 0").select(F.col("key").alias("h"), F.col("value").cast("long").alias("n"), "word")
     total = counts.agg(F.count("*").alias("v"), F.sum("n").alias("n")).first()
     n_train, vocabulary = int(total["n"] or 0), int(total["v"])
-    hot = counts.orderBy(F.desc("n"), "h").limit(hot_words).toPandas()
+    end_key = int(END.astype(np.int64))
+    ranked = counts.orderBy(F.col("h") != end_key, F.desc("n"), "h")  # the end of a text comes first
+    hot = ranked.limit(hot_words).toPandas()
     keys = hot["h"].to_numpy(np.int64).view(np.uint64)
     order = np.argsort(keys)
     keys, hot = keys[order], hot.iloc[order]

@@ -46,7 +46,7 @@ def fit_posteriors(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id"
     x, y = linear.design(sample, features, n_classes)
     y = y / np.maximum(1e-9, y.sum(1, keepdims=True))
     if not len(x):
-        return features, np.zeros((len(features.hashes) + 3, n_classes))
+        return features, np.zeros((x.width, n_classes))
     return features, linear.fit_softmax(x, y)
 
 

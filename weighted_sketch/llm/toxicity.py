@@ -53,20 +53,20 @@ class Chain:
         return p
 
 
-def fit_chain(x: np.ndarray, y: np.ndarray, features: linear.FeatureSet, folds: int = FOLDS) -> Chain:
+def fit_chain(x: linear.Design, y: np.ndarray, features: linear.FeatureSet, folds: int = FOLDS) -> Chain:
     """A chain in the order of y's columns, earlier probabilities out of fold."""
     n, k = y.shape
-    m = x.shape[1]
+    m = x.width - 1
     fold = np.arange(n) % folds
     held = np.zeros((n, k))
     weights, links = np.zeros((m + 1, k)), []
     for j in range(k):
-        given = np.concatenate([x, held[:, :j].astype(np.float32)], 1)
+        given = x.beside(held[:, :j])
         for f in range(folds):
             out = fold == f
             if j < k - 1 and out.any():
-                w = linear.fit_logistic(given[~out], y[~out, j])
-                held[out, j] = linear.sigmoid(given[out] @ w[:-1] + w[-1])
+                w = linear.fit_logistic(given.take(~out), y[~out, j])
+                held[out, j] = linear.sigmoid(given.take(out).dot(w[:, None])[:, 0])
         w = linear.fit_logistic(given, y[:, j])
         weights[:m, j], weights[m, j] = w[:m], w[-1]
         links.append(w[m:-1])
