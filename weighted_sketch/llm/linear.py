@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textnum as tn
-from .tables import saved
+from .tables import hashed_sample, saved
 
 #: Bounds of what the driver fits on: labelled documents, and features of the model.
 SAMPLE_DOCS = 16_384
@@ -67,18 +67,18 @@ class FeatureSet:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, classes: list, limit: int = SAMPLE_DOCS) -> DataFrame:
-    """(text, y array) of at most `limit` labelled documents, those with the smallest id hashes; written.
+    """(text, y array) of about `limit` labelled documents, those with the smallest id hashes; written.
 
-    Labels with a null are left out, an id labelled twice gets the larger values, and a row of docs whose id
-    repeats counts once for each text.
+    Labels with a null are left out, an id labelled twice gets the larger values, and an id whose row repeats
+    in docs counts once.
     """
     y = F.array(*[c.cast("double") for c in classes])
     rows = labels.select(F.col(id_col).alias("_id"), y.alias("_y")).where("_id is not null and not exists(_y, v -> v is null)")
+    rows = hashed_sample(rows, "_id", limit)
     rows = rows.groupBy("_id").agg(F.array(*[F.max(F.col("_y")[i]) for i in range(len(classes))]).alias("_y"))
-    rows = rows.orderBy(F.xxhash64("_id"), "_id").limit(limit)
     text = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
-    out = text.join(F.broadcast(rows), "_id").select(F.col("_text").alias("text"), F.col("_y").alias("y"))
-    return saved(out.limit(2 * limit), "labelled")
+    out = text.join(F.broadcast(rows), "_id").dropDuplicates(["_id"]).select(F.col("_text").alias("text"), F.col("_y").alias("y"))
+    return saved(out, "labelled")
 
 
 def select_features(sample: DataFrame, n_classes: int, limit: int = FEATURES, min_docs: int = MIN_DOCS) -> FeatureSet:

@@ -19,6 +19,7 @@ all classes are uniform; a null id is hashed as an empty text; rows with the sam
 from __future__ import annotations
 
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import attention as att
 from . import textnum as tn
-from .tables import saved
+from .tables import hashed_sample, saved
 
 CLASSES = 8
 #: Bounds: documents that start the classes, and words that are broadcast.
@@ -39,6 +40,8 @@ DISCOUNT = 0.75
 #: The hash that stands for the end of a text.
 END = np.uint64(0x454E444F46544558)
 BATCH = 128
+#: Rows of one Arrow batch of word counts.
+ROWS = 50_000
 
 
 def held_out(doc_id: Column) -> Column:
@@ -46,50 +49,77 @@ def held_out(doc_id: Column) -> Column:
 
 
 class Speller:
-    """Subword ids of words; words that recur are kept, up to a bound."""
+    """Subword ids of words. Words that recur are kept, up to a bound, and may be counted where they are kept."""
 
-    def __init__(self, model: bytes, keep: int = 1 << 18):
+    def __init__(self, model: bytes, keep: int = 1 << 18, fresh: int = 1 << 14):
         import sentencepiece
 
         self.library = sentencepiece.SentencePieceProcessor(model_proto=model)
         self.pieces = self.library.vocab_size()
-        self.keep = keep
-        self.known = np.zeros(0, np.uint64)
-        self.offsets = np.zeros(1, np.int64)
-        self.ids = np.zeros(0, np.int32)
+        self.keep, self.fresh_limit = keep, fresh
+        self.keys = np.zeros(0, np.uint64)  # sorted; words that have come since the last merge are in `fresh`
+        self.slot = np.zeros(0, np.int64)
+        self.fresh: dict[int, int] = {}
+        self.words: list[bytes] = []
+        self.offsets = np.zeros(keep + 1, np.int64)
+        self.ids = np.zeros(4 * keep, np.int32)
+        self.times = np.zeros(keep, np.int64)
 
     def spell(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(counts, flat ids) of words; a word without pieces of its own is one unknown piece."""
         lists = self.library.encode([w.decode() for w in words], num_threads=1) if words else []
         lists = [x or [0] for x in lists]
         counts = np.fromiter(map(len, lists), np.int64, len(lists))
-        flat = np.fromiter((i for x in lists for i in x), np.int32, int(counts.sum()))
-        return counts, flat
+        return counts, np.fromiter(chain.from_iterable(lists), np.int32, int(counts.sum()))
 
-    def lookup(self, hashes: np.ndarray, word) -> tuple[np.ndarray, np.ndarray]:
-        """The same for sorted distinct hashes; word(k) gives the bytes of the k-th."""
+    def _merge(self) -> None:
+        keys = np.concatenate([self.keys, np.fromiter(self.fresh, np.uint64, len(self.fresh))])
+        slots = np.concatenate([self.slot, np.fromiter(self.fresh.values(), np.int64, len(self.fresh))])
+        order = np.argsort(keys, kind="stable")
+        self.keys, self.slot, self.fresh = keys[order], slots[order], {}
+
+    def lookup(self, hashes: np.ndarray, word) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(counts, flat ids, slots) of sorted distinct hashes; word(k) gives the bytes of the k-th, a slot of -1 is not kept."""
         n = len(hashes)
-        where = np.minimum(np.searchsorted(self.known, hashes), max(0, len(self.known) - 1))
-        seen = self.known[where] == hashes if len(self.known) else np.zeros(n, bool)
-        new = np.flatnonzero(~seen)
-        new_counts, new_ids = self.spell([word(k) for k in new.tolist()])
+        where = np.minimum(np.searchsorted(self.keys, hashes), max(0, len(self.keys) - 1))
+        seen = self.keys[where] == hashes if len(self.keys) else np.zeros(n, bool)
+        slots = np.full(n, -1, np.int64)
+        slots[seen] = self.slot[where[seen]]
+        rest = np.flatnonzero(~seen)
+        slots[rest] = [self.fresh.get(h, -1) for h in hashes[rest].tolist()]
+        new = rest[slots[rest] < 0]
+        texts = [word(k) for k in new.tolist()]
+        new_counts, new_ids = self.spell(texts)
         counts = np.zeros(n, np.int64)
-        counts[seen] = (self.offsets[1:] - self.offsets[:-1])[where[seen]]
+        old = np.flatnonzero(slots >= 0)
+        counts[old] = self.offsets[slots[old] + 1] - self.offsets[slots[old]]
         counts[new] = new_counts
         starts = np.cumsum(counts) - counts
         flat = np.empty(int(counts.sum()), np.int32)
-        old = np.flatnonzero(seen)
-        flat[_ranges(starts[old], counts[old])] = self.ids[_ranges(self.offsets[where[old]], counts[old])]
+        flat[_ranges(starts[old], counts[old])] = self.ids[_ranges(self.offsets[slots[old]], counts[old])]
         flat[_ranges(starts[new], new_counts)] = new_ids
-        if len(self.known) < self.keep and len(new):
-            keys = np.concatenate([self.known, hashes[new]])
-            sizes = np.concatenate([self.offsets[1:] - self.offsets[:-1], new_counts])
-            ids = np.concatenate([self.ids, new_ids])
-            begin = np.cumsum(sizes) - sizes
-            order = np.argsort(keys, kind="stable")
-            self.known, self.ids = keys[order], ids[_ranges(begin[order], sizes[order])]
-            self.offsets = np.concatenate([[0], np.cumsum(sizes[order])])
-        return counts, flat
+        room = self.keep - len(self.words)
+        if room > 0 and len(new):
+            put = min(room, len(new))
+            base, size = len(self.words), int(new_counts[:put].sum())
+            end = int(self.offsets[base])
+            if end + size > len(self.ids):
+                self.ids = np.concatenate([self.ids, np.zeros(max(size, len(self.ids)), np.int32)])
+            self.ids[end : end + size] = new_ids[:size]
+            self.offsets[base + 1 : base + put + 1] = end + np.cumsum(new_counts[:put])
+            self.words += texts[:put]
+            slots[new[:put]] = base + np.arange(put)
+            self.fresh.update(zip(hashes[new[:put]].tolist(), range(base, base + put), strict=True))
+            if len(self.fresh) > self.fresh_limit:
+                self._merge()
+        return counts, flat, slots
+
+    def counted(self) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
+        """(hash, times, word) of all kept words."""
+        self._merge()
+        back = np.empty(len(self.words), np.uint64)
+        back[self.slot] = self.keys
+        return back, self.times[: len(self.words)], self.words
 
 
 def _ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
@@ -152,15 +182,15 @@ def _distinct(words: tn.Words):
 
 def start_tables(docs: DataFrame, model, classes: int, sample_docs: int) -> Tables:
     """Class tables from a bounded sample of training documents, by expectation maximisation on the driver."""
-    ids = docs.where(~F.col("held_out") & F.col("doc_id").isNotNull()).select("doc_id", F.xxhash64("doc_id").alias("_h")).orderBy("_h", "doc_id").limit(sample_docs).select("doc_id").distinct()
-    chosen = docs.join(F.broadcast(ids), "doc_id", "left_semi").select("text")
+    training = docs.where(~F.col("held_out") & F.col("doc_id").isNotNull())
+    chosen = hashed_sample(training, "doc_id", sample_docs).dropDuplicates(["doc_id"]).select("text")
 
     def spell(batches):
         speller = Speller(model.value)
         for batch in batches:
             for _, _, words in tn.words_of(batch.column(0), tn.TOKEN):
                 keys, inverse, word = _distinct(words)
-                counts, flat = speller.lookup(keys, word)
+                counts, flat, _ = speller.lookup(keys, word)
                 starts = np.cumsum(counts) - counts
                 size = counts[inverse]
                 pieces = flat[_ranges(starts[inverse], size)]
@@ -253,7 +283,7 @@ def train(docs: DataFrame, model, tables: Tables, classes: int) -> DataFrame:
         for batch in batches:
             for _, _, words in tn.words_of(batch.column(0), tn.TOKEN):
                 keys, inverse, word = _distinct(words)
-                counts, flat = speller.lookup(keys, word)
+                counts, flat, slots = speller.lookup(keys, word)
                 at = Positions(words, tables.words(counts, flat), inverse, tables, tables.end)
                 own = np.add.reduceat(at.logp, at.starts, axis=0) if words.n_docs else np.zeros((0, classes))
                 resp = _softmax(own.astype(np.float64) + tables.prior)
@@ -270,7 +300,10 @@ def train(docs: DataFrame, model, tables: Tables, classes: int) -> DataFrame:
                 times = np.bincount(inverse, minlength=len(keys))
                 last += np.bincount(flat[ends], weights=times, minlength=pieces)
                 n_docs += words.n_docs
-                yield _rows(0, keys.view(np.int64), times, [word(k).decode() for k in range(len(keys))])
+                speller.times[slots[slots >= 0]] += times[slots >= 0]
+                loose = np.flatnonzero(slots < 0)
+                if len(loose):
+                    yield _rows(0, keys[loose].view(np.int64), times[loose], [word(k).decode() for k in loose.tolist()])
                 # one window of each text, somewhere in it, trains the attention
                 size = at.ends - at.starts
                 begin = at.starts + (tn.mix(size.astype(np.uint64)) % np.maximum(1, size - att.STRIDE).astype(np.uint64)).astype(np.int64)
@@ -278,6 +311,10 @@ def train(docs: DataFrame, model, tables: Tables, classes: int) -> DataFrame:
                     j = slice(i, i + BATCH)
                     inputs, logp, valid = att.gather(at.posterior, at.logp, begin[j], at.starts[j], at.ends[j])
                     trainer.step(inputs, logp, valid, prior)
+        keys, times, texts = speller.counted()
+        for i in range(0, len(keys), ROWS):
+            j = slice(i, i + ROWS)
+            yield _rows(0, keys[j].view(np.int64), times[j], [w.decode() for w in texts[j]])
         for kind, table in ((1, first), (2, further), (3, last)):
             flat = table.ravel()
             some = np.flatnonzero(flat)
@@ -328,6 +365,21 @@ def with_frequent_words(tables: Tables, counts: np.ndarray, all_tokens: int, spe
     return np.log(share * whole + (1 - share) * np.exp(spelled.astype(np.float64)) + 1e-30).astype(np.float32), 1 - share
 
 
+def frequent_words(counts: DataFrame, most: int) -> DataFrame:
+    """The end of a text and at most `most` words: those in the highest classes of counts that fit the bound.
+
+    Classes are sixteenths of a binary order of magnitude, so a thousand rows tell where to cut, however many words there are.
+    """
+    grade = F.floor(16 * F.log2(F.col("n").cast("double"))).cast("long")
+    end = F.col("h") == int(END.astype(np.int64))
+    left, cut = most, None
+    for row in counts.where(~end).groupBy(grade.alias("grade")).count().orderBy(F.desc("grade")).collect():
+        if row["count"] > left:
+            break
+        left, cut = left - row["count"], row["grade"]
+    return counts.where(end | (grade >= cut)) if cut is not None else counts.where(end)
+
+
 def _score(docs: DataFrame, model, library) -> DataFrame:
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, held_out boolean, place string, n_tokens long, n_known long, base double, score double, rare array<long>"
 
@@ -403,9 +455,7 @@ def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     counts = sums.where("kind = 0").select(F.col("key").alias("h"), F.col("value").cast("long").alias("n"), "word")
     total = counts.agg(F.count("*").alias("v"), F.sum("n").alias("n")).first()
     n_train, vocabulary = int(total["n"] or 0), int(total["v"])
-    end_key = int(END.astype(np.int64))
-    ranked = counts.orderBy(F.col("h") != end_key, F.desc("n"), "h")  # the end of a text comes first
-    hot = ranked.limit(hot_words).toPandas()
+    hot = frequent_words(counts, hot_words).toPandas()
     keys = hot["h"].to_numpy(np.int64).view(np.uint64)
     order = np.argsort(keys)
     keys, hot = keys[order], hot.iloc[order]

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -33,3 +34,17 @@ def free_name(df: DataFrame, stem: str) -> str:
     while stem.lower() in have:
         stem = f"_{stem}"
     return stem
+
+
+def hashed_sample(df: DataFrame, key: str, limit: int) -> DataFrame:
+    """About `limit` rows with the smallest hashes of a key, all rows where there are fewer; each task decides on its own rows."""
+    n = df.select(key).count()
+    if n <= limit:
+        return df
+    return df.where(F.pmod(F.xxhash64(F.col(key)), F.lit(1 << 31)) < int(limit / n * (1 << 31)))
+
+
+def release(spark: SparkSession) -> None:
+    """Delete all tables that this application has written to the shared folder."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/{spark.sparkContext.applicationId}")
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
