@@ -13,6 +13,10 @@ from pyspark.sql import functions as F
 from .tables import saved
 
 
+#: Edges of one task that writes a round's result.
+EDGES = 100_000
+
+
 def connected_components(edges: DataFrame, rounds: int = 50) -> DataFrame:
     """(node, component) of all nodes of edges(a, b); component is the smallest node, loops and nulls are ignored."""
     now = edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
@@ -23,11 +27,10 @@ def connected_components(edges: DataFrame, rounds: int = 50) -> DataFrame:
             break
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        large = saved(large, "edges")
+        large = both.join(least, "u").where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        now = saved(small, "edges")
+        small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).distinct()
+        now = saved(small.coalesce(8 + mark[0] // EDGES), "edges")
         before, mark = mark, _mark(now)
         if mark == before:
             break
