@@ -634,9 +634,9 @@ def bias_and_se(spark, sf):
 
     One dense build for each seed; smaller m are prefixes of it.
     """
-    rows = tables.halves_abc(spark, sf).select("elem", "weight", "set_id", F.explode(F.sequence(F.lit(0), F.lit(9))).alias("run"), F.lit(None).cast("int").alias("k"))
+    rows = tables.halves_abc(spark, sf).select("elem", "weight", "set_id", F.explode(F.sequence(F.lit(0), F.lit(9))).alias("run"))
     most = 300
-    fan = rows.drop("k").select("*", F.explode(F.sequence(F.lit(1), F.lit(most))).alias("k"))
+    fan = rows.select("*", F.explode(F.sequence(F.lit(1), F.lit(most))).alias("k"))
     u = uniform_draw(F.concat_ws("|", F.col("run").cast("string"), F.col("elem").cast("string")), F.col("k"))
     sk = fan.groupBy("run", "set_id", "k").agg(F.min(exp_variate(u, F.col("weight"))).alias("v"))
     pos = sk.groupBy("run", "k").agg(*[F.min(F.when(F.col("set_id") == s, F.col("v"))).alias(s) for s in "ABC"]).withColumn("least", F.least("A", "B", "C"))
