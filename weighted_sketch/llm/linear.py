@@ -179,37 +179,40 @@ def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[Des
     return Design(at, counts, m, np.stack(rows["dense"])), np.stack(rows["y"])
 
 
-def fit_softmax(x: Design, y: np.ndarray, l2: float = 1e-4, steps: int = 150) -> np.ndarray:
-    """Weights (columns of x, then the constant) by accelerated gradient descent; y holds class probabilities."""
+def _descend(x: Design, slope, outputs: int, curvature: float, l2: float, steps: int) -> np.ndarray:
+    """Accelerated gradient descent on columns of unit scale; slope gives the loss's derivative at the rows' values."""
     unit = 1 / x.scale()[:, None]
     v = np.ones((x.width, 1))
     for _ in range(12):
         v = unit * x.back(x.dot(unit * v))
         v /= np.linalg.norm(v)
-    step = 1 / (0.5 * float(np.linalg.norm(x.dot(unit * v))) ** 2 / len(x) + l2)
-    w = np.zeros((x.width, y.shape[1]))
+    step = 1 / (curvature * float(np.linalg.norm(x.dot(unit * v))) ** 2 / len(x) + l2)
+    w = np.zeros((x.width, outputs))
     ahead, t = w, 1.0
     for _ in range(steps):
-        grad = unit * x.back(softmax(x.dot(unit * ahead)) - y) / len(x) + l2 * ahead
-        new = ahead - step * grad
+        new = ahead - step * (unit * x.back(slope(x.dot(unit * ahead))) / len(x) + l2 * ahead)
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
         ahead, w, t = new + (t - 1) / t2 * (new - w), new, t2
     return w * unit
 
 
+def fit_softmax(x: Design, y: np.ndarray, l2: float = 1e-4, steps: int = 150) -> np.ndarray:
+    """Weights (columns of x, then the constant); y holds class probabilities."""
+    return _descend(x, lambda z: softmax(z) - y, y.shape[1], 0.5, l2, steps)
+
+
 def softmax(z: np.ndarray) -> np.ndarray:
     e = np.exp(z - z.max(1, keepdims=True))
     return e / e.sum(1, keepdims=True)
 
 
-def fit_logistic(x: Design, y: np.ndarray, **how) -> np.ndarray:
+def fit_logistic(x: Design, y: np.ndarray, l2: float = 1e-4, steps: int = 120) -> np.ndarray:
     """Weights (columns, then the constant) of a two-class model."""
     if len(y) == 0 or y.min() == y.max():
         w = np.zeros(x.width)
         w[-1] = -10.0 if len(y) == 0 or y.max() == 0 else 10.0
         return w
-    w = fit_softmax(x, np.stack([1 - y, y], 1), **how)
-    return w[:, 1] - w[:, 0]
+    return _descend(x, lambda z: sigmoid(z) - y[:, None], 1, 0.25, l2, steps)[:, 0]
 
 
 def sigmoid(z: np.ndarray) -> np.ndarray:
