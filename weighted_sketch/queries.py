@@ -685,7 +685,7 @@ def _words(df: DataFrame, key: str, text: str = "text") -> DataFrame:
 @query
 def document_benchmark_overlap(spark, sf):
     """Documents that share a winner with a benchmark item, by the Jaccard estimate of their word sets."""
-    docs = dense_sketch(_words(table(spark, sf, "documents").where("n_chars < 400"), "doc_id"), SMALL_M).select(F.col("set_id").alias("doc_id"), "k", "v")
+    docs = dense_sketch(_words(table(spark, sf, "documents"), "doc_id"), SMALL_M).select(F.col("set_id").alias("doc_id"), "k", "v")
     items = dense_sketch(_words(table(spark, sf, "benchmark"), "item_id"), SMALL_M).select(F.col("set_id").alias("item_id"), "k", "v")
     return docs.join(items, ["k", "v"]).groupBy("doc_id", "item_id").agg((F.count("*") / SMALL_M).alias("jaccard")).where("jaccard >= 0.25")
 
