@@ -5,12 +5,15 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from pathlib import Path
 
 import pytest
 
-from weighted_sketch import queries
+from test_oracles import close, rows_of
+from weighted_sketch import oracles, queries
 
-Q = queries.queries()
+Q, O = queries.queries(), oracles.oracle_sql()
+LARGER = "/root/testdata/sf0.01"
 
 
 def _uniform(elem, k):
@@ -38,3 +41,37 @@ def test_overlap_reads_documents_of_any_length(spark, tmp_path):
             want |= {(str(doc), str(item), share)} if share >= 0.25 else set()
     got = {(str(r.doc_id), str(r.item_id), r.jaccard) for r in Q["document_benchmark_overlap"](spark, str(tmp_path)).collect()}
     assert got == want and {d for d, _, _ in want} >= {"1", "2", "3"}
+
+
+WHOLE = {
+    "hash_uniform_draws": "p_partkey < 200", "order_statistics_running": "p_partkey < 300", "ordered_positions_shuffle": "p_partkey < 300", "rank_permutation": "p_partkey < 300",
+    "op_join_left": "o_custkey < 300", "op_join_right": "o_custkey < 300", "op_join_full": "o_custkey < 300",
+    "op_join_cross_positions": "p_partkey < 100", "op_join_asof": "event_id < 3000", "op_agg_sort_based": "doc_id < 200",
+    "op_window_rank": "o_orderkey < 2000", "op_window_lag_lead": "user_id < 20", "op_window_first_last": "user_id < 50", "op_window_moving": "event_id < 2000",
+    "op_element_key": "l_orderkey < 500", "op_date_funcs": "event_id < 1000", "op_math_funcs": "p_partkey < 500", "op_map_funcs": "p_partkey < 300", "op_struct_json": "event_id < 2000",
+    "op_recursive_cte": "p_partkey < 50", "op_udtf_positions": "p_partkey < 100", "stream_session_sketch": "user_id < 10",
+}
+
+
+@pytest.fixture(scope="module")
+def larger():
+    """DuckDB over the tables whose ids pass every limit above."""
+    import duckdb
+
+    con = duckdb.connect()
+    for f in Path(LARGER).glob("*.parquet"):
+        con.execute(f"CREATE VIEW {f.stem} AS SELECT * FROM '{f}'")
+    return con
+
+
+@pytest.mark.parametrize("name", sorted(WHOLE))
+def test_whole_table_matches_sql_without_the_id_filter(spark, larger, name):
+    sql = O[name]
+    assert WHOLE[name] in sql
+    df = Q[name](spark, LARGER)
+    cols = sorted(df.columns)
+    got = rows_of(df.columns, df.collect(), cols)
+    res = larger.execute(sql.replace(WHOLE[name], "true"))
+    want = rows_of([d[0] for d in res.description], res.fetchall(), cols)
+    assert len(got) == len(want)
+    assert all(close(x, y) for a, b in zip(got, want, strict=True) for x, y in zip(a, b, strict=True))

@@ -109,7 +109,7 @@ def op_join_shuffle_hash(spark, sf):
 
 
 def _years(spark, sf):
-    o = table(spark, sf, "orders").where("o_custkey < 300")
+    o = table(spark, sf, "orders")
     of = lambda y, n: o.where(F.year("o_orderdate") == y).groupBy("o_custkey").agg(F.count("*").alias(n))
     return of(1995, "before"), of(1996, "after")
 
@@ -147,7 +147,7 @@ def op_join_anti(spark, sf):
 @query
 def op_join_cross_positions(spark, sf):
     """Elements by positions as a generator inside the scan's stage; nothing is replicated."""
-    p = table(spark, sf, "part").where("p_partkey < 100").select("p_partkey", F.explode(F.sequence(F.lit(1), F.lit(S))).alias("k"))
+    p = table(spark, sf, "part").select("p_partkey", F.explode(F.sequence(F.lit(1), F.lit(S))).alias("k"))
     return p.groupBy("k").agg(F.round(F.min(exp_variate(uniform_draw(F.col("p_partkey"), F.col("k")), F.lit(1.0))), 9).alias("v"))
 
 
@@ -169,8 +169,8 @@ def op_join_range(spark, sf):
 
 @query
 def op_join_asof(spark, sf):
-    """Each early event with the user's latest order at or before it: one union and one sort."""
-    e = table(spark, sf, "events").where("event_id < 3000").select(F.col("user_id").alias("u"), "ts", "event_id", F.lit(None).cast("double").alias("price"), F.lit(1).alias("kind"))
+    """Each event with the user's latest order at or before it: one union and one sort."""
+    e = table(spark, sf, "events").select(F.col("user_id").alias("u"), "ts", "event_id", F.lit(None).cast("double").alias("price"), F.lit(1).alias("kind"))
     o = table(spark, sf, "orders").select(F.col("o_custkey").alias("u"), F.col("o_orderdate").alias("ts"), F.lit(None).cast("long").alias("event_id"), F.col("o_totalprice").alias("price"), F.lit(0).alias("kind"))
     latest = o.groupBy("u", "ts").agg(F.max("price").alias("price")).select("u", "ts", F.lit(None).cast("long").alias("event_id"), "price", F.lit(0).alias("kind"))
     w = Window.partitionBy("u").orderBy("ts", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow)
@@ -255,7 +255,7 @@ def op_pivot(spark, sf):
 
 @query
 def op_agg_sort_based(spark, sf):
-    d = table(spark, sf, "documents").where("doc_id < 200")
+    d = table(spark, sf, "documents")
     return d.groupBy("source").agg(F.concat_ws(",", F.sort_array(F.collect_set("lang"))).alias("langs"), F.array_join(F.slice(F.sort_array(F.collect_list("doc_id")), 1, 5), ",").alias("first_ids"))
 
 
@@ -284,21 +284,21 @@ def op_window_running(spark, sf):
 @query
 def op_window_rank(spark, sf):
     w = Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    o = table(spark, sf, "orders").where("o_orderkey < 2000")
+    o = table(spark, sf, "orders")
     return o.select("o_orderkey", F.row_number().over(w).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(4).over(w).alias("quartile"), F.round(F.percent_rank().over(w), 9).alias("pr"), F.round(F.cume_dist().over(w), 9).alias("cd"))
 
 
 @query
 def op_window_lag_lead(spark, sf):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    e = table(spark, sf, "events").where("user_id < 20")
+    e = table(spark, sf, "events")
     return e.select("event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"))
 
 
 @query
 def op_window_first_last(spark, sf):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    e = table(spark, sf, "events").where("user_id < 50")
+    e = table(spark, sf, "events")
     return e.select("user_id", F.first("event_type").over(w).alias("first_type"), F.last("event_type").over(w).alias("last_type")).distinct()
 
 
@@ -312,7 +312,7 @@ def op_window_range_frame(spark, sf):
 @query
 def op_window_moving(spark, sf):
     w = Window.partitionBy("event_type").orderBy("ts", "event_id").rowsBetween(-4, 0)
-    return table(spark, sf, "events").where("event_id < 2000").select("event_id", F.round(F.avg("value").over(w), 6).alias("moving"))
+    return table(spark, sf, "events").select("event_id", F.round(F.avg("value").over(w), 6).alias("moving"))
 
 
 @query
@@ -389,12 +389,12 @@ def op_string_funcs(spark, sf):
 @query
 def op_element_key(spark, sf):
     """Composite keys do not collide: each part carries its length."""
-    return table(spark, sf, "lineitem").where("l_orderkey < 500").select(element_key(F.col("l_orderkey"), F.col("l_linenumber")).alias("elem")).distinct()
+    return table(spark, sf, "lineitem").select(element_key(F.col("l_orderkey"), F.col("l_linenumber")).alias("elem")).distinct()
 
 
 @query
 def op_date_funcs(spark, sf):
-    e = table(spark, sf, "events").where("event_id < 1000")
+    e = table(spark, sf, "events")
     ts = F.col("ts")
     return e.select("event_id", F.hour(ts).alias("h"), F.quarter(ts).alias("q"), F.year(ts).alias("y"), F.date_format(F.date_trunc("hour", ts), "yyyy-MM-dd HH:mm:ss").alias("trunc"), F.datediff(ts, F.lit("2023-12-31")).alias("days"), F.date_format(ts + F.expr("interval 90 minutes"), "yyyy-MM-dd HH:mm:ss").alias("later"))
 
@@ -403,7 +403,7 @@ def op_date_funcs(spark, sf):
 def op_math_funcs(spark, sf):
     x = F.col("p_retailprice")
     k = F.col("p_partkey")
-    return table(spark, sf, "part").where("p_partkey < 500").select("p_partkey", F.round(F.ln(x), 9).alias("ln"), F.round(F.log1p(x), 9).alias("log1p"), F.round(F.exp(-x / 1000), 9).alias("exp"), F.round(F.sqrt(x), 9).alias("root"), F.round(F.pow(x, F.lit(1.5)), 3).alias("power"), F.greatest(F.col("p_size"), F.lit(25)).alias("high"), F.least(F.col("p_size"), F.lit(25)).alias("low"), F.floor(x).alias("floor"), F.ceil(x).alias("ceil"), F.shiftleft(k, 2).alias("left"), F.bit_count(k).cast("int").alias("bits"))
+    return table(spark, sf, "part").select("p_partkey", F.round(F.ln(x), 9).alias("ln"), F.round(F.log1p(x), 9).alias("log1p"), F.round(F.exp(-x / 1000), 9).alias("exp"), F.round(F.sqrt(x), 9).alias("root"), F.round(F.pow(x, F.lit(1.5)), 3).alias("power"), F.greatest(F.col("p_size"), F.lit(25)).alias("high"), F.least(F.col("p_size"), F.lit(25)).alias("low"), F.floor(x).alias("floor"), F.ceil(x).alias("ceil"), F.shiftleft(k, 2).alias("left"), F.bit_count(k).cast("int").alias("bits"))
 
 
 @query
@@ -415,14 +415,14 @@ def op_array_funcs(spark, sf):
 
 @query
 def op_map_funcs(spark, sf):
-    p = table(spark, sf, "part").where("p_partkey < 300")
+    p = table(spark, sf, "part")
     m = F.map_from_arrays(F.array(F.lit("price"), F.lit("size")), F.array(F.col("p_retailprice"), F.col("p_size").cast("double")))
     return p.select("p_partkey", F.explode(F.map_filter(F.map_concat(m, F.create_map(F.lit("one"), F.lit(1.0))), lambda k, v: v > 5)).alias("feature", "weight"))
 
 
 @query
 def op_struct_json(spark, sf):
-    e = table(spark, sf, "events").where("event_id < 2000")
+    e = table(spark, sf, "events")
     parsed = F.from_json("props", "k int")
     return e.select("event_id", parsed["k"].alias("k"), F.get_json_object("props", "$.k").alias("k_text"), F.to_json(F.struct(F.col("event_id").alias("id"), parsed["k"].alias("k"))).alias("json"))
 
@@ -448,10 +448,10 @@ def op_cte(spark, sf):
 
 @query
 def op_recursive_cte(spark, sf):
-    """The unstopped order-statistic recursion of a few elements."""
+    """The unstopped order-statistic recursion of every element."""
     table(spark, sf, "part").createOrReplaceTempView("parts_for_recursion")
     return spark.sql("""with recursive s(elem, k, x) as (
-      select p_partkey, 0, 0.0D from parts_for_recursion where p_partkey < 50
+      select p_partkey, 0, 0.0D from parts_for_recursion
       union all
       select elem, k + 1, x - ln((cast(conv(substring(md5(concat_ws('|', 'e', elem, k + 1)), 1, 13), 16, 10) as double) + 0.5D) / 4503599627370496.0D) / (8 - k) from s where k < 8)
       select elem, k, round(x, 9) as x from s where k > 0""")
@@ -480,7 +480,7 @@ def op_udaf_grouped(spark, sf):
 @query
 def op_udtf_positions(spark, sf):
     register_functions(spark)
-    table(spark, sf, "part").where("p_partkey < 100").createOrReplaceTempView("parts_for_udtf")
+    table(spark, sf, "part").createOrReplaceTempView("parts_for_udtf")
     return spark.sql("select p_partkey as elem, t.k, round(t.v * 1e9, 3) as v_nano from parts_for_udtf, lateral sketch_positions(cast(p_partkey as string), p_retailprice, 4, '') t")
 
 

@@ -51,7 +51,7 @@ def shown(sketch: DataFrame) -> DataFrame:
 
 @query
 def hash_uniform_draws(spark, sf):
-    p = table(spark, sf, "part").where("p_partkey < 200").select(F.col("p_partkey").alias("elem"), F.explode(F.sequence(F.lit(1), F.lit(8))).alias("k"))
+    p = table(spark, sf, "part").select(F.col("p_partkey").alias("elem"), F.explode(F.sequence(F.lit(1), F.lit(8))).alias("k"))
     return p.select("elem", "k", F.round(uniform_draw(F.col("elem"), F.col("k")), 12).alias("u"))
 
 
@@ -91,7 +91,7 @@ def ordered_total_parts(spark, sf):
 def order_statistics_running(spark, sf):
     """Increasing variates of each element as a running sum of gaps."""
     m = 8
-    p = table(spark, sf, "part").where("p_partkey < 300").select(F.col("p_partkey").alias("elem"), F.col("p_retailprice").alias("w"), F.explode(F.sequence(F.lit(1), F.lit(m))).alias("k"))
+    p = table(spark, sf, "part").select(F.col("p_partkey").alias("elem"), F.col("p_retailprice").alias("w"), F.explode(F.sequence(F.lit(1), F.lit(m))).alias("k"))
     gap = exp_variate(uniform_draw(F.col("elem"), F.col("k")), F.lit(1.0)) / (F.col("w") * (m - F.col("k") + 1))
     w = Window.partitionBy("elem").orderBy("k").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return p.select("elem", "k", nano(F.sum(gap).over(w)).alias("x_nano"))
@@ -107,7 +107,7 @@ def ordered_positions_shuffle(spark, sf):
         j = (k + F.floor(uniform_draw(F.col("elem"), k, "p") * (m - k + 1))).cast("int")
         return F.transform(slots, lambda s, i: F.when(i + 1 == k, F.get(slots, j - 1)).when(i + 1 == j, F.get(slots, k - 1)).otherwise(s))
 
-    p = table(spark, sf, "part").where("p_partkey < 300").select(F.col("p_partkey").alias("elem"))
+    p = table(spark, sf, "part").select(F.col("p_partkey").alias("elem"))
     done = p.select("elem", F.aggregate(ks, ks, swap).alias("slots"))
     return done.select("elem", F.posexplode("slots").alias("k", "slot")).select("elem", (F.col("k") + 1).alias("k"), "slot")
 
@@ -116,7 +116,7 @@ def ordered_positions_shuffle(spark, sf):
 def rank_permutation(spark, sf):
     """A permutation by sorting hashes, for small m."""
     m = 6
-    p = table(spark, sf, "part").where("p_partkey < 300").select(F.col("p_partkey").alias("elem"))
+    p = table(spark, sf, "part").select(F.col("p_partkey").alias("elem"))
     slots = F.array_sort(F.transform(F.sequence(F.lit(1), F.lit(m)), lambda k: F.struct(uniform_draw(F.col("elem"), k, "p").alias("u"), k.alias("k"))))
     return p.select("elem", F.posexplode(F.transform(slots, lambda s: s["k"])).alias("k", "slot")).select("elem", (F.col("k") + 1).alias("k"), "slot")
 

@@ -96,7 +96,7 @@ def stream_panes_merged(spark, sf):
 @query
 def stream_session_sketch(spark, sf):
     """A user's sessions, closed by an hour without events, counted and weighed by a small sketch."""
-    rows = event_values(spark, sf).join(tables.table(spark, sf, "events").select(F.col("event_id").alias("elem"), "user_id"), "elem").where("user_id < 10")
+    rows = event_values(spark, sf).join(tables.table(spark, sf, "events").select(F.col("event_id").alias("elem"), "user_id"), "elem")
     stream = ss.replayed(rows, 1, "ts").withWatermark("ts", "1 hour")
     fan = stream.groupBy(F.session_window("ts", "1 hour").alias("window"), "user_id").agg(F.count("*").alias("events"), F.round(F.sum("weight"), 2).alias("value"))
     return ss.finished(fan).select("user_id", F.date_format("window.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "events", "value")
