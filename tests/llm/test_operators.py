@@ -225,6 +225,26 @@ def test_scores(spark, docs, texts):
     assert lm_score.score_texts(empty(docs)).count() == 0
 
 
+def test_all_training_text_trains_the_model(spark):
+    """Classes come from every training text, however few are alike, and attention from every window."""
+    rng = random.Random(4)
+    sentence = lambda letters, n: " ".join("".join(rng.choice(letters) for _ in range(4)) for _ in range(n))
+    rows = [(i, sentence("abcdeg", 10)) for i in range(3000)] + [(3000 + i, sentence("wxyz", 40)) for i in range(4)] + [(4000, sentence("abcdeg", 1000)), (4001, ""), (4002, None)]
+    src = spark.createDataFrame(rows, "doc_id long, text string").repartition(3).select("doc_id", "text", lm_score.held_out(F.col("doc_id")).alias("held_out"))
+    with open(token_count.default_model(), "rb") as f:
+        model = spark.sparkContext.broadcast(f.read())
+    speller = lm_score.Speller(model.value)
+    training = [(i, t or "") for i, t in rows if zlib.crc32(str(i).encode()) % 7 != 2]
+    first, further = lm_score.class_counts(src, model, 4)
+    counts = speller.spell([w.encode() for _, t in training for w in t.split()])[0]
+    assert math.isclose(first[:, -1].sum(), len(training)) and math.isclose(first[:, :-1].sum(), len(counts)) and math.isclose(first[:, :-1].sum() + further.sum(), counts.sum())
+    rare = lm_score.Tables.of_counts(first, further, np.zeros(speller.pieces)).words(*speller.spell([w.encode() for i, t in training if 3000 <= i < 4000 for w in t.split()])).sum(0)
+    few = first[:, -1].argsort()[0]
+    assert rare.argmax() == few and first[few, -1] < 20
+    trained = lm_score.train(src, model, lm_score.Tables.of_counts(first, further, np.zeros(speller.pieces)), 4).where("kind = 4").groupBy("key").agg(F.sum("value").alias("n")).orderBy(F.desc("key")).first()
+    assert trained.n == sum(-(-(len(t.split()) + 1) // attention.STRIDE) for _, t in training)
+
+
 def test_model_beats_the_base_on_held_out_texts(spark):
     got = queries.op3_lm_scoring(spark, "/root/testdata/sf0.01").where("held_out").agg(F.sum("score").alias("m"), F.sum("base_score").alias("b")).first()
     assert got.m > got.b

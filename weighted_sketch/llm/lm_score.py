@@ -1,11 +1,11 @@
 """Language-model scores of whole texts: a unigram base and a causal self-attention model on subword ids.
 
-Four passes over the documents, each in vectorised form:
+Four steps over the documents, each in vectorised form:
 
-1. a bounded sample of training documents starts the model's latent classes (mixture of multinomials over
-   subwords, fitted by expectation maximisation on the driver),
+1. all training documents give the model's latent classes (mixture of multinomials over subwords, fitted by rounds of expectation
+   maximisation over written piece counts; the driver sees sums by class only),
 2. all training documents give the word counts of the base, the subword counts of each class, and attention weights trained
-   where the documents are and averaged,
+   on every window where the documents are and averaged by windows,
 3. all documents are scored: overlapping windows score each token once by batched masked attention,
 4. the base needs counts of an unbounded vocabulary: the most frequent words, a bounded number, are broadcast,
    all others meet their counts in a join.
@@ -28,13 +28,14 @@ from pyspark.sql import functions as F
 
 from . import attention as att
 from . import textnum as tn
-from .tables import hashed_sample, saved
+from .tables import saved
 
 CLASSES = 8
-#: Bounds: documents that start the classes, and words that are broadcast.
-SAMPLE_DOCS = 2_048
+#: Bound of the words that are broadcast.
 HOT_WORDS = 1 << 17
+#: Rounds of expectation maximisation end when a round's gain is below this share of the log-likelihood.
 ROUNDS = 20
+SETTLED = 1e-5
 #: Taken off the count of every whole word for the spelling model, as in absolute discounting.
 DISCOUNT = 0.75
 #: The hash that stands for the end of a text.
@@ -180,10 +181,13 @@ def _distinct(words: tn.Words):
     return keys, inverse, lambda k: data[words.starts[at[k]] : words.ends[at[k]]]
 
 
-def start_tables(docs: DataFrame, model, classes: int, sample_docs: int) -> Tables:
-    """Class tables from a bounded sample of training documents, by expectation maximisation on the driver."""
-    training = docs.where(~F.col("held_out") & F.col("doc_id").isNotNull())
-    chosen = hashed_sample(training, "doc_id", sample_docs).dropDuplicates(["doc_id"]).select("text")
+#: Documents whose cells are spread out at a time, and numbers in one row of summed tables.
+SLICE = 256
+BLOCK = 4_096
+
+
+def document_cells(training: DataFrame, model) -> DataFrame:
+    """(size, cell, times) of every text: counts of its first pieces (cells below the vocabulary's size) and further ones."""
 
     def spell(batches):
         speller = Speller(model.value)
@@ -200,50 +204,114 @@ def start_tables(docs: DataFrame, model, classes: int, sample_docs: int) -> Tabl
                 key = (doc * 2 + kind) * np.int64(speller.pieces) + pieces
                 cells, times = np.unique(key, return_counts=True)
                 n = np.bincount(cells // (2 * speller.pieces), minlength=words.n_docs)
-                yield pa.RecordBatch.from_arrays([tn.lists((cells % (2 * speller.pieces)).astype(np.int32), n, pa.int32()), tn.lists(times.astype(np.int32), n, pa.int32())], names=["cell", "times"])
+                total = np.bincount(doc, minlength=words.n_docs).astype(np.float64)
+                yield pa.RecordBatch.from_arrays([pa.array(total), tn.lists((cells % (2 * speller.pieces)).astype(np.int32), n, pa.int32()), tn.lists(times.astype(np.int32), n, pa.int32())], names=["size", "cell", "times"])
+
+    return training.select("text").mapInArrow(spell, "size double, cell array<int>, times array<int>")
+
+
+def _likelihoods(batches, logs: np.ndarray):
+    """(rows, sizes, cells, times, place of each cell's text, log-likelihoods (texts, tables)) of slices of batches of cells."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, SLICE):
+            part = batch.slice(i, SLICE)
+            n = part.column(1).value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
+            cell, times = part.column(1).flatten().to_numpy(), part.column(2).flatten().to_numpy().astype(np.float64)
+            own = np.zeros((len(n), logs.shape[1]))
+            some = np.flatnonzero(n)
+            if len(some):
+                own[some] = np.add.reduceat(logs[cell] * times[:, None], (np.cumsum(n) - n)[some], axis=0)
+            yield part, part.column(0).to_numpy(), cell, times, np.repeat(np.arange(len(n)), n), own
+
+
+def _expected(cells: DataFrame, logs: np.ndarray, weight: np.ndarray, sharp: float | None = None) -> tuple[np.ndarray, np.ndarray, float]:
+    """One round over all texts: cell counts by class (cells, classes), texts by class, and the log-likelihood.
+
+    With sharp, responsibilities come from the likelihood of a piece, times sharp.
+    """
+    n_cells, classes = logs.shape
+    shared = cells.sparkSession.sparkContext.broadcast((logs, weight))
+    schema = "block int, v array<double>"
 
-    rows = chosen.mapInArrow(spell, "cell array<int>, times array<int>").toPandas()
+    def run(batches):
+        logs, weight = shared.value
+        table, mass, fit = np.zeros((classes, n_cells)), np.zeros(classes), 0.0
+        for _, sizes, cell, times, doc, own in _likelihoods(batches, logs):
+            joint = own + weight if sharp is None else own / np.maximum(1, sizes)[:, None] * sharp
+            top = joint.max(1, keepdims=True)
+            fit += float((top[:, 0] + np.log(np.exp(joint - top).sum(1))).sum())
+            resp = _softmax(joint)
+            mass += resp.sum(0)
+            for c in range(classes):
+                table[c] += np.bincount(cell, weights=times * resp[doc, c], minlength=n_cells)
+        if mass.any():
+            v = np.concatenate([table.ravel(), mass, [fit]])
+            v = np.concatenate([v, np.zeros(-len(v) % BLOCK)])
+            n = len(v) // BLOCK
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(n, dtype=np.int32)), tn.lists(v, np.full(n, BLOCK), pa.float64())], names=["block", "v"])
+
+    def add(part: pa.Table) -> pa.Table:
+        v = part["v"].combine_chunks().flatten().to_numpy().reshape(-1, BLOCK).sum(0)
+        return pa.table({"block": part["block"].slice(0, 1).combine_chunks(), "v": tn.lists(v, np.array([BLOCK]), pa.float64())})
+
+    # classes x cells numbers, whatever the number of texts
+    rows = cells.mapInArrow(run, schema).groupBy("block").applyInArrow(add, schema).toPandas().sort_values("block")
+    shared.destroy()
+    size = classes * n_cells
+    v = np.concatenate(rows["v"].to_list()) if len(rows) else np.zeros(size + classes + 1)
+    return v[:size].reshape(classes, n_cells).T, v[size : size + classes], float(v[size + classes])
+
+
+def _farthest(cells: DataFrame, logs: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """(cell, times) of the text, among those of a size of at least `least`, that all tables explain worst for its size."""
+    shared = cells.sparkSession.sparkContext.broadcast(logs)
+
+    def run(batches):
+        worst, found = np.inf, None
+        for part, sizes, _, _, _, own in _likelihoods(batches, shared.value):
+            lag = np.where(sizes >= least, own.max(1) / np.maximum(1, sizes), np.inf)
+            k = int(np.argmin(lag))
+            if lag[k] < worst:
+                worst, found = float(lag[k]), part.slice(k, 1)
+        if found is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([worst]), found.column(1), found.column(2)], names=["lag", "cell", "times"])
+
+    row = cells.mapInArrow(run, "lag double, cell array<int>, times array<int>").orderBy("lag", F.xxhash64("cell", "times")).first()
+    shared.destroy()
+    return np.array(row["cell"], np.int64), np.array(row["times"], np.float64)
+
+
+def class_counts(docs: DataFrame, model, classes: int) -> tuple[np.ndarray, np.ndarray]:
+    """(first, further) piece counts by class of all training texts, by expectation maximisation where the texts are.
+
+    A mixture of multinomials, begun from texts far apart: the longest, then whichever the tables so far explain worst.
+    """
     n_pieces = Speller(model.value).pieces
-    first = np.zeros((classes, n_pieces + 1))
-    further = np.zeros((classes, n_pieces))
-    if len(rows):
-        rows = rows.iloc[rows["times"].map(lambda x: (len(x), int(np.sum(x)))).argsort(kind="stable")]
-        sizes = rows["cell"].map(len).to_numpy()
-        cell, times = np.concatenate(rows["cell"].to_list()).astype(np.int64), np.concatenate(rows["times"].to_list()).astype(np.float64)
-        doc = np.repeat(np.arange(len(rows)), sizes)
-        resp = _mixture(doc, cell, times, len(rows), 2 * n_pieces, classes)
-        for c in range(classes):
-            table = np.bincount(cell, weights=times * resp[doc, c], minlength=2 * n_pieces)
-            first[c, :-1], further[c] = table[:n_pieces], table[n_pieces:]
-            first[c, -1] = resp[:, c].sum()
-    return Tables.of_counts(first, further, np.zeros(n_pieces))
-
-
-def _mixture(doc: np.ndarray, cell: np.ndarray, times: np.ndarray, n_docs: int, n_cells: int, classes: int) -> np.ndarray:
-    """Class responsibilities of documents under a mixture of multinomials, begun from far apart documents."""
-    sizes = np.bincount(doc, weights=times, minlength=n_docs)
-    everywhere = np.bincount(cell, weights=times, minlength=n_cells) + 0.1
-    everywhere /= everywhere.sum()
-
-    def likelihood(table: np.ndarray) -> np.ndarray:
-        p = np.log(0.8 * table / max(1e-9, table.sum()) + 0.2 * everywhere)
-        return np.bincount(doc, weights=times * p[cell], minlength=n_docs)
-
-    best = likelihood(everywhere)
-    logs = []
-    worst = int(np.argmax(sizes))
-    for _ in range(classes):
-        own = doc == worst
-        logs.append(likelihood(np.bincount(cell[own], weights=times[own], minlength=n_cells)))
-        best = np.maximum(best, logs[-1])
-        lag = np.where(sizes >= np.median(sizes), best / np.maximum(1, sizes), 0.0)
-        worst = int(np.argmin(lag))
-    resp = _softmax(np.stack(logs, 1) / np.maximum(1, sizes)[:, None] * 20)
+    cells = saved(document_cells(docs.where(~F.col("held_out")), model), "cells")
+    counts, mass, _ = _expected(cells, np.zeros((2 * n_pieces, 1)), np.zeros(1))
+    first, further = np.zeros((classes, n_pieces + 1)), np.zeros((classes, n_pieces))
+    if not mass[0]:
+        return first, further
+    everywhere = (counts[:, 0] + 0.1) / (counts[:, 0] + 0.1).sum()
+    log_table = lambda table: np.log(0.8 * table / np.maximum(1e-9, table.sum(0)) + 0.2 * everywhere[:, None])
+    middle = cells.agg(F.percentile_approx("size", 0.5)).first()[0]
+    longest = cells.orderBy(F.desc("size"), F.xxhash64("cell", "times")).first()
+    found, logs = (np.array(longest["cell"], np.int64), np.array(longest["times"], np.float64)), np.log(everywhere)[:, None]
+    for c in range(classes):
+        table = np.bincount(found[0], weights=found[1], minlength=2 * n_pieces)
+        logs = np.concatenate([logs, log_table(table[:, None])], axis=1)
+        if c + 1 < classes:
+            found = _farthest(cells, logs, middle)
+    table, mass, fit = _expected(cells, logs[:, 1:], np.zeros(classes), 20.0)
+    fit = -np.inf
     for _ in range(ROUNDS):
-        weight = np.log(resp.mean(0) + 1e-6)
-        logs = [likelihood(np.bincount(cell, weights=times * resp[doc, c], minlength=n_cells)) for c in range(classes)]
-        resp = _softmax(np.stack(logs, 1) + weight)
-    return resp
+        before = fit
+        table, mass, fit = _expected(cells, log_table(table), np.log(mass / mass.sum() + 1e-6))
+        if fit - before < SETTLED * abs(fit):
+            break
+    first[:, :-1], further[:] = table[:n_pieces].T, table[n_pieces:].T
+    first[:, -1] = mass
+    return first, further
 
 
 def _softmax(x: np.ndarray) -> np.ndarray:
@@ -304,12 +372,13 @@ def train(docs: DataFrame, model, tables: Tables, classes: int) -> DataFrame:
                 loose = np.flatnonzero(slots < 0)
                 if len(loose):
                     yield _rows(0, keys[loose].view(np.int64), times[loose], [word(k).decode() for k in loose.tolist()])
-                # one window of each text, somewhere in it, trains the attention
-                size = at.ends - at.starts
-                begin = at.starts + (tn.mix(size.astype(np.uint64)) % np.maximum(1, size - att.STRIDE).astype(np.uint64)).astype(np.int64)
+                # all windows that scoring would use train the attention, in a mixed order
+                begin, text = att.windows(at.starts, at.ends)
+                mixed = np.argsort(tn.mix(np.arange(len(begin), dtype=np.uint64)), kind="stable")
+                begin, text = begin[mixed], text[mixed]
                 for i in range(0, len(begin), BATCH):
                     j = slice(i, i + BATCH)
-                    inputs, logp, valid = att.gather(at.posterior, at.logp, begin[j], at.starts[j], at.ends[j])
+                    inputs, logp, valid = att.gather(at.posterior, at.logp, begin[j], at.starts[text[j]], at.ends[text[j]])
                     trainer.step(inputs, logp, valid, prior)
         keys, times, texts = speller.counted()
         for i in range(0, len(keys), ROWS):
@@ -427,7 +496,7 @@ def _score(docs: DataFrame, model, library) -> DataFrame:
     return docs.select("doc_id", "text", "held_out").mapInArrow(run, schema)
 
 
-def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None, classes: int = CLASSES, sample_docs: int = SAMPLE_DOCS, hot_words: int = HOT_WORDS) -> DataFrame:
+def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None, classes: int = CLASSES, hot_words: int = HOT_WORDS) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row of docs."""
     from .token_count import default_model
 
@@ -435,7 +504,8 @@ def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), held_out(F.col(id_col)).alias("held_out"))
     with open(model_path or default_model(), "rb") as f:
         library = spark.sparkContext.broadcast(f.read())
-    begin = start_tables(src, library, classes, sample_docs)
+    first, further = class_counts(src, library, classes)
+    begin = Tables.of_counts(first, further, np.zeros(further.shape[1]))
     sums = train(src, library, begin, classes).groupBy("kind", "key").agg(F.sum("value").alias("value"), F.max("word").alias("word"))
     sums = saved(sums, "lm")
     # at most classes x (subwords + 1) and as many, subwords, and the attention's weights
