@@ -178,6 +178,22 @@ def test_near_duplicates_are_dropped(spark, docs, texts):
     assert null.class_id is None and null.n_links == 0
 
 
+def test_an_id_with_several_texts_keeps_each(spark):
+    rng, vocab = random.Random(8), vocabulary(5)
+    sentence = lambda n: " ".join(rng.choice(vocab) for _ in range(n))
+    base, alone, other = sentence(80), sentence(60), sentence(70)
+    near = " ".join(base.split()[:-3])
+    rows = [(1, base), (7, base), (7, alone), (8, other), (8, near), (9, sentence(50)), (9, sentence(50)), (9, ""), (9, None)]
+    want = brute_classes(rows)
+    kept = sorted((i, t) for i, t in [*rows[:1], rows[2], rows[3], rows[5], rows[6]])
+    for order in (rows, rows[::-1]):
+        frame = spark.createDataFrame(order, "doc_id long, text string").coalesce(1)
+        assert Counter((r.doc_id, r.class_id, r.n_links) for r in ngram_join.similarity_classes(frame).collect()) == want
+        got = [(r.doc_id, r.text) for r in ngram_join.drop_near_duplicates(frame).collect()]
+        assert sorted(x for x in got if x[1]) == kept
+        assert len(got) == len(kept) + 1  # one wordless row of the id 9
+
+
 def test_prefixes_shorten_to_the_target():
     assert ngram_join.prefix_length(0.8, 0.99, 20, 8) >= ngram_join.prefix_length(0.8, 0.9999, 20, 8)
     for s in (0.5, 0.8, 0.9):

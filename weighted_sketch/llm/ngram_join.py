@@ -12,8 +12,8 @@ exactly, whichever tree it came from, so links found through others add to the r
 size, a task for each pair of blocks; a task returns counts of links and a spanning forest, never pairs.
 
 Edge cases: null, empty and wordless texts have no shingles and no links; rows with equal ids and texts are
-copies; a null id gives a null class and no links. An id that comes with several texts is one node for all of
-them.
+copies; a null id gives a null class and no links. Nodes are word sequences, told apart by fingerprints and named by
+their smallest id, so an id that comes with several texts has a node, links and a class for each.
 """
 
 from __future__ import annotations
@@ -22,10 +22,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from . import textnum as tn
 from .components import connected_components
-from .tables import saved
+from .tables import free_name, saved
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -101,6 +102,21 @@ def signatures(docs: DataFrame, *, id_col: str, text_col: str, trees: int = TREE
     return src.mapInArrow(run, schema)
 
 
+def with_fingerprints(docs: DataFrame, text_col: str, f1: str, f2: str, n: str) -> DataFrame:
+    """docs with the fingerprint of each text's words and their number."""
+    schema = StructType([*docs.schema.fields, StructField(f1, LongType()), StructField(f2, LongType()), StructField(n, LongType())])
+    at = docs.columns.index(text_col)
+
+    def run(batches):
+        for batch in batches:
+            for lo, hi, words in tn.words_of(batch.column(at)):
+                a, b = words.fingerprints(words.hashes())
+                own = [pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(np.asarray(words.n_words), pa.int64())]
+                yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), *own], names=[*batch.schema.names, f1, f2, n])
+
+    return docs.mapInArrow(run, schema)
+
+
 def common_counts(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, width: int = 2048) -> np.ndarray:
     """Sizes of the intersections of sets[left] with sets[right]; sets are arrays of distinct hashes."""
     sizes = np.array([len(s) for s in sets])
@@ -156,11 +172,11 @@ def _spanning(links: np.ndarray) -> list[tuple[int, int]]:
 
 
 def _verify(table: pa.Table, similarity: float, shingle: int, pairs: bool):
-    """Links between two blocks (or inside one): counts, a spanning forest, or the pairs themselves."""
+    """Links between two blocks (or inside one), as rows of the table: counts, a spanning forest, or the pairs themselves."""
     table = table.combine_chunks()
     first, second = table["i"][0].as_py(), table["j"][0].as_py()
     block = np.asarray(table["block"])
-    ids, copies = table["rep"].to_pylist(), np.asarray(table["copies"])
+    copies = np.asarray(table["copies"])
     sets = shingle_sets(table["text"].chunk(0) if table["text"].num_chunks else pa.array([], pa.string()), shingle)
     left, right = np.flatnonzero(block == first), np.flatnonzero(block == second)
     common = common_counts(sets, left, right)
@@ -174,18 +190,18 @@ def _verify(table: pa.Table, similarity: float, shingle: int, pairs: bool):
     if pairs:
         a, b = np.nonzero(ok)
         j = common[a, b] / (sizes[left[a]] + sizes[right[b]] - common[a, b])
-        return [ids[x] for x in left[a]], [ids[x] for x in right[b]], np.zeros(len(a), np.int64), j.astype(np.float64)
-    links = np.zeros(len(ids), np.int64)
+        return left[a].tolist(), right[b].tolist(), np.zeros(len(a), np.int64), j.astype(np.float64)
+    links = np.zeros(len(sets), np.int64)
     links[left] += ok @ copies[right]
     if first != second:
         links[right] += ok.T @ copies[left]
-    whole = np.zeros((len(ids), len(ids)), bool)
+    whole = np.zeros((len(sets), len(sets)), bool)
     whole[np.ix_(left, right)] |= ok
     whole[np.ix_(right, left)] |= ok.T
     tree = _spanning(whole)
     some = np.flatnonzero(links)
-    rep = [ids[x] for x in some] + [ids[a] for a, _ in tree]
-    return rep, [None] * len(some) + [ids[b] for _, b in tree], np.concatenate([links[some], np.zeros(len(tree), np.int64)]), np.zeros(len(rep))
+    rep = some.tolist() + [a for a, _ in tree]
+    return rep, [None] * len(some) + [b for _, b in tree], np.concatenate([links[some], np.zeros(len(tree), np.int64)]), np.zeros(len(rep))
 
 
 class Forest:
@@ -197,45 +213,54 @@ class Forest:
         self.similarity, self.shingle, self.trees = similarity, shingle, trees
         depth = prefix_length(similarity, recall, trees)
         self.rows = saved(signatures(docs, id_col=id_col, text_col=text_col, trees=trees, depth=depth, shingle=shingle), "signatures")
-        self.reps = self.rows.where("n > 0 and id is not null").groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("keys").alias("keys"))
+        reps = self.rows.where("n > 0 and id is not null").groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("keys").alias("keys"))
+        # numbers in the order of (rep, f1, f2), so the smallest node of a component has its smallest id
+        self.reps = saved(reps.orderBy("rep", "f1", "f2").withColumn("node", F.monotonically_increasing_id()), "representatives")
 
     def candidates(self) -> DataFrame:
         """(node, component) of representatives that meet others in some tree."""
-        met = self.reps.select("rep", F.posexplode("keys").alias("tree", "prefix"))
-        heads = met.groupBy("tree", "prefix").agg(F.min("rep").alias("head"), F.count("*").alias("size")).where("size > 1")
-        return connected_components(met.join(heads, ["tree", "prefix"]).select(F.col("rep").alias("a"), F.col("head").alias("b")))
+        met = self.reps.select("node", F.posexplode("keys").alias("tree", "prefix"))
+        heads = met.groupBy("tree", "prefix").agg(F.min("node").alias("head"), F.count("*").alias("size")).where("size > 1")
+        return connected_components(met.join(heads, ["tree", "prefix"]).select(F.col("node").alias("a"), F.col("head").alias("b")))
 
     def verified(self, pairs: bool = False) -> DataFrame:
-        """Counts of links (rep, links) and spanning edges (rep, other), or the pairs (rep, other, jaccard)."""
-        members = saved(self.candidates().join(self.reps.select("rep", "copies", "n"), F.col("node") == F.col("rep")).select("component", "rep", "copies", "n"), "members")
+        """Counts of links (node, links) and spanning edges (node, other), or the pairs (node, other, jaccard)."""
+        members = saved(self.candidates().join(self.reps.select("node", "rep", "f1", "f2", "copies", "n"), "node").select("component", "node", "rep", "f1", "f2", "copies", "n"), "members")
         sizes = members.groupBy("component").agg(F.count("*").alias("size"), F.sum("n").alias("all_n"))
         sizes = sizes.select("component", F.greatest(F.ceil(F.col("size") / BLOCK_DOCS), F.ceil(F.col("all_n") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
-        dealt = members.join(sizes, "component").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+        dealt = members.join(sizes, "component").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
         # texts of other documents are not shuffled, but for those whose bucket a member shares
         bucket = F.pmod(F.xxhash64("rep"), F.lit(BUCKETS))
         near = F.broadcast(members.select(bucket.alias("bucket")).distinct())  # at most BUCKETS rows
-        texts = dealt.join(self.docs.withColumn("bucket", bucket).join(near, "bucket", "left_semi").drop("bucket"), "rep")
+        some = with_fingerprints(self.docs.withColumn("bucket", bucket).join(near, "bucket", "left_semi").drop("bucket"), "text", "f1", "f2", "words").drop("words")
+        texts = dealt.join(some, ["rep", "f1", "f2"])
         other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-        tasks = texts.select("component", "rep", "copies", "block", "text", other.alias("other")).select("component", "rep", "copies", "block", "text", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
+        own = ["component", "node", "copies", "block", "text"]
+        tasks = texts.select(*own, other.alias("other")).select(*own, F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
         similarity, shingle = self.similarity, self.shingle
-        schema = f"rep {self.kind}, other {self.kind}, links long, jaccard double"
+        schema = "node long, other long, links long, jaccard double"
 
         def run(table: pa.Table) -> pa.Table:
-            table = _distinct(table)
-            rep, other, links, jaccard = _verify(table, similarity, shingle, pairs)
-            own = table.schema.field("rep").type
-            return pa.table({"rep": pa.array(rep, own), "other": pa.array(other, own), "links": pa.array(links), "jaccard": pa.array(jaccard)})
+            table = _distinct(table).combine_chunks()
+            at, other, links, jaccard = _verify(table, similarity, shingle, pairs)
+            nodes = table["node"]
+            return pa.table({"node": nodes.take(pa.array(at, pa.int64())), "other": nodes.take(pa.array(other, pa.int64())), "links": pa.array(links), "jaccard": pa.array(jaccard)})
 
         return saved(tasks.groupBy("component", "i", "j").applyInArrow(run, schema), "verified")
 
 
 def _distinct(table: pa.Table) -> pa.Table:
-    """One row for each representative: rows of docs that repeat an id meet here once."""
-    ids = table["rep"].to_pylist()
-    if len(set(ids)) == len(ids):
+    """One row for each node: rows of docs that repeat an id and its words meet here once."""
+    nodes = table["node"].to_pylist()
+    if len(set(nodes)) == len(nodes):
         return table
     seen: set = set()
-    return table.take([k for k, x in enumerate(ids) if not (x in seen or seen.add(x))])
+    return table.take([k for k, x in enumerate(nodes) if not (x in seen or seen.add(x))])
+
+
+def _classes(verified: DataFrame) -> DataFrame:
+    """(node, component) of linked nodes."""
+    return connected_components(verified.where("other is not null").select(F.col("node").alias("a"), F.col("other").alias("b")))
 
 
 def similarity_classes(docs: DataFrame, *, id_col: str = "doc_id", **how) -> DataFrame:
@@ -246,10 +271,11 @@ def similarity_classes(docs: DataFrame, *, id_col: str = "doc_id", **how) -> Dat
     """
     forest = Forest(docs, id_col=id_col, **how)
     verified = forest.verified()
-    links = verified.where("other is null").groupBy("rep").agg(F.sum("links").alias("links"))
-    classes = connected_components(verified.where("other is not null").select(F.col("rep").alias("a"), F.col("other").alias("b")))
-    known = forest.reps.drop("keys", "n").join(links, "rep", "left").join(classes.withColumnRenamed("node", "rep"), "rep", "left")
-    known = known.where("copies > 1 or links is not null").select("f1", "f2", "rep", F.coalesce("component", "rep").alias("class"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("links"))
+    links = verified.where("other is null").groupBy("node").agg(F.sum("links").alias("links"))
+    roots = forest.reps.select(F.col("node").alias("component"), F.col("rep").alias("root"))
+    classes = _classes(verified).join(roots, "component").drop("component")
+    known = forest.reps.drop("keys", "n").join(links, "node", "left").join(classes, "node", "left")
+    known = known.where("copies > 1 or links is not null").select("f1", "f2", "rep", F.coalesce("root", "rep").alias("class"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("links"))
     rows = forest.rows.select("id", F.when(F.col("id").isNotNull() & (F.col("n") > 0), F.col("f1")).alias("f1"), "f2")
     out = rows.join(known, ["f1", "f2"], "left")
     return out.select(F.col("id").alias("doc_id"), F.coalesce("rep", "id").alias("rep_id"), F.coalesce("class", "id").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("n_links"))
@@ -257,17 +283,21 @@ def similarity_classes(docs: DataFrame, *, id_col: str = "doc_id", **how) -> Dat
 
 def similar_pairs(docs: DataFrame, **how) -> DataFrame:
     """(rep_a, rep_b, jaccard) for all linked pairs of different word sequences; membership is in similarity_classes."""
-    pairs = Forest(docs, **how).verified(pairs=True)
-    return pairs.select(F.least("rep", "other").alias("rep_a"), F.greatest("rep", "other").alias("rep_b"), "jaccard")
+    forest = Forest(docs, **how)
+    one, two = (forest.reps.select(F.col("node").alias(n), F.col("rep").alias(r)) for n, r in (("node", "x"), ("other", "y")))
+    pairs = forest.verified(pairs=True).join(one, "node").join(two, "other")
+    return pairs.select(F.least("x", "y").alias("rep_a"), F.greatest("x", "y").alias("rep_b"), "jaccard")
 
 
-def drop_near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", **how) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """docs with one document of each class, that of the smallest id; rows with a null id stay.
 
-    Rows that repeat a kept id are reduced to one.
+    Rows that repeat a kept id and its words are reduced to one.
     """
-    classes = similarity_classes(docs, id_col=id_col, **how)
-    kept = classes.where("doc_id = class_id").select(F.col("doc_id").alias("_kept")).distinct()
-    ids = docs.where(F.col(id_col).isNotNull())
-    single = ids.dropDuplicates([id_col]).join(kept, F.col(id_col) == F.col("_kept"), "left_semi")
+    forest = Forest(docs, id_col=id_col, text_col=text_col, **how)
+    kept = forest.reps.select("node", "rep", "f1", "f2").join(_classes(forest.verified()), "node", "left").where("component is null or component = node")
+    f1, f2, n, stays = (free_name(docs, c) for c in ("_f1", "_f2", "_n", "_stays"))
+    kept = kept.select(F.col("rep").alias(id_col), F.col("f1").alias(f1), F.col("f2").alias(f2), F.lit(True).alias(stays))
+    ids = with_fingerprints(docs.where(F.col(id_col).isNotNull()), text_col, f1, f2, n).dropDuplicates([id_col, f1, f2])
+    single = ids.join(kept, [id_col, f1, f2], "left").where((F.col(n) == 0) | F.col(stays)).select(*docs.columns)
     return single.unionByName(docs.where(F.col(id_col).isNull()))
