@@ -86,12 +86,12 @@ def brute_hits(text, items, n=10):
             for i in range(len(w) - k + 1):
                 if w[i : i + k] == v[j : j + k]:
                     hit.update(range(i, i + k))
-                    found.add(str(item))
-    return len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(found)).encode()).hexdigest()
+                    found.add(item)
+    return len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(str(x) for x in found if x is not None)).encode()).hexdigest()
 
 
 def bench_items(texts):
-    return [(9, " ".join(texts[8][1].split()[40:60])), (10, "One two"), (10, None), (11, ""), (12, "?"), (13, "テキスト"), (2, texts[8][1])]
+    return [(9, " ".join(texts[8][1].split()[40:60])), (10, "One two"), (10, None), (11, ""), (12, "?"), (13, "テキスト"), (2, texts[8][1]), (None, "a b c")]
 
 
 @pytest.mark.parametrize("block", [1 << 20, 40])
@@ -111,6 +111,25 @@ def test_decontamination(spark, docs, texts, block):
     assert decontaminate.contamination_report(docs, bench.where("item_id < 0")).where("contaminated").count() == 0
 
 
+def test_blocks_change_nothing(spark):
+    """Repeated ids, hits across a block's seam, and cuts against the text as it came."""
+    a, c = " ".join(f"a{i}" for i in range(5)), " ".join(f"c{i}" for i in range(5))
+    ten = lambda x: " ".join(f"{x}{i}" for i in range(10))
+    items = [(1, ten("b")), (2, f"{a} {c}"), (3, f"b8 b9 {' '.join(f'd{i}' for i in range(8))}")]
+    rows = [(1, f"{a} {ten('b')} {c} end"), (7, ten("b")), (7, ten("z")), (8, f"{ten('b')} {' '.join(f'd{i}' for i in range(8))} tail"), (9, f"{a} {c}"), (None, ten("b")), (4, None)]
+    frame = spark.createDataFrame([(*r, 1, 2) for r in rows], "doc_id long, text string, _row int, _hits int").repartition(2)
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    seen = []
+    for block in (1, 1 << 24):
+        report = Counter(map(str, decontaminate.contamination_report(frame, bench, block_bytes=block).collect()))
+        dropped = decontaminate.decontaminate(frame, bench, block_bytes=block)
+        cut = decontaminate.decontaminate(frame, bench, action="cut", block_bytes=block)
+        assert dropped.columns == cut.columns == frame.columns
+        seen.append((report, Counter(map(tuple, dropped.collect())), Counter(map(tuple, cut.collect()))))
+    assert seen[0] == seen[1]
+    assert seen[0][2][(1, f"{a}  {c} end", 1, 2)] == 1 and seen[0][1] == Counter({(7, ten("z"), 1, 2): 1, (4, None, 1, 2): 1})
+
+
 # 2 n-gram Jaccard join
 
 
@@ -165,6 +184,9 @@ def test_similarity_classes_match_brute_force(spark, texts, monkeypatch):
     assert take() == want
     pairs = {(r.rep_a, r.rep_b) for r in ngram_join.similar_pairs(frame).collect()}
     assert all(a < b for a, b in pairs) and len(pairs) > 50
+    names = ["_kept", "_f1", "_stays", "_fingerprint", "component", "node", "rep"]
+    clash = ngram_join.drop_near_duplicates(frame.selectExpr("*", *[f"1 as {c}" for c in names]))
+    assert clash.columns == ["doc_id", "text", *names] and clash.count() == len({c for _, c, _ in want})
 
 
 def test_near_duplicates_are_dropped(spark, docs, texts):
@@ -196,13 +218,68 @@ def test_an_id_with_several_texts_keeps_each(spark):
 
 def test_prefixes_shorten_to_the_target():
     assert ngram_join.prefix_length(0.8, 0.99, 20, 8) >= ngram_join.prefix_length(0.8, 0.9999, 20, 8)
-    for s in (0.5, 0.8, 0.9):
+    for s in (0.8, 0.85, 0.9):
         d = ngram_join.prefix_length(s, 0.99, 40, 8)
         assert 1 - (1 - s**d) ** 40 >= 0.99
     with pytest.raises(ValueError):
         ngram_join.prefix_length(0.1, 0.999, 2, 8)
 
 
+def test_prefix_depth_adapts_to_the_data(spark):
+    """Close copies meet on whole labels, pairs near the threshold on shorter prefixes; none are lost."""
+    rng, vocab = random.Random(6), vocabulary(9, 2000)
+    depths = {}
+    for kind, edits in (("close", 1), ("far", 6)):
+        rows = []
+        for g in range(40):
+            base = [rng.choice(vocab) for _ in range(300)]
+            for _ in range(3):
+                own = list(base)
+                for _ in range(edits):
+                    own[rng.randrange(300)] = rng.choice(vocab)
+                rows.append((len(rows), " ".join(own)))
+        frame = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+        forest = ngram_join.Forest(frame)
+        forest.candidates()
+        depths[kind] = forest.depth
+        assert Counter((r.doc_id, r.class_id, r.n_links) for r in ngram_join.similarity_classes(frame).collect()) == brute_classes(rows)
+    assert depths["close"] > depths["far"] >= ngram_join.SHORTEST
+
+
+def test_tries_hold_the_longest_prefixes_whatever_the_tasks(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    n, trees = 60, 3
+    values = rng.integers(0, 2, (n, trees, 8)).astype(np.uint64)
+    words_ = np.zeros((n, trees, 2), np.uint64)
+    for d in range(8):
+        words_[:, :, d // 4] |= values[:, :, d] << np.uint64(16 * (3 - d % 4))
+    reps = spark.createDataFrame([(i, [int(x) for x in words_[i].ravel().view(np.int64)]) for i in range(n)], "node long, labels array<long>")
+    for parts in (1, 7):
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
+        rows = ngram_join.tries(reps, trees).collect()
+        for depth in ngram_join.DEPTHS:
+            parent = list(range(n))
+
+            def find(x):
+                while parent[x] != x:
+                    x = parent[x]
+                return x
+
+            want = list(range(n))
+            for r in rows:
+                if r.depth >= depth:
+                    assert r[f"head_{depth}"] is not None
+                    parent[find(r.a)] = find(r[f"head_{depth}"])
+            for t in range(trees):
+                seen = {}
+                for i in range(n):
+                    key = tuple(values[i, t, :depth])
+                    assert key not in seen or find(seen[key]) == find(i)
+                    seen.setdefault(key, i)
+        assert all(r.depth >= 4 for r in rows)
+    spark.conf.set("spark.sql.shuffle.partitions", 4)
+
+
 def test_components(spark):
     rng = random.Random(2)
     edges = [(i, i + 1) for i in range(100, 140)] + [(rng.randrange(50), rng.randrange(50)) for _ in range(40)] + [(7, 7)]
@@ -323,6 +400,36 @@ def test_attention_is_causal_and_windows_cover_each_token_once():
 # 4 toxicity
 
 
+def brute_linear(text, features, weights):
+    """Dense arithmetic on a text's set of words and stems."""
+    own = words(text)
+    known, hashes = {int(h): i for i, h in enumerate(features.hashes)}, set()
+    one = lambda b: int(textnum.spans_hash(np.frombuffer(b, np.uint8), np.array([0]), np.array([len(b)]))[0])
+    for w in set(own):
+        hashes.add(one(w))
+        hashes |= {one(w[:k]) ^ 0xA5A5A5A55A5A5A5A for k in linear.STEMS if len(w) > k}
+    x = np.zeros(len(known))
+    x[[known[h] for h in hashes if h in known]] = 1
+    return np.concatenate([x, [math.log1p(len(own)), sum(map(len, own)) / max(1, len(own)), 1]]) @ weights
+
+
+def test_chain_matches_dense_arithmetic(spark, docs, texts, sf):
+    d, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
+    chain = toxicity.train(d, labels)
+    rows = {r.doc_id: r for r in toxicity.score(d.unionByName(docs.selectExpr("doc_id + 1000000 as doc_id", "text", "'' as lang", "'' as source", "0L as n_chars")), chain).collect()}
+    for i, t in [*[(r.doc_id, r.text) for r in d.collect()], *[(i + 1_000_000, t) for i, t in texts]]:
+        z, p = brute_linear(t, chain.features, chain.weights), []
+        for j, v in enumerate(chain.links):
+            p.append(1 / (1 + math.exp(-max(-40, min(40, z[j] + float(np.dot(p, v) if p else 0))))))
+        assert np.allclose(p, [rows[i][f"p_{c}"] for c in toxicity.CHAIN]) and rows[i].toxic == (p[1] >= 0.5)
+
+
+def test_copies_share_a_fold():
+    prints = np.repeat(np.random.default_rng(0).integers(-(2**62), 2**62, 500), 3)
+    fold = toxicity.fold_of(prints).reshape(-1, 3)
+    assert (fold == fold[:, :1]).all() and set(fold.ravel()) == set(range(toxicity.FOLDS))
+
+
 def test_toxicity_on_held_out_labels(spark):
     sf = "/root/testdata/sf0.1"
     d, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
@@ -360,7 +467,7 @@ def test_chain_uses_earlier_probabilities():
     bits = rng.random((3000, 6)) < 0.3
     x = linear.Design(np.nonzero(bits)[1].astype(np.int32), bits.sum(1), 6, rng.random((3000, 2)))
     y = np.stack([bits[:, 0], bits[:, 0]], 1).astype(float)
-    chain = toxicity.fit_chain(x, y, linear.FeatureSet(np.zeros(0, np.uint64)))
+    chain = toxicity.fit_chain(x, y, np.arange(3000), linear.FeatureSet(np.zeros(0, np.uint64)))
     assert chain.links[1][0] > 0
     raw = x.dot(chain.weights)
     assert ((chain.follow(raw) > 0.5) == (y > 0.5)).all()
@@ -446,6 +553,9 @@ def test_secrets(spark, docs, texts):
     assert clean[104] == "[hex]" and clean[105].startswith("x [random] y the-quick") and clean[107] is None and clean[10] == dict(rows)[10]
     assert clean[100].startswith("é😀 token: abc [assign] password='x' [assign]")
     assert secret_scan.redact_secrets(docs).columns == docs.columns
+    names = ["_runs", "_scan_text", "_base", "_candidates", "_spans"]
+    clash = secret_scan.redact_secrets(docs.selectExpr("*", *[f"1 as {c}" for c in names]))
+    assert clash.columns == [*docs.columns, *names] and clash.count() == docs.count()
     assert secret_scan.secret_spans(empty(docs)).count() == 0
 
 
@@ -457,7 +567,26 @@ def test_randomness_battery(spark):
     frame = spark.createDataFrame(rows, "real int, t string")
     got = frame.select("real", secret_scan.battery(F.col("t")).alias("b")).select("real", "b.*").collect()
     assert sum(r.p > 0.01 for r in got if r.real) > 140 and sum(r.p < 1e-3 for r in got if not r.real) > 140
-    # one value by hand
+    # all values by hand, with the exact normal law
+    tail = lambda z: 0.5 * math.erfc(z / math.sqrt(2))
+    for r, t in zip(frame.select("t", secret_scan.battery(F.col("t")).alias("b")).collect(), [x for _, x in rows], strict=True):
+        assert r.t == t
+        c = np.array([alphabet.index(x) for x in t.replace("-", "+").replace("_", "/")], float)
+        if r.b.encoding != "base64":
+            continue
+        n, k = len(c), 64
+        z = (k / n * sum(v * v for v in Counter(c.tolist()).values()) - n - (k - 1)) / math.sqrt(2 * (k - 1) * (n - 1) / n)
+        high = c >= k / 2
+        n1, runs = int(high.sum()), 1 + int((high[1:] != high[:-1]).sum())
+        m = 1 + 2 * n1 * (n - n1) / n
+        var = (m - 1) * (m - 2) / (n - 1)
+        zr = abs((runs - m) / math.sqrt(var)) if var > 0 else 9.0
+        e = c - c.mean()
+        zs = abs(((e[1:] * e[:-1]).sum() / (e * e).sum() + 1 / n) * math.sqrt(n))
+        p = [tail(z), 2 * tail(zr), 2 * tail(zs)]
+        assert np.allclose([r.b.p_uniform, r.b.p_runs, r.b.p_serial], p, atol=1e-6)
+        h = -sum(math.log(max(x, 1e-30)) for x in p)
+        assert math.isclose(r.b.p, min(1, math.exp(-h) * (1 + h + h * h / 2)), rel_tol=1e-2, abs_tol=1e-6)
     t = "AABBCCDD00112233"
     codes = ["0123456789abcdef".index(c) for c in t.lower()]
     n, k = len(codes), 16
@@ -466,6 +595,41 @@ def test_randomness_battery(spark):
     assert row.encoding == "hex" and math.isclose(row.p_uniform, 0.5 * math.erfc(z / math.sqrt(2)), abs_tol=1e-6)
 
 
+def test_false_discoveries_are_controlled():
+    """Random strings have uniform p-values; ordinary ones small ones. The share of ordinary strings declared random stays at the rate."""
+    rng = np.random.default_rng(2)
+    for n_random, n_plain in ((2000, 0), (2000, 2000), (500, 5000), (0, 3000)):
+        p = np.concatenate([rng.random(n_random), 10 ** (-rng.exponential(6, n_plain) - 1)])
+        c = np.minimum(secret_scan.CLASSES, np.floor(-10 * np.log10(np.maximum(p, 1e-30)))).astype(int)
+        to = secret_scan.declared_to(dict(Counter(c.tolist())), 0.05)
+        declared = c < to
+        false = declared[n_random:].sum()
+        assert false <= 0.08 * max(1, declared.sum()) and (declared[:n_random].mean() > 0.6 if n_random else not declared.any())
+    assert secret_scan.declared_to({}) == 0
+
+
+def test_planted_random_keys_are_found(spark):
+    """Keys without any pattern around them, and names that look like keys, in all bands of length and all encodings."""
+    rng = random.Random(11)
+    alphabets = [secret_scan.ALPHABETS[n][0] for n in ("base32", "base64")]
+    rows, keys, names = [], {}, {}
+    for i in range(600):
+        size = rng.choice([24, 28, 40, 60, 90])
+        if i % 2:
+            key = "".join(rng.choice(alphabets[i % 4 // 2]) for _ in range(size))
+            if not re.search("[0-9]", key):
+                key = key[:-1] + "7"
+            keys[i] = f"random:6:{6 + size}"
+        else:
+            key = "-".join(rng.choice(["page", "over", "index", "part", "lazy"]) for _ in range(8)) + f"-{i % 10}"
+            names[i] = key
+        rows.append((i, f"start {key} end"))
+    got = {r.doc_id: r.spans for r in secret_scan.secret_spans(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    found = sum(got[i] == s for i, s in keys.items())
+    wrong = sum(bool(got[i]) for i in names)
+    assert found > 0.9 * len(keys) and wrong <= 0.06 * (found + wrong)
+
+
 # 7 token counts
 
 
@@ -575,13 +739,14 @@ def test_rates_solve_the_least_squares(spark):
     n = rng.integers(1, 300, 400)
     frame = spark.createDataFrame([(int(a), [float(x) for x in b]) for a, b in zip(n, p, strict=True)], "t long, p array<double>").repartition(3)
     goal = np.array([0.4, 0.4, 0.2])
-    res, reached = mixing.fit_rates(frame, "t", "p", goal, ridge=1e-3, steps=60, tolerance=1e-9)
-    assert np.abs(reached / reached.sum() - goal).max() < 0.01
-    r, _ = mixing.rates(p, res, 1e-3)
-    assert (r >= 0).all()
+    fit = mixing.fit_rates(frame, "t", "p", goal, ridge=1e-3, steps=80, tolerance=1e-7)
+    assert fit.settled and fit.gaps.max() < 0.01 and np.abs(fit.reached / fit.reached.sum() - goal).max() < 0.01
+    r = fit.rates(p)
+    assert (r >= 0).all() and np.allclose((r * n) @ p, fit.reached)
     # optimality: no gradient at positive rates, none downwards at zero
-    grad = p @ ((r * n) @ p - goal * n.sum()) / n.sum() + 1e-3 * (r - 1)
+    grad = p @ (((r * n) @ p - goal * n.sum()) / (goal * n.sum())) + 1e-3 * (r - 1)
     assert np.abs(grad[r > 1e-9]).max() < 2e-3 and (grad[r <= 1e-9] > -2e-3).all()
+    assert not mixing.fit_rates(frame, "t", "p", goal, steps=1).settled
 
 
 def test_mixing(spark, docs, sf):
@@ -590,8 +755,19 @@ def test_mixing(spark, docs, sf):
     out = mixing.mix_sources(d, labels)
     assert out.columns[: len(d.columns)] == d.columns and out.count() == d.count()
     assert out.where("rate < 0 or rate is null or abs(p_good + p_plain + p_toxic - 1) > 1e-9 or abs(copies - rate) >= 1").count() == 0
+    reached = out.selectExpr("sum(rate * n_tokens * p_good)", "sum(rate * n_tokens * p_plain)", "sum(rate * n_tokens * p_toxic)", "sum(n_tokens)").first()
+    assert all(abs(reached[i] / reached[3] / mixing.TARGETS[d] - 1) < 0.01 for i, d in enumerate(mixing.DOMAINS)) and out.first().unmet < 0.01
+    # posteriors and rates against dense arithmetic on plain word sets
+    features, weights = mixing.fit_posteriors(d, labels)
+    for r in out.select("text", "n_tokens", "p_good", "p_plain", "p_toxic").limit(60).collect():
+        z = brute_linear(r.text, features, weights)
+        p = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        assert r.n_tokens == len(words(r.text)) and np.allclose(p, [r.p_good, r.p_plain, r.p_toxic])
     odd = mixing.mix_sources(docs, labels.where("doc_id < 0"))
     assert odd.count() == docs.count()
+    names = ["rate", "mix_rate", "_tokens", "_posterior", "_toss", "_rate", "_scored", "Copies"]
+    clash = mixing.mix_sources(docs.selectExpr("doc_id", "text", *[f"1 as {c}" for c in names]), labels)
+    assert clash.columns[:10] == ["doc_id", "text", *names] and clash.select("mix_mix_rate", "mix_copies").where("mix_mix_rate < 0").count() == 0
     assert mixing.mix_sources(empty(docs), labels).count() == 0
 
 

@@ -35,3 +35,26 @@ def test_stages_take_effect(spark, sf, tmp_path):
 def test_stage_names_and_order():
     assert [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "ngram_jaccard", "decontamination", "secrets", "mixing"]
     assert corpus_pipeline.ORACLE_SQL is None
+
+
+def test_stages_handle_nulls_empty_tables_and_clashing_names(spark, sf, tmp_path):
+    names = ["_runs", "_scan_text", "_kept", "_hits", "_row", "_tokens", "_posterior", "rate", "mix_rate", "node", "words"]
+    fixed = "doc_id long, text string, lang string, source string, n_chars long"
+    rows = [(None, None, None, None, None), (None, "some words of a text without an id", "en", "s", 34), (1, None, "en", "s", None), (2, "", "en", "s", 0), (2, "", "en", "s", 0), (3, "!?", "en", "s", 2), (4, "word " * 30_000, None, "s", 150_000), (5, "plain words that nobody minds", "en", None, 29)]
+    for kind, own in (("rows", rows), ("none", [])):
+        folder = f"{tmp_path}/{kind}"
+        docs = spark.createDataFrame(own, fixed).selectExpr("*", *[f"1 as {n}" for n in names])
+        docs.write.parquet(f"{folder}/documents.parquet")
+        for other in ("labels", "benchmark"):
+            t = spark.read.parquet(f"{sf}/{other}.parquet")
+            (t if own else t.limit(0)).write.parquet(f"{folder}/{other}.parquet")
+        kept = spark.read.parquet(f"{folder}/documents.parquet")
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            kept = stage(spark, kept, folder)
+            assert kept.columns == docs.columns, name
+            left = sorted((r.doc_id is None, r.doc_id or 0, r.text or "") for r in kept.collect())
+            want = len(own) - (1 if own and name not in ("toxicity",) else 0)  # the repeated row of id 2
+            assert len(left) == want, name
+            kept = spark.createDataFrame(kept.collect(), docs.schema)
+        out = corpus_pipeline.run(spark, folder)
+        assert out.columns[: len(docs.columns)] == docs.columns and out.count() == max(0, len(own) - 1)

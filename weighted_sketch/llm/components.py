@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .tables import saved
+from .tables import discard, saved
 
 
 #: Edges of one task that writes a round's result.
@@ -30,7 +30,8 @@ def connected_components(edges: DataFrame, rounds: int = 50) -> DataFrame:
         large = both.join(least, "u").where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        now = saved(small.coalesce(8 + mark[0] // EDGES), "edges")
+        last, now = now, saved(small.coalesce(8 + mark[0] // EDGES), "edges")
+        discard(last)
         before, mark = mark, _mark(now)
         if mark == before:
             break

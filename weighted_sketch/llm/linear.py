@@ -67,7 +67,7 @@ class FeatureSet:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, classes: list, limit: int = SAMPLE_DOCS) -> DataFrame:
-    """(text, y array) of about `limit` labelled documents, those with the smallest id hashes; written.
+    """(text, y array, print) of about `limit` labelled documents, those with the smallest id hashes; written. print is the text's hash.
 
     Labels with a null are left out, an id labelled twice gets the larger values, and an id whose row repeats
     in docs counts once.
@@ -77,7 +77,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: s
     rows = hashed_sample(rows, "_id", limit)
     rows = rows.groupBy("_id").agg(F.array(*[F.max(F.col("_y")[i]) for i in range(len(classes))]).alias("_y"))
     text = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
-    out = text.join(F.broadcast(rows), "_id").dropDuplicates(["_id"]).select(F.col("_text").alias("text"), F.col("_y").alias("y"))
+    out = text.join(F.broadcast(rows), "_id").dropDuplicates(["_id"]).select(F.col("_text").alias("text"), F.col("_y").alias("y"), F.xxhash64("_text").alias("print"))
     return saved(out, "labelled")
 
 
@@ -159,8 +159,8 @@ class Design:
         return np.maximum(1e-3, np.sqrt(np.concatenate([np.bincount(self.at, minlength=self.features) / n, (self.extra**2).mean(0) if len(self) else np.ones(self.extra.shape[1]), [1.0]])))
 
 
-def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[Design, np.ndarray]:
-    """The sample's design and labels, on the driver; bounded by the sample's bound times that of the features."""
+def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[Design, np.ndarray, np.ndarray]:
+    """The sample's design, labels and text hashes, on the driver; bounded by the sample's bound times that of the features."""
     m = len(features.hashes)
 
     def pack(batches):
@@ -168,15 +168,15 @@ def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[Des
             for lo, hi, words in tn.words_of(batch.column(0)):
                 doc, at = features.present(words)
                 present = tn.lists(at.astype(np.int32), np.bincount(doc, minlength=words.n_docs), pa.int32())
-                yield pa.RecordBatch.from_arrays([present, pa.array(dense(words).tolist(), pa.list_(pa.float64())), batch.column(1).slice(lo, hi - lo)], names=["at", "dense", "y"])
+                yield pa.RecordBatch.from_arrays([present, pa.array(dense(words).tolist(), pa.list_(pa.float64())), batch.column(1).slice(lo, hi - lo), batch.column(2).slice(lo, hi - lo)], names=["at", "dense", "y", "print"])
 
-    rows = sample.mapInArrow(pack, "at array<int>, dense array<double>, y array<double>").toPandas()
+    rows = sample.mapInArrow(pack, "at array<int>, dense array<double>, y array<double>, print long").toPandas()
     if rows.empty:
-        return Design(np.zeros(0, np.int32), np.zeros(0, np.int64), m, np.zeros((0, 2))), np.zeros((0, n_classes))
-    rows = rows.iloc[rows["dense"].map(tuple).argsort(kind="stable")]  # the same fit for any order of the rows
+        return Design(np.zeros(0, np.int32), np.zeros(0, np.int64), m, np.zeros((0, 2))), np.zeros((0, n_classes)), np.zeros(0, np.int64)
+    rows = rows.assign(labels=rows["y"].map(tuple)).sort_values(["print", "labels"])  # the same fit for any order of the rows
     counts = rows["at"].map(len).to_numpy()
     at = np.concatenate(rows["at"].to_list()).astype(np.int32)
-    return Design(at, counts, m, np.stack(rows["dense"])), np.stack(rows["y"])
+    return Design(at, counts, m, np.stack(rows["dense"])), np.stack(rows["y"]), rows["print"].to_numpy()
 
 
 def _descend(x: Design, slope, outputs: int, curvature: float, l2: float, steps: int) -> np.ndarray:

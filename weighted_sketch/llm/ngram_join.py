@@ -3,9 +3,12 @@
 A document is its set of 5-word shingles; one of fewer words (but not none) is one shingle. Documents of equal word sequences
 form a class of copies, of which one representative goes on, so copies are never expanded into pairs.
 
-Each tree of the forest sorts representatives by a label of MinHash values. Two representatives meet in a tree
-if their labels share a prefix. Prefixes are shortened from the full label, one value at a time, until the law
-of collisions gives the target recall for pairs at the threshold; more similar pairs are found more surely.
+A representative has a label of MinHash values for each tree. A tree's labels are sorted, over all partitions; the number of values that
+a label shares with the one before it describes the tree's trie: a run of neighbours that share at least d values is the trie's node of
+depth d. Two representatives meet in a tree if their labels share a prefix. Matched prefixes are shortened one
+value at a time, from whole labels, until the data's pairs are found with the target recall: neighbours' similarity is
+estimated from all their MinHash values, and the law of collisions gives the recall of the least similar pair that still may reach the
+threshold. So a corpus of close copies is joined on long prefixes, with few candidates, and one with pairs near the threshold on short ones.
 
 Representatives that meet are gathered in candidate components. Every pair inside a component is then verified
 exactly, whichever tree it came from, so links found through others add to the recall. Components are dealt out in blocks of bounded
@@ -20,9 +23,8 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql.types import LongType, StructField, StructType
 
 from . import textnum as tn
 from .components import connected_components
@@ -33,6 +35,9 @@ SIMILARITY = 0.8
 TREES = 20
 LABEL = 8
 RECALL = 0.999
+#: The shortest prefix that is looked at, and how far an estimate of similarity may fall short of the threshold.
+SHORTEST = 4
+SLACK = 0.05
 #: Bounds of one block of a candidate component: representatives, and their shingles.
 BLOCK_DOCS = 384
 BLOCK_SHINGLES = 600_000
@@ -42,10 +47,10 @@ BUCKETS = 1 << 20
 
 def prefix_length(similarity: float = SIMILARITY, recall: float = RECALL, trees: int = TREES, label: int = LABEL) -> int:
     """The longest prefix at which pairs of the given similarity meet in some tree with the target probability."""
-    for depth in range(label, 0, -1):
+    for depth in range(label, SHORTEST - 1, -1):
         if 1 - (1 - similarity**depth) ** trees >= recall:
             return depth
-    raise ValueError(f"{trees} trees cannot reach a recall of {recall}")
+    raise ValueError(f"{trees} trees cannot reach a recall of {recall} with prefixes of {SHORTEST} values")
 
 
 def shingles(words: tn.Words, hashes: np.ndarray, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -61,30 +66,32 @@ def shingles(words: tn.Words, hashes: np.ndarray, k: int = SHINGLE) -> tuple[np.
     return doc, grams
 
 
-def tree_keys(doc: np.ndarray, grams: np.ndarray, n_docs: int, trees: int, depth: int, seed: int = 1) -> np.ndarray:
-    """Hashes of each document's label prefixes, (n_docs, trees); documents without shingles have zeros."""
-    out = np.zeros((n_docs, trees), np.uint64)
+#: Bits of one MinHash value in a label; a label is two 64-bit numbers of four values each.
+VALUE_BITS = 16
+PER_WORD = 64 // VALUE_BITS
+
+
+def tree_labels(doc: np.ndarray, grams: np.ndarray, n_docs: int, trees: int, label: int = LABEL, seed: int = 1) -> np.ndarray:
+    """Labels (n_docs, trees, label / PER_WORD): MinHash values side by side, the first in the highest bits; zeros without shingles."""
+    out = np.zeros((n_docs, trees, label // PER_WORD), np.uint64)
     if not len(doc):
         return out
     starts = np.flatnonzero(np.concatenate([[True], doc[1:] != doc[:-1]]))
-    rng = np.random.default_rng(seed)
-    salts = rng.integers(0, 2**63, (trees, depth, 2), dtype=np.uint64)
+    salts = np.random.default_rng(seed).integers(0, 2**63, (trees, label, 2), dtype=np.uint64)
     for t in range(trees):
-        key = np.full(len(starts), t, np.uint64)
-        for d in range(depth):
+        for d in range(label):
             x = grams ^ salts[t, d, 0]
             x *= salts[t, d, 1] | np.uint64(1)
             x ^= x >> np.uint64(32)
-            key = tn.mix(key * np.uint64(tn._Q) + np.minimum.reduceat(x, starts))
-        out[doc[starts], t] = key
+            value = tn.mix(np.minimum.reduceat(x, starts)) >> np.uint64(64 - VALUE_BITS)
+            out[doc[starts], t, d // PER_WORD] |= value << np.uint64(VALUE_BITS * (PER_WORD - 1 - d % PER_WORD))
     return out
 
 
-def signatures(docs: DataFrame, *, id_col: str, text_col: str, trees: int = TREES, depth: int | None = None, shingle: int = SHINGLE) -> DataFrame:
-    """(id, f1, f2, n, keys): fingerprint of the word sequence, shingle count, one prefix key for each tree."""
+def signatures(docs: DataFrame, *, id_col: str, text_col: str, trees: int = TREES, shingle: int = SHINGLE) -> DataFrame:
+    """(id, f1, f2, n, labels): fingerprint of the word sequence, shingle count, and the label's two numbers for each tree."""
     src = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    schema = f"id {src.schema['id'].dataType.simpleString()}, f1 long, f2 long, n long, keys array<long>"
-    depth = depth or prefix_length(trees=trees)
+    schema = f"id {src.schema['id'].dataType.simpleString()}, f1 long, f2 long, n long, labels array<long>"
 
     def run(batches):
         for batch in batches:
@@ -92,29 +99,116 @@ def signatures(docs: DataFrame, *, id_col: str, text_col: str, trees: int = TREE
                 hashes = words.hashes()
                 f1, f2 = words.fingerprints(hashes)
                 doc, grams = shingles(words, hashes, shingle)
-                keys = tree_keys(doc, grams, words.n_docs, trees, depth)
+                labels = tree_labels(doc, grams, words.n_docs, trees).view(np.int64)
                 n = np.bincount(doc, minlength=words.n_docs)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), pa.array(n, pa.int64()), tn.lists(keys.view(np.int64).ravel(), np.full(words.n_docs, trees), pa.int64())],
-                    names=["id", "f1", "f2", "n", "keys"],
+                    [batch.column(0).slice(lo, hi - lo), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), pa.array(n, pa.int64()), tn.lists(labels.ravel(), np.full(words.n_docs, labels[0].size), pa.int64())],
+                    names=["id", "f1", "f2", "n", "labels"],
                 )
 
     return src.mapInArrow(run, schema)
 
 
-def with_fingerprints(docs: DataFrame, text_col: str, f1: str, f2: str, n: str) -> DataFrame:
-    """docs with the fingerprint of each text's words and their number."""
-    schema = StructType([*docs.schema.fields, StructField(f1, LongType()), StructField(f2, LongType()), StructField(n, LongType())])
-    at = docs.columns.index(text_col)
+def shared_prefix(high: np.ndarray, low: np.ndarray) -> np.ndarray:
+    """Number of leading values in which labels agree, from the exclusive or of their two numbers."""
+    count = lambda x: sum((x >> np.uint64(64 - VALUE_BITS * d) == 0).astype(np.int32) if d < PER_WORD else (x == 0).astype(np.int32) for d in range(1, PER_WORD + 1))
+    return np.where(high == 0, PER_WORD + count(low), count(high))
+
+
+DEPTHS = range(SHORTEST, LABEL + 1)
+
+
+def tries(reps: DataFrame, trees: int) -> DataFrame:
+    """(a, b, depth, head_<d>): each label that shares `depth` >= SHORTEST values with the one before it, of node b, in the sorted tree.
+
+    head_<d> is a node at the beginning of a's run of labels that share d values, null where the run begins with a. Written.
+    A tree may stretch over many tasks, and a prefix that many labels share too: tasks report their first and last labels, which
+    are linked afterwards.
+    """
+    of_tree = lambda t: F.struct(t.alias("tree"), F.get("labels", 2 * t).alias("high"), F.get("labels", 2 * t + 1).alias("low"))
+    rows = reps.select("node", F.explode(F.transform(F.sequence(F.lit(0), F.lit(trees - 1)), of_tree)).alias("l")).select("l.tree", "l.high", "l.low", "node")
+    order = ["tree", "high", "low", "node"]
+    names = ["a", "b", "depth", *[f"head_{d}" for d in DEPTHS], "tree", "high", "low", "end"]
+    schema = "a long, b long, depth int, " + ", ".join(f"head_{d} long" for d in DEPTHS) + ", tree int, high long, low long, end int"
+    kinds = [pa.int64(), pa.int64(), pa.int32(), *[pa.int64()] * len(DEPTHS), pa.int32(), pa.int64(), pa.int64(), pa.int32()]
+
+    def end(last: list[int], which: int) -> pa.RecordBatch:
+        tree, high, low, node = last
+        values = [node, None, None, *[None] * len(DEPTHS), tree, high, low, which]
+        return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(values, kinds, strict=True)], names=names)
 
     def run(batches):
+        last, heads = None, {}
         for batch in batches:
-            for lo, hi, words in tn.words_of(batch.column(at)):
-                a, b = words.fingerprints(words.hashes())
-                own = [pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(np.asarray(words.n_words), pa.int64())]
-                yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), *own], names=[*batch.schema.names, f1, f2, n])
+            if not batch.num_rows:
+                continue
+            tree, high, low, node = (np.asarray(c).astype(np.int64) for c in batch.columns)
+            if last is None:
+                last = [int(tree[0]), int(high[0]), int(low[0]), int(node[0])]
+                heads = dict.fromkeys(DEPTHS, last[3])
+                yield end(last, 1)
+                skip = 1
+            else:
+                skip = 0
+            before = [np.concatenate([[x], c[:-1]]) for x, c in zip(last, (tree, high, low, node), strict=True)]
+            depth = shared_prefix((high ^ before[1]).view(np.uint64), (low ^ before[2]).view(np.uint64))
+            depth[tree != before[0]] = 0
+            at, columns = np.arange(len(node)), []
+            for d in DEPTHS:
+                first = np.maximum.accumulate(np.where(depth < d, at, -1))
+                columns.append(np.where(first >= 0, node[first], heads[d]))
+                heads[d] = int(columns[-1][-1])
+            keep = np.flatnonzero(depth >= SHORTEST)
+            keep = keep[keep >= skip]
+            if len(keep):
+                own = [node[keep], before[3][keep], depth[keep], *[np.where(depth[keep] >= d, c[keep], -1) for d, c in zip(DEPTHS, columns, strict=True)]]
+                arrays = [pa.array(c, k) for c, k in zip(own[:3], kinds, strict=False)] + [pa.array(c, pa.int64(), mask=c < 0) for c in own[3:]]
+                yield pa.RecordBatch.from_arrays([*arrays, *[pa.nulls(len(keep), k) for k in kinds[-4:]]], names=names)
+            last = [int(tree[-1]), int(high[-1]), int(low[-1]), int(node[-1])]
+        if last is not None:
+            yield end(last, 2)
+
+    chain = saved(rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(run, schema), "tries")
+    ends = Window.orderBy("tree", "high", "low", "a", "end")  # two rows for each task
+    was = lambda c: F.lag(c).over(ends)
+    seam = chain.where("end is not null").select("a", was("a").alias("b"), "end", (F.col("tree") == was("tree")).alias("same"), F.col("high").bitwiseXOR(was("high")).alias("x"), F.col("low").bitwiseXOR(was("low")).alias("y")).where("end = 1 and same")
+    agree = lambda x, d: (F.shiftrightunsigned(x, 64 - VALUE_BITS * d) == 0 if d < PER_WORD else F.col(x) == 0).cast("int")
+    count = lambda x: sum((agree(x, d) for d in range(1, PER_WORD + 1)), F.lit(0))
+    depth = F.when(F.col("x") == 0, PER_WORD + count("y")).otherwise(count("x")).alias("depth")
+    seam = seam.select("a", "b", depth).where(F.col("depth") >= SHORTEST).select("a", "b", "depth", *[F.when(F.col("depth") >= d, F.col("b")).alias(f"head_{d}") for d in DEPTHS])
+    return chain.where("end is null").select(*seam.columns).unionByName(seam)
+
+
+def label_agreement(left: pa.Array, right: pa.Array) -> pa.Array:
+    """Share of MinHash values in which the labels of two representatives agree, an estimate of their similarity."""
+    if not len(left):
+        return pa.array([], pa.float64())
+    a, b = (np.asarray(c.flatten()).reshape(len(c), -1) for c in (left, right))
+    return pa.array((a.view(np.uint16) == b.view(np.uint16)).mean(1))
+
+
+def adapted_depth(chain: DataFrame, reps: DataFrame, similarity: float, recall: float, trees: int) -> int:
+    """The longest prefix at which the least similar pair of neighbours that may reach the threshold is found with the target recall."""
+    one, two = (reps.select(F.col("node").alias(n), F.col("labels").alias(f"labels_{n}")) for n in ("a", "b"))
+    pairs = chain.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(one, "a").join(two, "b")
+    least = pairs.select(F.arrow_udf(label_agreement, "double")("labels_a", "labels_b").alias("s")).where(F.col("s") >= similarity - SLACK).agg(F.min("s")).first()[0]
+    return prefix_length(max(similarity, least) if least is not None else 1.0, recall, trees)
+
+
+def with_fingerprints(docs: DataFrame, text_col: str, f1: str, f2: str, n: str) -> DataFrame:
+    """docs with the fingerprint of each text's words and their number; only the text goes to Python."""
+
+    @F.arrow_udf("struct<a: long, b: long, n: long>")
+    def fingerprint(text: pa.Array) -> pa.Array:
+        a, b, n = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for _, _, words in tn.words_of(text):
+            for out, values in zip((a, b), words.fingerprints(words.hashes()), strict=True):
+                out.append(values.view(np.int64))
+            n.append(np.asarray(words.n_words, np.int64))
+        return pa.StructArray.from_arrays([pa.array(np.concatenate(x)) for x in (a, b, n)], ["a", "b", "n"])
 
-    return docs.mapInArrow(run, schema)
+    own = free_name(docs, "_fingerprint")
+    return docs.withColumn(own, fingerprint(F.col(text_col))).select(*docs.columns, F.col(own)["a"].alias(f1), F.col(own)["b"].alias(f2), F.col(own)["n"].alias(n))
 
 
 def common_counts(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, width: int = 2048) -> np.ndarray:
@@ -210,18 +304,18 @@ class Forest:
     def __init__(self, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, recall: float = RECALL, trees: int = TREES, shingle: int = SHINGLE):
         self.docs = docs.select(F.col(id_col).alias("rep"), F.col(text_col).alias("text"))
         self.kind = self.docs.schema["rep"].dataType.simpleString()
-        self.similarity, self.shingle, self.trees = similarity, shingle, trees
-        depth = prefix_length(similarity, recall, trees)
-        self.rows = saved(signatures(docs, id_col=id_col, text_col=text_col, trees=trees, depth=depth, shingle=shingle), "signatures")
-        reps = self.rows.where("n > 0 and id is not null").groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("keys").alias("keys"))
+        self.similarity, self.shingle, self.trees, self.recall = similarity, shingle, trees, recall
+        prefix_length(similarity, recall, trees)  # fails if the forest can't reach the recall
+        self.rows = saved(signatures(docs, id_col=id_col, text_col=text_col, trees=trees, shingle=shingle), "signatures")
+        reps = self.rows.where("n > 0 and id is not null").groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("labels").alias("labels"))
         # numbers in the order of (rep, f1, f2), so the smallest node of a component has its smallest id
         self.reps = saved(reps.orderBy("rep", "f1", "f2").withColumn("node", F.monotonically_increasing_id()), "representatives")
 
     def candidates(self) -> DataFrame:
         """(node, component) of representatives that meet others in some tree."""
-        met = self.reps.select("node", F.posexplode("keys").alias("tree", "prefix"))
-        heads = met.groupBy("tree", "prefix").agg(F.min("node").alias("head"), F.count("*").alias("size")).where("size > 1")
-        return connected_components(met.join(heads, ["tree", "prefix"]).select(F.col("node").alias("a"), F.col("head").alias("b")))
+        chain = tries(self.reps, self.trees)
+        self.depth = adapted_depth(chain, self.reps, self.similarity, self.recall, self.trees)
+        return connected_components(chain.where(F.col("depth") >= self.depth).select("a", F.col(f"head_{self.depth}").alias("b")))
 
     def verified(self, pairs: bool = False) -> DataFrame:
         """Counts of links (node, links) and spanning edges (node, other), or the pairs (node, other, jaccard)."""
@@ -274,7 +368,7 @@ def similarity_classes(docs: DataFrame, *, id_col: str = "doc_id", **how) -> Dat
     links = verified.where("other is null").groupBy("node").agg(F.sum("links").alias("links"))
     roots = forest.reps.select(F.col("node").alias("component"), F.col("rep").alias("root"))
     classes = _classes(verified).join(roots, "component").drop("component")
-    known = forest.reps.drop("keys", "n").join(links, "node", "left").join(classes, "node", "left")
+    known = forest.reps.drop("labels", "n").join(links, "node", "left").join(classes, "node", "left")
     known = known.where("copies > 1 or links is not null").select("f1", "f2", "rep", F.coalesce("root", "rep").alias("class"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("links"))
     rows = forest.rows.select("id", F.when(F.col("id").isNotNull() & (F.col("n") > 0), F.col("f1")).alias("f1"), "f2")
     out = rows.join(known, ["f1", "f2"], "left")

@@ -9,13 +9,16 @@ whether it is a uniform random string over that alphabet:
 * the number of runs of characters below and above the middle of the alphabet,
 * the lag-1 serial correlation of the characters' places in the alphabet.
 
-Fisher's method combines their p-values. Candidates are dismissed as not random by the Benjamini-Hochberg rule,
-applied within bands of length, since short strings give less evidence; thus at most the stated share of
-the dismissed ones is expected to be random. The others are secrets, kind `random`. The rule counts all
-candidates of the corpus in classes of their p-values, so it needs a few hundred rows, not a global sort.
+Fisher's method combines their p-values. A discovery is a candidate that is declared random, kind `random`; a false one is an
+ordinary string. Random strings have uniform p-values, ordinary ones small p-values, so the corpus's candidates with p above `SURE` tell
+how many random strings there are in all, and how many of those declared down to any p are not random. Candidates are
+declared down to the smallest p at which that share is at most the stated rate. This is done within bands of length, since short
+strings give less evidence. The rule counts all candidates of the corpus in classes of their p-values, so it needs a few
+hundred rows, not a global sort.
 
 Edge cases: null and empty texts have no spans; a candidate that overlaps a pattern's span is that span;
-rows with the same id are scanned one by one; an empty table gives no rows.
+rows with the same id are scanned one by one; an empty table gives no rows; a band with very few candidates
+declares the one that looks most random, unless its p is below 0.001; columns of any name are kept.
 """
 
 from __future__ import annotations
@@ -38,9 +41,14 @@ ALPHABETS = {
 }
 #: Candidates of at most these lengths form a band; longer ones the last band.
 BANDS = (31, 63)
-DISMISS_RATE = 0.05
-#: p-values fall into classes of a tenth of their decimal logarithm.
+#: Share of the strings declared random that may be ordinary ones.
+FALSE_RATE = 0.05
+#: p-values fall into classes of a tenth of their decimal logarithm; those below class SURE (p above 0.1) are taken for random ones'.
 CLASSES = 200
+SURE = 10
+#: Strings of this class or a higher one (p below 0.001) are never declared random; a band is presumed to hold one random string at least.
+NEVER = 30
+PRESUMED = 1
 
 
 def spans(text: Column, pattern: str, kind: int, measured: int, least: int) -> Column:
@@ -138,42 +146,48 @@ def scanned(docs: DataFrame, *, text_col: str = "text", base: str = "_base", fou
     key = F.when(F.contains(text, F.lit("AKIA")), spans(text, ACCESS, 1, 0, 16)).otherwise(none)
     hexes = F.when(text.rlike(HEX), spans(text, HEX, 2, 0, 32)).otherwise(none)
     runs = F.when(text.rlike(CANDIDATE), spans(text, CANDIDATE, 3, 0, 20)).otherwise(none)
-    keep = [F.col(c) for c in (docs.columns if dedicated is None else dedicated)]
-    raw = docs.select(*keep, text.alias("_scan_text"), F.array_sort(F.concat(low, key, hexes)).alias(base), runs.alias("_runs"))
+    names = docs.columns if dedicated is None else dedicated
+    body, open_ = free_name(docs, "_scan_text"), free_name(docs, "_runs")
+    raw = docs.select(*[F.col(c) for c in names], text.alias(body), F.array_sort(F.concat(low, key, hexes)).alias(base), runs.alias(open_))
+    token = lambda s: F.substring(F.col(body), s["start"] + 1, s["end"] - s["start"])
 
     def tested(s: Column) -> Column:
-        token = F.substring(F.col("_scan_text"), s["start"] + 1, s["end"] - s["start"])
-        p = battery(token)["p"]
         size = s["end"] - s["start"]
         band = F.when(size <= BANDS[0], 0).when(size <= BANDS[1], 1).otherwise(2)
-        return F.struct(s["start"].alias("start"), s["kind"].alias("kind"), s["end"].alias("end"), band.alias("band"), F.least(F.lit(CLASSES), F.floor(-10 * F.log10(F.greatest(p, F.lit(1e-30))))).cast("int").alias("class"))
+        return F.struct(s["start"].alias("start"), s["kind"].alias("kind"), s["end"].alias("end"), band.alias("band"), class_of(battery(token(s))["p"]).alias("class"))
 
-    free = F.filter("_runs", lambda s: F.substring(F.col("_scan_text"), s["start"] + 1, s["end"] - s["start"]).rlike("[0-9]") & ~_overlaps(s, F.col(base)))
-    names = docs.columns if dedicated is None else dedicated
-    return raw.withColumn("_runs", free).select(*names, base, F.transform("_runs", tested).alias(found))
+    free = F.filter(open_, lambda s: token(s).rlike("[0-9]") & ~_overlaps(s, F.col(base)))
+    return raw.withColumn(open_, free).select(*names, base, F.transform(open_, tested).alias(found))
 
 
-def dismissed_from(table: DataFrame, found: str, rate: float = DISMISS_RATE) -> dict[int, int]:
-    """For each length band, the first class of p-values that is dismissed (Benjamini-Hochberg on the classes)."""
-    counts = table.select(F.explode(found).alias("c")).groupBy("c.band", "c.class").count().collect()  # at most 3 x (CLASSES + 1) rows
-    out = {}
-    for band in range(len(BANDS) + 1):
-        own = {r["class"]: r["count"] for r in counts if r["band"] == band}
-        every, seen, first = sum(own.values()), 0, CLASSES + 1
-        for c in sorted(own, reverse=True):
-            seen += own[c]
-            if every * 10 ** (-c / 10) <= rate * seen:
-                first = c
-        out[band] = first
+def class_of(p: Column) -> Column:
+    """The class of a p-value: the higher, the smaller the value."""
+    return F.least(F.lit(CLASSES), F.floor(-10 * F.log10(F.greatest(p, F.lit(1e-30))))).cast("int")
+
+
+def declared_to(counts: dict[int, int], rate: float = FALSE_RATE) -> int:
+    """The class up to which (exclusive) strings are declared random, from the number of candidates in each class."""
+    random = (sum(n for c, n in counts.items() if c < SURE) + PRESUMED) / (1 - 10 ** (-SURE / 10))
+    declared, out = 0, 0
+    for c in sorted(c for c in counts if c < NEVER):
+        declared += counts[c]
+        true = min(declared, random * (1 - 10 ** (-(c + 1) / 10)))
+        if c < SURE or declared - true <= rate * declared:
+            out = c + 1
     return out
 
 
-def with_spans(docs: DataFrame, *, text_col: str = "text", columns: list[str] | None = None, rate: float = DISMISS_RATE) -> tuple[DataFrame, str, str]:
+def declared_by_band(table: DataFrame, found: str, rate: float = FALSE_RATE) -> dict[int, int]:
+    """declared_to of each length band, over all candidates of the corpus."""
+    counts = table.select(F.explode(found).alias("c")).groupBy("c.band", "c.class").count().collect()  # at most 3 x (CLASSES + 1) rows
+    return {band: declared_to({r["class"]: r["count"] for r in counts if r["band"] == band}, rate) for band in range(len(BANDS) + 1)}
+
+
+def with_spans(docs: DataFrame, *, text_col: str = "text", columns: list[str] | None = None, rate: float = FALSE_RATE) -> tuple[DataFrame, str, str]:
     """A written table of docs' columns with base spans and all spans; names of these two columns."""
     base, found, every = (free_name(docs, x) for x in ("_base", "_candidates", "_spans"))
     table = saved(scanned(docs, text_col=text_col, base=base, found=found, dedicated=columns), "secrets")
-    first = dismissed_from(table, found, rate)
-    limit = F.create_map(*[F.lit(x) for b, c in first.items() for x in (b, c)])
+    limit = F.create_map(*[F.lit(x) for b, c in declared_by_band(table, found, rate).items() for x in (b, c)])
     kept = F.filter(found, lambda c: c["class"] < F.element_at(limit, c["band"]))
     plain = F.transform(kept, lambda c: F.struct(c["start"].alias("start"), c["kind"].alias("kind"), c["end"].alias("end")))
     return table.withColumn(every, F.array_sort(F.concat(base, plain))).drop(found), base, every
@@ -185,7 +199,7 @@ def joined(column: str) -> Column:
     return F.array_join(F.transform(column, lambda s: F.concat_ws(":", F.get(names, s["kind"]), s["start"], s["end"])), ",")
 
 
-def secret_spans(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", rate: float = DISMISS_RATE) -> DataFrame:
+def secret_spans(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", rate: float = FALSE_RATE) -> DataFrame:
     """doc_id, n_assign, n_access, n_hex, base_sha256, spans and n_random of every row of docs."""
     src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     table, base, every = with_spans(src, columns=["doc_id"], rate=rate)
@@ -193,7 +207,7 @@ def secret_spans(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     return table.select("doc_id", *[count(base, k).alias(f"n_{KINDS[k]}") for k in range(3)], F.sha2(joined(base), 256).alias("base_sha256"), joined(every).alias("spans"), count(every, 3).alias("n_random"))
 
 
-def redact_secrets(docs: DataFrame, *, text_col: str = "text", size_col: str | None = "n_chars", rate: float = DISMISS_RATE) -> DataFrame:
+def redact_secrets(docs: DataFrame, *, text_col: str = "text", size_col: str | None = "n_chars", rate: float = FALSE_RATE) -> DataFrame:
     """docs with every secret span replaced by its kind in brackets; texts without spans stay as they are.
 
     A column of that name with the text's length is brought up to date where the text has changed.

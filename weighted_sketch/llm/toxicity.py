@@ -2,7 +2,7 @@
 
 Categories are predicted one after another. Each category's linear model sees the word features and the
 probabilities of all earlier categories; in training these are out-of-fold predictions, so that a later model
-learns from probabilities as good as those it meets in use.
+learns from probabilities as good as those it meets in use. Folds are dealt by the text's hash: copies of a text share a fold.
 
 Edge cases: a null or empty text has no words and is scored by the constant and the dense features; with no
 labelled document, or with one label value only, every probability is that value's; rows with the same id are
@@ -53,11 +53,15 @@ class Chain:
         return p
 
 
-def fit_chain(x: linear.Design, y: np.ndarray, features: linear.FeatureSet, folds: int = FOLDS) -> Chain:
-    """A chain in the order of y's columns, earlier probabilities out of fold."""
+def fold_of(prints: np.ndarray, folds: int = FOLDS) -> np.ndarray:
+    return (tn.mix(prints.astype(np.int64).view(np.uint64)) % np.uint64(folds)).astype(np.int64)
+
+
+def fit_chain(x: linear.Design, y: np.ndarray, prints: np.ndarray, features: linear.FeatureSet, folds: int = FOLDS) -> Chain:
+    """A chain in the order of y's columns, earlier probabilities out of fold; rows of equal prints share a fold."""
     n, k = y.shape
     m = x.width - 1
-    fold = np.arange(n) % folds
+    fold = fold_of(prints, folds)
     held = np.zeros((n, k))
     weights, links = np.zeros((m + 1, k)), []
     for j in range(k):
@@ -77,8 +81,8 @@ def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_co
     """A chain fitted on a bounded sample of the labelled documents."""
     sample = linear.labelled_sample(docs, labels, id_col, text_col, label_columns(), sample_docs)
     features = linear.select_features(sample, len(CHAIN), max_features)
-    x, y = linear.design(sample, features, len(CHAIN))
-    return fit_chain(x, y, features)
+    x, y, prints = linear.design(sample, features, len(CHAIN))
+    return fit_chain(x, y, prints, features)
 
 
 def score(docs: DataFrame, chain: Chain, *, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -99,15 +103,14 @@ def score(docs: DataFrame, chain: Chain, *, id_col: str = "doc_id", text_col: st
 
 
 def drop_toxic(docs: DataFrame, chain: Chain, *, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
-    """docs without those that the chain rejects; all columns stay as they are."""
+    """docs without those that the chain rejects; all columns stay as they are, and only the text goes to Python."""
     model = docs.sparkSession.sparkContext.broadcast(chain)
-    mark = docs.columns.index(text_col)
 
-    def run(batches):
-        known = model.value
-        for batch in batches:
-            for lo, hi, words in tn.words_of(batch.column(mark)):
-                keep = known.predict(words)[:, CHAIN.index(DECISION)] < threshold
-                yield batch.slice(lo, hi - lo).filter(pa.array(keep))
+    @F.arrow_udf("boolean")
+    def toxic(text: pa.Array) -> pa.Array:
+        known, out = model.value, [np.zeros(0, bool)]
+        for _, _, words in tn.words_of(text):
+            out.append(known.predict(words)[:, CHAIN.index(DECISION)] >= threshold)
+        return pa.array(np.concatenate(out))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.where(~toxic(F.col(text_col)))
