@@ -2,6 +2,11 @@
 
 Every stage takes all that its predecessor kept and returns the columns of documents; the last adds the rates.
 Each result is written to the shared folder before the next stage reads it.
+
+Edge cases: a null or empty text, or one without words, is never toxic, a near duplicate, contaminated or a holder of secrets, so it
+reaches the end with a rate; an id that comes with one such text several times keeps one row of it; rows with a null id are never
+near duplicates; without any label nothing is toxic and all domains are equally likely; an empty table stays empty in
+every stage; more columns, also those with names that the stages use themselves, go through unchanged.
 """
 
 from __future__ import annotations
@@ -40,8 +45,8 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """With domain posteriors and the rate at which each document is to be used."""
-    return mixing.mix_sources(docs, _table(spark, sf_dir, "labels"))
+    """With domain posteriors, learnt from all labelled documents, and the rate at which each document is to be used."""
+    return mixing.mix_sources(docs, _table(spark, sf_dir, "labels"), training=_table(spark, sf_dir, "documents"))
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
