@@ -654,10 +654,64 @@ def test_full_transducer_still_counts(texts):
         model = f.read()
     import pyarrow as pa
 
-    small, large = token_count.Transducer(model, states=80, memo=5), token_count.Transducer(model)
+    small, large = token_count.Transducer(model, states=80), token_count.Transducer(model)
     for _, _, raw, offsets in textnum.pieces(pa.array([t for _, t in texts])):
         assert (small.count(raw, offsets) == large.count(raw, offsets)).all()
-    assert small.used <= 80 and len(small.known) <= 5
+    assert len(small.next) == 80 and (small.next < 80).all()
+
+
+def test_transducer_is_compiled_without_the_library(texts, monkeypatch):
+    """Counts on transitions, texts without any space among them, and no tokenizer library at run time."""
+    import sys
+
+    import pyarrow as pa
+    import sentencepiece
+
+    library = sentencepiece.SentencePieceProcessor(model_file=token_count.default_model())
+    with open(token_count.default_model(), "rb") as f:
+        model = f.read()
+    rng = random.Random(5)
+    rows = [t or "" for _, t in texts] + ["".join(rng.choice(letters) for _ in range(n)) for letters in ("etaoinshrdlu", "ab", "a", "abc  é日😀", "the ing") for n in (1, 10, 700, 4000)]
+    want = [len(library.encode(t)) for t in rows]
+    monkeypatch.setitem(sys.modules, "sentencepiece", None)
+    compiled, got = token_count.Transducer(model), []
+    for _, _, raw, offsets in textnum.pieces(pa.array(rows)):
+        got += compiled.count(raw, offsets).tolist()
+    assert got == want
+    # one transition at a time
+    for t in rows[-8:]:
+        state, total = token_count.FRESH, 0
+        for c in " " + t:
+            state, n = compiled.step(state, token_count.SPACE if c == " " else c)
+            total += n
+        assert total == len(library.encode(t))
+    with pytest.raises(ValueError):
+        token_count.Pieces(b"")
+
+
+def test_prefix_scan_composes_maps():
+    rng = np.random.default_rng(1)
+    for n in (1, 2, 5, 33):
+        constant = rng.random(n) < 0.2
+        constant[0] = True
+        maps = [dict(zip(range(2, 6), rng.integers(2, 6, 4).tolist(), strict=True)) for _ in range(n)]
+        exits = rng.integers(2, 6, n)
+        entry = np.where(constant[:, None], -1, np.arange(2, 6)[None, :])
+        leave = np.array([[exits[i]] * 4 if constant[i] else [maps[i][s] for s in range(2, 6)] for i in range(n)])
+        state, want = 1, []
+        for i in range(n):
+            want.append(state)
+            state = int(exits[i]) if constant[i] else maps[i][state]
+        got = token_count.scan_entries(entry, leave, constant)
+        assert got.tolist() == want
+        gap = np.flatnonzero(~constant)
+        if len(gap):  # a map that isn't known at its entry: nothing is known from there to the next constant chunk
+            entry[gap[0]] = -1
+            got = token_count.scan_entries(entry, leave, constant)
+            after = gap[0] + 1
+            while after < n and not constant[after - 1]:
+                assert got[after] == -1
+                after += 1
 
 
 # 8 licenses

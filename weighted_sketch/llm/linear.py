@@ -154,6 +154,14 @@ class Design:
         top = [np.bincount(self.at, weights=s[self.row, j], minlength=self.features) for j in range(s.shape[1])]
         return np.concatenate([np.stack(top, 1), self.extra.T @ s, s.sum(0, keepdims=True)])
 
+    def dense(self, unit: np.ndarray) -> np.ndarray:
+        """The whole matrix with its columns multiplied by unit."""
+        out = np.zeros((len(self), self.width), np.float32)
+        out[self.row, self.at] = unit[self.at]
+        out[:, self.features : -1] = self.extra * unit[self.features : -1]
+        out[:, -1] = unit[-1]
+        return out
+
     def scale(self) -> np.ndarray:
         n = max(1, len(self))
         return np.maximum(1e-3, np.sqrt(np.concatenate([np.bincount(self.at, minlength=self.features) / n, (self.extra**2).mean(0) if len(self) else np.ones(self.extra.shape[1]), [1.0]])))
@@ -180,20 +188,25 @@ def design(sample: DataFrame, features: FeatureSet, n_classes: int) -> tuple[Des
 
 
 def _descend(x: Design, slope, outputs: int, curvature: float, l2: float, steps: int) -> np.ndarray:
-    """Accelerated gradient descent on columns of unit scale; slope gives the loss's derivative at the rows' values."""
-    unit = 1 / x.scale()[:, None]
-    v = np.ones((x.width, 1))
+    """Accelerated gradient descent on columns of unit scale; slope gives the loss's derivative at the rows' values.
+
+    The products run on one dense block of single precision, bounded by the sample's bound times that of the features.
+    """
+    unit = (1 / x.scale()).astype(np.float32)
+    a = x.dense(unit)
+    v = np.ones((x.width, 1), np.float32)
     for _ in range(12):
-        v = unit * x.back(x.dot(unit * v))
+        v = a.T @ (a @ v)
         v /= np.linalg.norm(v)
-    step = 1 / (curvature * float(np.linalg.norm(x.dot(unit * v))) ** 2 / len(x) + l2)
+    step = 1 / (curvature * float(np.linalg.norm(a @ v)) ** 2 / len(x) + l2)
     w = np.zeros((x.width, outputs))
     ahead, t = w, 1.0
     for _ in range(steps):
-        new = ahead - step * (unit * x.back(slope(x.dot(unit * ahead))) / len(x) + l2 * ahead)
+        pull = slope(a @ ahead.astype(np.float32)).astype(np.float32)
+        new = ahead - step * ((a.T @ pull) / len(x) + l2 * ahead)
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
         ahead, w, t = new + (t - 1) / t2 * (new - w), new, t2
-    return w * unit
+    return w * unit[:, None]
 
 
 def fit_softmax(x: Design, y: np.ndarray, l2: float = 1e-4, steps: int = 150) -> np.ndarray:
@@ -206,13 +219,18 @@ def softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(1, keepdims=True)
 
 
-def fit_logistic(x: Design, y: np.ndarray, l2: float = 1e-4, steps: int = 120) -> np.ndarray:
-    """Weights (columns, then the constant) of a two-class model."""
-    if len(y) == 0 or y.min() == y.max():
-        w = np.zeros(x.width)
-        w[-1] = -10.0 if len(y) == 0 or y.max() == 0 else 10.0
-        return w
-    return _descend(x, lambda z: sigmoid(z) - y[:, None], 1, 0.25, l2, steps)[:, 0]
+def fit_logistic(x: Design, y: np.ndarray, out: np.ndarray | None = None, l2: float = 1e-4, steps: int = 120) -> np.ndarray:
+    """Weights (columns, then the constant) of two-class models, one for each column of `out`, whose rows a model doesn't see."""
+    seen = np.ones((len(y), 1)) if out is None else (~out).astype(float)
+    n = np.maximum(1, seen.sum(0))
+    share = (y[:, None] * seen).sum(0) / n
+    one = (share == 0) | (share == 1)  # one label value only
+    w = np.zeros((x.width, seen.shape[1]))
+    if not one.all():
+        w = _descend(x, lambda z: (sigmoid(z) - y[:, None]) * seen * (len(y) / n), seen.shape[1], 0.25, l2, steps)
+    w[:, one] = 0
+    w[-1, one] = np.where(share[one] == 0, -10.0, 10.0)
+    return w
 
 
 def sigmoid(z: np.ndarray) -> np.ndarray:

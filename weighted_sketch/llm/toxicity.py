@@ -66,12 +66,11 @@ def fit_chain(x: linear.Design, y: np.ndarray, prints: np.ndarray, features: lin
     weights, links = np.zeros((m + 1, k)), []
     for j in range(k):
         given = x.beside(held[:, :j])
-        for f in range(folds):
-            out = fold == f
-            if j < k - 1 and out.any():
-                w = linear.fit_logistic(given.take(~out), y[~out, j])
-                held[out, j] = linear.sigmoid(given.take(out).dot(w[:, None])[:, 0])
-        w = linear.fit_logistic(given, y[:, j])
+        out = fold[:, None] == np.arange(folds if j < k - 1 else 0)
+        w = linear.fit_logistic(given, y[:, j], np.concatenate([out, np.zeros((n, 1), bool)], 1))  # a model without each fold, and one of all rows
+        for f in range(out.shape[1]):
+            held[out[:, f], j] = linear.sigmoid(given.take(out[:, f]).dot(w[:, f : f + 1])[:, 0])
+        w = w[:, -1]
         weights[:m, j], weights[m, j] = w[:m], w[-1]
         links.append(w[m:-1])
     return Chain(features, weights, links)
