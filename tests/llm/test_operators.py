@@ -318,24 +318,89 @@ def test_scores(spark, docs, texts):
     assert lm_score.score_texts(empty(docs)).count() == 0
 
 
-def test_all_training_text_trains_the_model(spark):
-    """Classes come from every training text, however few are alike, and attention from every window."""
+def small_network(seed=0, ids=40, width=4):
+    """A model over few ids with weights away from their start."""
+    rng = np.random.default_rng(seed)
+    counts = rng.integers(0, 50, ids)
+    tree = attention.Tree.of_counts(counts)
+    grams = attention.Grams(rng.integers(0, 6, ids), rng.normal(0, 1, (6, min(9, tree.used))).astype(np.float32))
+    weights = attention.Weights.start(rng.integers(0, 8, ids), tree.used, width)
+    weights = weights.filled(weights.flat() + 0.5 * rng.standard_normal(len(weights.flat())), np.float64)
+    return attention.Network(weights, tree, attention.Grams(grams.row, grams.logit.astype(np.float64)))
+
+
+def brute_logprobs(network, ids, end):
+    """log-probabilities of each id of a text, one position at a time, and the sum over all ids there."""
+    w, tree, out = network.w, network.tree, []
+    for t, y in enumerate(ids):
+        lo = max(0, t - t % attention.STRIDE - attention.BEFORE)
+        at = lambda j: ids[j] if j >= 0 else end
+        place = lambda j, t=t: w.place[attention.BEFORE + j - (t - t % attention.STRIDE)]
+        x = lambda j: w.token[w.slot[at(j)]] + place(j)  # noqa: E731, B023
+        q = x(t - 1) @ w.query  # noqa: B023
+        e = [math.exp(min(20, float(q @ (x(j) @ w.key) + w.lag[t - 1 - j]))) for j in range(lo, t)]  # noqa: B023
+        h = sum((a * (x(j) @ w.value) for a, j in zip(e, range(lo, t), strict=True)), np.zeros(w.token.shape[1])) / (sum(e) + 1e-9)  # noqa: B023
+        h = h + w.skip[w.slot[at(t - 2)]] * w.gate[w.slot[at(t - 1)]]
+
+        def logprob(y, h=h, last=at(t - 1)):
+            total, width = 0.0, network.grams.logit.shape[1]
+            for i in range(tree.start[y], tree.start[y] + tree.near[y] + tree.far[y]):
+                n = tree.nodes[i]
+                z = (network.grams.logit[network.grams.row[last], n] if n < width else float(tree.base[n])) + (h @ w.node[n] if n < len(w.node) else 0)
+                total -= math.log1p(math.exp(-tree.sign[i] * max(-attention.STEEP, min(attention.STEEP, z))))
+            return total
+
+        out.append((logprob(y), sum(math.exp(logprob(v)) for v in range(len(w.slot)))))
+    return out
+
+
+def test_scores_match_one_position_at_a_time_and_sum_to_one():
+    network, rng, end = small_network(), np.random.default_rng(2), 39
+    for n in (1, 2, 15, 16, 17, 40, 70):
+        ids = np.append(rng.integers(0, 39, n - 1), end)
+        first, text = attention.windows(np.array([0]), np.array([n]))
+        x, valid = attention.gather(ids, end, first, np.zeros(len(first), int), np.full(len(first), n))
+        lp = network.logprob(x, valid)
+        want = brute_logprobs(network, ids.tolist(), end)
+        assert np.allclose(lp.ravel()[:n], [p for p, _ in want]) and (lp.ravel()[n:] == 0).all()
+        assert np.allclose([s for _, s in want], 1)
+
+
+def test_all_training_text_trains_the_model(spark, monkeypatch):
+    """Every window of every training text, in as many shards as the text needs, whatever the partitions."""
     rng = random.Random(4)
     sentence = lambda letters, n: " ".join("".join(rng.choice(letters) for _ in range(4)) for _ in range(n))
-    rows = [(i, sentence("abcdeg", 10)) for i in range(3000)] + [(3000 + i, sentence("wxyz", 40)) for i in range(4)] + [(4000, sentence("abcdeg", 1000)), (4001, ""), (4002, None)]
-    src = spark.createDataFrame(rows, "doc_id long, text string").repartition(3).select("doc_id", "text", lm_score.held_out(F.col("doc_id")).alias("held_out"))
+    rows = [(i, sentence("abcdeg", 10)) for i in range(300)] + [(4000, sentence("wxyz", 1000)), (4001, ""), (4002, None)]
     with open(token_count.default_model(), "rb") as f:
         model = spark.sparkContext.broadcast(f.read())
-    speller = lm_score.Speller(model.value)
-    training = [(i, t or "") for i, t in rows if zlib.crc32(str(i).encode()) % 7 != 2]
-    first, further = lm_score.class_counts(src, model, 4)
-    counts = speller.spell([w.encode() for _, t in training for w in t.split()])[0]
-    assert math.isclose(first[:, -1].sum(), len(training)) and math.isclose(first[:, :-1].sum(), len(counts)) and math.isclose(first[:, :-1].sum() + further.sum(), counts.sum())
-    rare = lm_score.Tables.of_counts(first, further, np.zeros(speller.pieces)).words(*speller.spell([w.encode() for i, t in training if 3000 <= i < 4000 for w in t.split()])).sum(0)
-    few = first[:, -1].argsort()[0]
-    assert rare.argmax() == few and first[few, -1] < 20
-    trained = lm_score.train(src, model, lm_score.Tables.of_counts(first, further, np.zeros(speller.pieces)), 4).where("kind = 4").groupBy("key").agg(F.sum("value").alias("n")).orderBy(F.desc("key")).first()
-    assert trained.n == sum(-(-(len(t.split()) + 1) // attention.STRIDE) for _, t in training)
+    end = lm_score.Speller(model.value).pieces
+    fits = []
+    monkeypatch.setattr(lm_score, "PASSES", 1)
+    for parts in (1, 5):
+        src = spark.createDataFrame(rows, "doc_id long, text string").repartition(parts).select("doc_id", "text", lm_score.held_out(F.col("doc_id")).alias("held_out"))
+        table = lm_score.saved(lm_score.spelled(src, model), "test")
+        training = table.where("not held_out")
+        own = [(r.doc_id, np.frombuffer(r.ids, np.uint16)) for r in training.collect()]
+        counts = lm_score.saved(lm_score.counted(training, end), "test")
+        total = {r.kind: r.n for r in counts.groupBy("kind").agg(F.sum("n").alias("n")).collect()}
+        assert total[lm_score.PAIRS] == sum(len(x) + 1 for _, x in own) and total[lm_score.WORDS] == sum(int((x >> 15).sum()) for _, x in own)
+        network = lm_score.fitted(training, counts, end, 3 * lm_score.SHARD_BYTES)
+        fits.append(network.w.flat())
+        again = lm_score._trained(training.repartition(3, "k"), spark.sparkContext.broadcast(network), end, 0)
+        assert again.where("block = 0").agg(F.sum("windows")).first()[0] == sum(-(-(len(x) + 1) // attention.STRIDE) for _, x in own)
+    assert np.allclose(fits[0], fits[1])
+
+
+def test_words_are_spelled_in_one_way():
+    with open(token_count.default_model(), "rb") as f:
+        speller = lm_score.Speller(f.read())
+    own = ["a", "▁", "a▁b", "▁a", "é", "日", "\x00", "the", "thethe", "<s>", "\u200b", "ab"]
+    counts, flat = speller.spell([w.encode() for w in own])
+    cut = np.concatenate([[0], np.cumsum(counts)])
+    spelled = [tuple(flat[a:b].tolist()) for a, b in zip(cut[:-1], cut[1:], strict=True)]
+    assert len(set(spelled)) == len(own) and all(spelled)
+    pieces = lambda ids: [speller.library.id_to_piece(int(i)) for i in ids]
+    assert all(pieces(x)[0].startswith("▁") and not any(p.startswith("▁") for p in pieces(x)[1:]) for x in spelled)
 
 
 def test_model_beats_the_base_on_held_out_texts(spark):
@@ -344,35 +409,22 @@ def test_model_beats_the_base_on_held_out_texts(spark):
 
 
 def test_attention_gradients():
-    rng = np.random.default_rng(0)
-    c = 4
-    model = attention.Attention.start(c)
-    model = model.filled(model.flat().astype(np.float64) + 0.3 * rng.standard_normal(len(model.flat())))
-    inputs = rng.dirichlet(np.ones(c), (3, attention.WINDOW)).astype(np.float64)
-    logp = rng.normal(-5, 1, (3, attention.STRIDE, c))
-    valid = np.ones((3, attention.WINDOW), bool)
-    valid[1, :20] = False
-    valid[2, 25:] = False
-    prior = np.full(c, 1 / c)
-
-    def loss(flat):
-        m = attention.Attention(*[x.astype(np.float64) for x in (lambda f: [getattr(f, n) for n in f.NAMES])(model)])
-        parts, at = [], 0
-        for n in m.NAMES:
-            old = getattr(m, n)
-            parts.append(flat[at : at + old.size].reshape(old.shape))
-            at += old.size
-        m = attention.Attention(*parts)
-        score, kept = attention.forward(m, inputs, logp, valid, prior, train=True)
-        own = valid[:, attention.WINDOW - attention.STRIDE :]
-        return -(score * own).sum() / own.sum(), attention.gradients(m, inputs, valid, score, kept)
-
-    flat = model.flat().astype(np.float64)
-    _, grad = loss(flat)
-    for i in rng.integers(0, len(flat), 40):
-        step = np.zeros_like(flat)
-        step[i] = 1e-5
-        assert math.isclose((loss(flat + step)[0] - loss(flat - step)[0]) / 2e-5, grad[i], rel_tol=1e-3, abs_tol=1e-6)
+    network, rng = small_network(3), np.random.default_rng(0)
+    ids, end = rng.integers(0, 39, 61), 39
+    ids[[4, 5, 59]] = end
+    starts, ends = np.array([0, 5, 6, 60]), np.array([5, 6, 60, 61])
+    first, text = attention.windows(starts, ends)
+    x, valid = attention.gather(ids, end, first, starts[text], ends[text])
+    n = valid[:, attention.BEFORE :].sum()
+    _, gradients = network.logprob(x, valid, train=True)
+    flat, start = np.concatenate([gradients[k].ravel() for k in attention.Weights.NAMES]), network.w.flat()
+    for i in [*rng.integers(0, len(flat), 60), *np.argsort(-np.abs(flat))[:20]]:
+        both = []
+        for sign in (1, -1):
+            moved = start.copy()
+            moved[i] += sign * 1e-5
+            both.append(attention.Network(network.w.filled(moved, np.float64), network.tree, network.grams).logprob(x, valid).sum() / n)
+        assert math.isclose((both[0] - both[1]) / 2e-5, flat[i], rel_tol=1e-3, abs_tol=1e-7)
 
 
 def test_attention_is_causal_and_windows_cover_each_token_once():
@@ -380,21 +432,21 @@ def test_attention_is_causal_and_windows_cover_each_token_once():
     first, text = attention.windows(starts, ends)
     seen = Counter(p for f, t in zip(first, text, strict=True) for p in range(f, min(f + attention.STRIDE, ends[t])))
     assert seen == Counter(range(61))
-    rng = np.random.default_rng(1)
-    post, logp = rng.dirichlet(np.ones(4), 61).astype(np.float32), rng.normal(-4, 1, (61, 4)).astype(np.float32)
-    model, prior = attention.Attention.start(4), np.full(4, 0.25)
+    network, rng = small_network(5), np.random.default_rng(1)
+    ids = rng.integers(0, 38, 61)
 
     def scores(p):
-        inputs, own, valid = attention.gather(p, logp, first, starts[text], ends[text])
-        return attention.forward(model, inputs, own, valid, prior)
+        x, valid = attention.gather(p, 39, first, starts[text], ends[text])
+        return network.logprob(x, valid)
 
-    other = post.copy()
-    other[30] = np.roll(other[30], 1)
-    changed = np.abs(scores(post) - scores(other)) > 1e-9
+    other = ids.copy()
+    other[30] = 38
+    changed = np.abs(scores(ids) - scores(other)) > 1e-9
     for b, f in enumerate(first):
         for j in range(attention.STRIDE):
             if changed[b, j]:
-                assert 30 < f + j < 60 and text[b] == 2
+                assert 30 <= f + j < 60 and text[b] == 2
+    assert changed.any()
 
 
 # 4 toxicity

@@ -1,134 +1,300 @@
-"""A small causal self-attention model over word positions, in numpy, with its gradients.
+"""A small causal self-attention language model over subword ids, in numpy, with its gradients.
 
-A word is spelled by subword ids. Each of a few latent classes has distributions over first and over further
-subwords, and every subword a chance to be a word's last; so a class gives every word a probability, and these sum
-to at most one. A position's input is the class posterior of its word. Attention over earlier positions
-(queries from the word before, learned relative places) predicts the classes of the next word, and the
-word's probability is the mixture over these classes.
+A position's input is the embedding of its subword plus the embedding of its place in the window. One attention head (queries from
+the position before the one to predict, a learned bias for each distance) gives a hidden vector of the positions before, to which the
+two last subwords add the product of a vector of each. The next subword is drawn by a softmax in the form of a binary tree: each id is a leaf, and each node on its path is a two-way softmax
+whose logit is the node's logit given the last subword (from counts) plus the product of the hidden vector with the
+node's vector. The two shares of a node sum to one, so the probabilities of all ids do.
+
+Windows overlap: a window scores its last `STRIDE` positions and sees those before them as well, so each position of a text is
+scored once, with at least `WINDOW - STRIDE` positions of context where the text has them.
 """
 
 from __future__ import annotations
 
+import heapq
 from dataclasses import dataclass
 
 import numpy as np
 
-#: Positions scored by one window, and positions it sees; windows overlap by the difference.
 STRIDE = 16
 WINDOW = 32
+BEFORE = WINDOW - STRIDE
+WIDTH = 16
+#: Nodes nearest to the root, whose logits come from one matrix product.
+TOP = 64
+#: Logits beyond this are cut, in both directions alike.
+STEEP = 15.0
+
+
+@dataclass
+class Tree:
+    """Paths of all ids: `nodes` and `sign` (1 for the right branch, -1 for the left) one after another, of `near` top nodes and then `far` others."""
+
+    nodes: np.ndarray
+    sign: np.ndarray
+    start: np.ndarray
+    near: np.ndarray
+    far: np.ndarray
+    base: np.ndarray
+    used: int
+
+    @classmethod
+    def of_counts(cls, counts: np.ndarray, add: float = 0.05) -> Tree:
+        """The code tree of least expected depth; node numbers grow as their weight falls, so the root is 0."""
+        v = len(counts)
+        heap = [(float(c) + add, i) for i, c in enumerate(counts)]
+        heapq.heapify(heap)
+        parent, branch = np.zeros(2 * v - 1, np.int64), np.zeros(2 * v - 1, bool)
+        for new in range(v, 2 * v - 1):
+            a, b = heapq.heappop(heap), heapq.heappop(heap)
+            parent[a[1]] = parent[b[1]] = new
+            branch[b[1]] = True
+            heapq.heappush(heap, (a[0] + b[0], new))
+        root = 2 * v - 2
+        parent[root] = root
+        at, numbers, rights = np.arange(v), [], []
+        while (at != root).any():
+            up = parent[at]
+            numbers.append(np.where(at != root, root - up, -1))
+            rights.append(branch[at])
+            at = up
+        number, right = np.stack(numbers[::-1], 1), np.stack(rights[::-1], 1)
+        real = number >= 0
+        total, taken = np.zeros(v - 1), np.zeros(v - 1)
+        for j in range(number.shape[1]):
+            own = real[:, j]
+            total += np.bincount(number[own, j], weights=counts[own], minlength=v - 1)
+            taken += np.bincount(number[own, j], weights=counts[own] * right[own, j], minlength=v - 1)
+        depth, near = real.sum(1), (real & (number < TOP)).sum(1)
+        base = np.log((taken + add) / (total - taken + add)).astype(np.float32)
+        # nodes that no counted id passes keep their logit whatever comes before
+        used = max(1, int(np.flatnonzero(total > 0).max(initial=0)) + 1)
+        return cls(number[real], np.where(right[real], 1, -1).astype(np.float32), np.cumsum(depth) - depth, near, depth - near, base, used)
+
+
+def ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Concatenated ranges [start, start + count)."""
+    total = int(counts.sum())
+    if not total:
+        return np.zeros(0, np.int64)
+    return np.arange(total) + np.repeat(starts - (np.cumsum(counts) - counts), counts)
 
 
 @dataclass
-class Attention:
-    """query, key: (C, D); place: by distance; out, last: (C, C); bias: (C)."""
+class Grams:
+    """Node logits given the last subword, for the most frequent last subwords (one row for all others) and the nodes of most weight."""
+
+    row: np.ndarray
+    logit: np.ndarray
+
 
+@dataclass
+class Weights:
+    """token, skip, gate: a row for each id that occurs (`slot`), and one for all others; place; query, key, value; lag: by distance; node."""
+
+    slot: np.ndarray
+    token: np.ndarray
+    skip: np.ndarray
+    gate: np.ndarray
+    place: np.ndarray
     query: np.ndarray
     key: np.ndarray
-    place: np.ndarray
-    out: np.ndarray
-    last: np.ndarray
-    bias: np.ndarray
+    value: np.ndarray
+    lag: np.ndarray
+    node: np.ndarray
 
-    NAMES = ("query", "key", "place", "out", "last", "bias")
+    NAMES = ("token", "skip", "gate", "place", "query", "key", "value", "lag", "node")
 
     @classmethod
-    def start(cls, classes: int, width: int = 8) -> Attention:
+    def start(cls, slot: np.ndarray, nodes: int, width: int = WIDTH) -> Weights:
         rng = np.random.default_rng(0)
-        small = lambda *shape: (0.1 * rng.standard_normal(shape)).astype(np.float32)
-        return cls(small(classes, width), small(classes, width), np.zeros(WINDOW, np.float32), (4 * np.eye(classes)).astype(np.float32), np.zeros((classes, classes), np.float32), np.zeros(classes, np.float32))
+        normal = lambda scale, *shape: (scale * rng.standard_normal(shape)).astype(np.float32)
+        one = 1 / np.sqrt(width)
+        return cls(slot, normal(0.3, int(slot.max()) + 1, width), np.zeros((int(slot.max()) + 1, width), np.float32), np.ones((int(slot.max()) + 1, width), np.float32), normal(0.1, WINDOW, width), normal(one, width, width), normal(one, width, width), np.eye(width, dtype=np.float32), np.zeros(WINDOW, np.float32), np.zeros((nodes, width), np.float32))
 
     def flat(self) -> np.ndarray:
         return np.concatenate([getattr(self, n).ravel() for n in self.NAMES])
 
-    def filled(self, values: np.ndarray) -> Attention:
+    def filled(self, values: np.ndarray, kind: type = np.float32) -> Weights:
         parts, at = [], 0
         for n in self.NAMES:
             old = getattr(self, n)
-            parts.append(values[at : at + old.size].reshape(old.shape).astype(np.float32))
+            parts.append(values[at : at + old.size].reshape(old.shape).astype(kind))
             at += old.size
-        return Attention(*parts)
+        return Weights(self.slot, *parts)
 
 
 def windows(starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(first scored position, the text's first position) of all windows of texts [start, end)."""
+    """(first scored position, text) of all windows of texts [start, end)."""
     counts = -(-(ends - starts) // STRIDE)
     text = np.repeat(np.arange(len(starts)), counts)
     number = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
     return starts[text] + STRIDE * number, text
 
 
-_ROW = np.arange(STRIDE)[:, None] + (WINDOW - STRIDE)
+def gather(ids: np.ndarray, end: int, first: np.ndarray, low: np.ndarray, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Ids (windows, WINDOW) and whether a position belongs to the text [low, high); `end` stands where it doesn't."""
+    at = first[:, None] + np.arange(-BEFORE, STRIDE)[None, :]
+    valid = (at >= low[:, None]) & (at < high[:, None])
+    x = ids.take(at, mode="clip")
+    x[~valid] = end
+    return x, valid
+
+
+_ROW = np.arange(STRIDE)[:, None] + BEFORE
 _COLUMN = np.arange(WINDOW)[None, :]
 _CAUSAL = _COLUMN < _ROW
 _DISTANCE = np.where(_CAUSAL, _ROW - _COLUMN - 1, 0)
 
 
-def forward(model: Attention, inputs: np.ndarray, logp: np.ndarray, valid: np.ndarray, prior: np.ndarray, train: bool = False):
-    """Log-probabilities of the scored positions of a batch of windows, and what the gradients need.
-
-    inputs: (B, WINDOW, C) class posteriors; logp: (B, STRIDE, C) class log-probabilities of the scored words;
-    valid: (B, WINDOW) whether a position belongs to the text.
-    """
-    before = np.where(valid[:, WINDOW - STRIDE - 1 : -1, None], inputs[:, WINDOW - STRIDE - 1 : -1], prior)
-    q, k = before @ model.query, inputs @ model.key
-    scores = q @ k.transpose(0, 2, 1) + model.place[_DISTANCE]
-    mask = _CAUSAL & valid[:, None, :]
-    np.clip(scores, -30, 30, out=scores)
-    weights = np.exp(scores)
-    weights *= mask
-    total = weights.sum(2, keepdims=True)
-    weights /= np.maximum(total, 1e-20)
-    context = weights @ inputs
-    context = np.where(total > 0, context, prior)
-    z = context @ model.out + before @ model.last + model.bias
-    z -= z.max(2, keepdims=True)
-    z -= np.log(np.exp(z).sum(2, keepdims=True))
-    joint = z + logp
-    top = joint.max(2, keepdims=True)
-    score = top[:, :, 0] + np.log(np.exp(joint - top).sum(2))
-    return (score, (before, q, k, weights, context, z, joint)) if train else score
-
-
-def gradients(model: Attention, inputs: np.ndarray, valid: np.ndarray, score: np.ndarray, kept) -> np.ndarray:
-    """Gradient of the mean negative log-probability of the valid scored positions, flat."""
-    before, q, k, weights, context, z, joint = kept
-    scored = valid[:, WINDOW - STRIDE :].astype(np.float32)
-    n = max(1.0, float(scored.sum()))
-    dz = (np.exp(z) - np.exp(joint - score[:, :, None])) * (scored / n)[:, :, None]
-    flat = lambda x: x.reshape(-1, x.shape[-1])
-    d_out, d_last, d_bias = flat(context).T @ flat(dz), flat(before).T @ flat(dz), flat(dz).sum(0)
-    d_context = dz @ model.out.T
-    d_weights = d_context @ inputs.transpose(0, 2, 1)
-    d_scores = weights * (d_weights - (weights * d_weights).sum(2, keepdims=True))
-    d_place = np.bincount(_DISTANCE.ravel(), weights=d_scores.sum(0).ravel(), minlength=WINDOW)
-    dq, dk = d_scores @ k, d_scores.transpose(0, 2, 1) @ q
-    d_query, d_key = flat(before).T @ flat(dq), flat(inputs).T @ flat(dk)
-    return np.concatenate([x.ravel() for x in (d_query, d_key, d_place, d_out, d_last, d_bias)])
+class Network:
+    """The model on batches of windows."""
+
+    def __init__(self, weights: Weights, tree: Tree, grams: Grams):
+        self.w, self.tree, self.grams = weights, tree, grams
+
+    def _attend(self, x: np.ndarray, valid: np.ndarray):
+        """(hidden vectors (windows * STRIDE, width), what the gradients need)."""
+        w, n, d = self.w, len(x), self.w.token.shape[1]
+        inputs = w.token.take(w.slot.take(x), axis=0)
+        inputs += w.place
+        flat = inputs.reshape(-1, d)
+        asking = inputs[:, BEFORE - 1 : -1].reshape(-1, d)
+        q = (asking @ w.query).reshape(n, STRIDE, d)
+        k = (flat @ w.key).reshape(n, WINDOW, d)
+        v = np.ones((n, WINDOW, d + 1), inputs.dtype)  # the last column sums the weights
+        v[:, :, :d] = (flat @ w.value).reshape(n, WINDOW, d)
+        e = q @ k.transpose(0, 2, 1)
+        e += np.where(_CAUSAL, w.lag[_DISTANCE], -1e4)
+        np.clip(e, -1e4, 20, out=e)
+        np.exp(e, out=e)
+        short = np.flatnonzero(~valid[:, 0])
+        e[short] *= valid[short, None, :]
+        summed = e @ v
+        total = summed[:, :, d:] + 1e-9
+        seen = (summed[:, :, :d] / total).reshape(-1, d)
+        skip, gate = w.skip.take(w.slot.take(x[:, BEFORE - 2 : -2]).ravel(), axis=0), w.gate.take(w.slot.take(x[:, BEFORE - 1 : -1]).ravel(), axis=0)
+        return seen + skip * gate, (flat, asking, q, k, v, e, total, seen, skip, gate)
+
+    def _entries(self, path: np.ndarray, nodes: np.ndarray, line: np.ndarray, product: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(the exponential of the other branch's lead, branch signs) of path entries; line: where each one's row of gram logits begins."""
+        width = self.grams.logit.shape[1]
+        rest = np.flatnonzero(nodes >= width)
+        at = line + nodes
+        if len(rest):
+            at[rest] = 0
+        logit = self.grams.logit.ravel().take(at)
+        if len(rest):
+            logit[rest] = self.tree.base[nodes[rest]]
+        logit += product
+        np.clip(logit, -STEEP, STEEP, out=logit)
+        sign = self.tree.sign.take(path)
+        logit *= sign
+        np.negative(logit, out=logit)
+        return np.exp(logit, out=logit), sign
+
+    def logprob(self, x: np.ndarray, valid: np.ndarray, train: bool = False):
+        """(windows, STRIDE) natural log-probabilities of the scored positions, 0 where there is no text; with train the gradients too.
+
+        Gradients are those of the mean log-probability of the scored positions.
+        """
+        w, tree = self.w, self.tree
+        hidden, kept = self._attend(x, valid)
+        scored = valid[:, BEFORE:].ravel()
+        keep = np.flatnonzero(scored)
+        y, last, h = x[:, BEFORE:].ravel().take(keep), x[:, BEFORE - 1 : -1].ravel().take(keep), hidden.take(keep, axis=0)
+        n, known = len(y), w.node.shape[0]
+        line = self.grams.row.take(last) * self.grams.logit.shape[1]
+        start, near, far = tree.start.take(y), tree.near.take(y), tree.far.take(y)
+        # nodes near the root: one product for all; others one by one
+        head = min(TOP, known)
+        cut = np.cumsum(near) - near
+        path = ranges(start, near)
+        nodes = tree.nodes.take(path)
+        place = np.repeat(np.arange(0, n * TOP, TOP), near) + nodes
+        wide = np.zeros((n, TOP), h.dtype)
+        wide[:, :head] = h @ w.node[:head].T
+        other, sign = self._entries(path, nodes, np.repeat(line, near), wide.ravel().take(place))
+        lp = -np.add.reduceat(np.log(1 + other), cut) if n else np.zeros(0, h.dtype)
+        deep = np.flatnonzero(far)
+        count = far.take(deep)
+        owner = np.repeat(deep, count)
+        cut2 = np.cumsum(count) - count
+        path2 = ranges((start + near).take(deep), count)
+        nodes2 = tree.nodes.take(path2)
+        fixed = np.flatnonzero(nodes2 >= known)
+        vectors = w.node.take(np.minimum(nodes2, known - 1), axis=0)
+        vectors[fixed] = 0
+        facing = h.take(owner, axis=0)
+        other2, sign2 = self._entries(path2, nodes2, line.take(owner), np.einsum("nd,nd->n", vectors, facing))
+        if len(deep):
+            lp[deep] -= np.add.reduceat(np.log(1 + other2), cut2)
+        out = np.zeros(len(scored), h.dtype)
+        out[keep] = lp
+        out = out.reshape(len(x), STRIDE)
+        if not train:
+            return out
+        # the derivative by a logit is the sign times the other branch's share
+        g, g2 = (t / (1 + t) * r * h.dtype.type(1 / max(1, n)) for t, r in ((other, sign), (other2, sign2)))
+        g2[fixed] = 0
+        wide[:] = 0
+        wide.ravel()[place] = g
+        d_node = np.zeros_like(w.node)
+        d_node[:head] = wide[:, :head].T @ h
+        facing *= g2[:, None]
+        for j, column in enumerate(facing.T):
+            d_node[:, j] += np.bincount(nodes2, weights=column, minlength=known)[:known]
+        d_h = wide[:, :head] @ w.node[:head]
+        if len(deep):
+            vectors *= g2[:, None]
+            d_h[deep] += np.add.reduceat(vectors, cut2, axis=0)
+        d_hidden = np.zeros_like(hidden)
+        d_hidden[keep] = d_h
+        return out, self._attend_back(x, d_hidden, kept) | {"node": d_node}
+
+    def _attend_back(self, x, d_hidden, kept) -> dict[str, np.ndarray]:
+        flat, asking, q, k, v, e, total, seen, skip, gate = kept
+        w, n, d = self.w, len(x), seen.shape[1]
+        back = np.empty((n, STRIDE, d + 1), seen.dtype)
+        back[:, :, :d] = d_hidden.reshape(n, STRIDE, d)
+        back[:, :, d] = -np.einsum("nd,nd->n", d_hidden, seen).reshape(n, STRIDE)
+        back /= total
+        d_e = back @ v.transpose(0, 2, 1)
+        d_e *= e
+        d_v = (e.transpose(0, 2, 1) @ back)[:, :, :d].reshape(-1, d)
+        d_q, d_k = (d_e @ k).reshape(-1, d), (d_e.transpose(0, 2, 1) @ q).reshape(-1, d)
+        d_inputs = (d_k @ w.key.T + d_v @ w.value.T).reshape(n, WINDOW, d)
+        d_inputs[:, BEFORE - 1 : -1] += (d_q @ w.query.T).reshape(n, STRIDE, d)
+        slots = w.slot.take(x)
+        summed = lambda at, rows: np.stack([np.bincount(at, weights=c, minlength=len(w.token)) for c in rows.T], 1).astype(flat.dtype)
+        d_token = summed(slots.ravel(), d_inputs.reshape(-1, d))
+        d_skip, d_gate = summed(slots[:, BEFORE - 2 : -2].ravel(), d_hidden * gate), summed(slots[:, BEFORE - 1 : -1].ravel(), d_hidden * skip)
+        d_lag = np.bincount(_DISTANCE[_CAUSAL], weights=d_e.sum(0)[_CAUSAL], minlength=WINDOW).astype(flat.dtype)
+        return {"token": d_token, "skip": d_skip, "gate": d_gate, "place": d_inputs.sum(0), "query": asking.T @ d_q, "key": flat.T @ d_k, "value": flat.T @ d_v, "lag": d_lag}
 
 
 class Trainer:
-    """Adam on batches of windows."""
+    """Adam on batches of windows; a batch of fewer windows than a full one moves the weights by less, and so do later steps (after
+    those `done` before) and the first ones, whose moments are rough."""
 
-    def __init__(self, model: Attention, rate: float = 0.02):
-        self.model, self.rate = model, rate
-        self.m = self.v = np.zeros_like(model.flat(), dtype=np.float64)
+    def __init__(self, network: Network, full: int = 512, done: int = 0, rate: float = 0.02, warm: int = 20):
+        self.network, self.full, self.done, self.rate, self.warm = network, full, done, rate, warm
+        self.m = {n: np.zeros_like(getattr(network.w, n)) for n in Weights.NAMES}
+        self.v = {n: np.zeros_like(getattr(network.w, n)) for n in Weights.NAMES}
         self.steps = self.windows = 0
 
-    def step(self, inputs, logp, valid, prior) -> float:
-        score, kept = forward(self.model, inputs, logp, valid, prior, train=True)
-        g = gradients(self.model, inputs, valid, score, kept)
+    def step(self, x: np.ndarray, valid: np.ndarray) -> float:
+        """The batch's summed log-probability before the step."""
+        lp, gradients = self.network.logprob(x, valid, train=True)
         self.steps += 1
-        self.windows += len(inputs)
-        self.m = 0.9 * self.m + 0.1 * g
-        self.v = 0.99 * self.v + 0.01 * g * g
-        move = self.m / (1 - 0.9**self.steps) / (np.sqrt(self.v / (1 - 0.99**self.steps)) + 1e-8)
-        self.model = self.model.filled(self.model.flat() - self.rate / np.sqrt(1 + self.steps / 50) * move)
-        return -float((score * valid[:, WINDOW - STRIDE :]).sum() / max(1, valid[:, WINDOW - STRIDE :].sum()))
-
-
-def gather(posterior: np.ndarray, logp: np.ndarray, first: np.ndarray, low: np.ndarray, high: np.ndarray):
-    """Batch arrays of windows whose scored positions begin at first, in texts [low, high)."""
-    at = first[:, None] + np.arange(-(WINDOW - STRIDE), STRIDE)[None, :]
-    valid = (at >= low[:, None]) & (at < high[:, None])
-    at = np.clip(at, 0, len(posterior) - 1)
-    return posterior[at], logp[at[:, WINDOW - STRIDE :]], valid
+        self.windows += len(x)
+        rate = self.rate / np.sqrt(1 + (self.done + self.steps) / 100) * min(1.0, len(x) / self.full) * min(1.0, self.steps / self.warm)
+        rate *= np.sqrt(1 - 0.98**self.steps) / (1 - 0.9**self.steps)
+        for name, g in gradients.items():
+            m, v = self.m[name], self.v[name]
+            m += np.float32(0.1) * (g - m)
+            v += np.float32(0.02) * (g * g - v)
+            value = getattr(self.network.w, name)
+            value += np.float32(rate) * m / (np.sqrt(v) + np.float32(1e-8))
+        return float(lp.sum())

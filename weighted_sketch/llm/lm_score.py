@@ -1,48 +1,61 @@
-"""Language-model scores of whole texts: a unigram base and a causal self-attention model on subword ids.
-
-Four steps over the documents, each in vectorised form:
-
-1. all training documents give the model's latent classes (mixture of multinomials over subwords, fitted by rounds of expectation
-   maximisation over written piece counts; the driver sees sums by class only),
-2. all training documents give the word counts of the base, the subword counts of each class, and attention weights trained
-   on every window where the documents are and averaged by windows,
-3. all documents are scored: overlapping windows score each token once by batched masked attention,
-4. the base needs counts of an unbounded vocabulary: the most frequent words, a bounded number, are broadcast,
-   all others meet their counts in a join.
-
-Words are told apart by 64-bit hashes of their bytes. Held-out documents (a hash of the id) train nothing.
-
-Edge cases: null and empty texts have the end token only; with no training documents the base has N = V = 0 and
-all classes are uniform; a null id is hashed as an empty text; rows with the same id are scored one by one.
+"""Language-model scores of whole texts: a word base and a causal self-attention model on subword ids.
+
+A text is its words' subword ids and an end; which id begins a word is kept beside it. The steps, each in vectorised form:
+
+1. all texts are spelled once and written as rows of 16-bit ids,
+2. all training texts give word counts (the base) and counts of neighbouring ids, from which come the tree of the model's softmax and
+   the logits of its nodes given the last subword,
+3. attention weights are trained on every window of every training text: shards of a bounded size, dealt and ordered by
+   hashes of ids and texts, start from the weights of a small first shard, and their weights are averaged by windows; so the model depends on the
+   texts and not on how they are partitioned,
+4. all texts are scored: overlapping windows score each subword once by batched masked attention; the sum is the text's
+   log-probability, and a model's probabilities of all next ids sum to one,
+5. the base needs counts of an unbounded vocabulary: the most frequent words, a bounded number, are broadcast, all others meet their
+   counts in a join; this bound changes no result.
+
+Words are told apart by 64-bit hashes of their ids. Held-out documents (a hash of the id) train nothing.
+
+Edge cases: null and empty texts have the end only; with no training documents the base has N = V = 0 and the softmax is
+uniform but for the tree's shape; a null id is hashed as an empty text; rows with the same id are scored one by one; words that the
+subword model would spell like two words, or not at all, are spelled in bytes.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import attention as att
 from . import textnum as tn
-from .tables import saved
+from .tables import discard, saved
 
-CLASSES = 8
 #: Bound of the words that are broadcast.
-HOT_WORDS = 1 << 17
-#: Rounds of expectation maximisation end when a round's gain is below this share of the log-likelihood.
-ROUNDS = 20
-SETTLED = 1e-5
-#: Taken off the count of every whole word for the spelling model, as in absolute discounting.
-DISCOUNT = 0.75
-#: The hash that stands for the end of a text.
-END = np.uint64(0x454E444F46544558)
-BATCH = 128
-#: Rows of one Arrow batch of word counts.
-ROWS = 50_000
+HOT_WORDS = 1 << 19
+#: Bytes of training text in a shard, and the part of one that gives the weights that all shards start from.
+SHARD_BYTES = 48 << 20
+FIRST = 1 / 8
+#: Training goes over small corpora more than once, until it has seen this many windows, at most PASSES times.
+LEAST_WINDOWS, PASSES = 1 << 19, 8
+#: Last subwords with logits of their own, and nodes that have them; counts weigh as much as this many of the node's plain share.
+LAST, NODES, PRIOR = 2_048, 4_096, 0.6
+#: Windows of a batch, ids whose windows are mixed, and numbers of a row of summed tables.
+BATCH = 512
+MIXED = 1 << 20
+BLOCK = 4_096
+#: Summed weights go through groups of this many shards.
+FAN = 64
+#: Values that are counted at a time.
+ROOM = 1 << 21
+SYMBOL = "▁".encode()
+#: The highest bit of a 16-bit id says that it begins a word.
+BEGINS = np.uint16(1 << 15)
 
 
 def held_out(doc_id: Column) -> Column:
@@ -50,28 +63,31 @@ def held_out(doc_id: Column) -> Column:
 
 
 class Speller:
-    """Subword ids of words. Words that recur are kept, up to a bound, and may be counted where they are kept."""
+    """Subword ids of words. Words that recur are kept, up to a bound."""
 
     def __init__(self, model: bytes, keep: int = 1 << 18, fresh: int = 1 << 14):
         import sentencepiece
 
         self.library = sentencepiece.SentencePieceProcessor(model_proto=model)
         self.pieces = self.library.vocab_size()
+        if self.pieces >= 1 << 15:
+            raise ValueError("ids and the end need 15 bits")
+        space, bytes_ = self.library.piece_to_id("▁"), [self.library.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
+        self._in_bytes = lambda word: [space, *(bytes_[b] for b in word)]
         self.keep, self.fresh_limit = keep, fresh
         self.keys = np.zeros(0, np.uint64)  # sorted; words that have come since the last merge are in `fresh`
         self.slot = np.zeros(0, np.int64)
         self.fresh: dict[int, int] = {}
-        self.words: list[bytes] = []
+        self.kept = 0
         self.offsets = np.zeros(keep + 1, np.int64)
-        self.ids = np.zeros(4 * keep, np.int32)
-        self.times = np.zeros(keep, np.int64)
+        self.ids = np.zeros(4 * keep, np.uint16)
 
     def spell(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """(counts, flat ids) of words; a word without pieces of its own is one unknown piece."""
-        lists = self.library.encode([w.decode() for w in words], num_threads=1) if words else []
-        lists = [x or [0] for x in lists]
+        """(counts, flat ids) of words, each with the word's space in front; one way for each word."""
+        lists = self.library.encode([w.decode(errors="replace") for w in words], num_threads=1) if words else []
+        lists = [x if x and SYMBOL not in w else self._in_bytes(w) for x, w in zip(lists, words, strict=True)]
         counts = np.fromiter(map(len, lists), np.int64, len(lists))
-        return counts, np.fromiter(chain.from_iterable(lists), np.int32, int(counts.sum()))
+        return counts, np.fromiter(chain.from_iterable(lists), np.uint16, int(counts.sum()))
 
     def _merge(self) -> None:
         keys = np.concatenate([self.keys, np.fromiter(self.fresh, np.uint64, len(self.fresh))])
@@ -79,8 +95,8 @@ class Speller:
         order = np.argsort(keys, kind="stable")
         self.keys, self.slot, self.fresh = keys[order], slots[order], {}
 
-    def lookup(self, hashes: np.ndarray, word) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(counts, flat ids, slots) of sorted distinct hashes; word(k) gives the bytes of the k-th, a slot of -1 is not kept."""
+    def lookup(self, hashes: np.ndarray, word) -> tuple[np.ndarray, np.ndarray]:
+        """(counts, flat ids) of sorted distinct hashes; word(k) gives the bytes of the k-th."""
         n = len(hashes)
         where = np.minimum(np.searchsorted(self.keys, hashes), max(0, len(self.keys) - 1))
         seen = self.keys[where] == hashes if len(self.keys) else np.zeros(n, bool)
@@ -88,456 +104,320 @@ class Speller:
         slots[seen] = self.slot[where[seen]]
         rest = np.flatnonzero(~seen)
         slots[rest] = [self.fresh.get(h, -1) for h in hashes[rest].tolist()]
-        new = rest[slots[rest] < 0]
-        texts = [word(k) for k in new.tolist()]
-        new_counts, new_ids = self.spell(texts)
+        new, old = rest[slots[rest] < 0], np.flatnonzero(slots >= 0)
+        new_counts, new_ids = self.spell([word(k) for k in new.tolist()])
         counts = np.zeros(n, np.int64)
-        old = np.flatnonzero(slots >= 0)
         counts[old] = self.offsets[slots[old] + 1] - self.offsets[slots[old]]
         counts[new] = new_counts
         starts = np.cumsum(counts) - counts
-        flat = np.empty(int(counts.sum()), np.int32)
-        flat[_ranges(starts[old], counts[old])] = self.ids[_ranges(self.offsets[slots[old]], counts[old])]
-        flat[_ranges(starts[new], new_counts)] = new_ids
-        room = self.keep - len(self.words)
-        if room > 0 and len(new):
-            put = min(room, len(new))
-            base, size = len(self.words), int(new_counts[:put].sum())
+        flat = np.empty(int(counts.sum()), np.uint16)
+        flat[att.ranges(starts[old], counts[old])] = self.ids[att.ranges(self.offsets[slots[old]], counts[old])]
+        flat[att.ranges(starts[new], new_counts)] = new_ids
+        put = min(self.keep - self.kept, len(new))
+        if put > 0:
+            base, size = self.kept, int(new_counts[:put].sum())
             end = int(self.offsets[base])
             if end + size > len(self.ids):
-                self.ids = np.concatenate([self.ids, np.zeros(max(size, len(self.ids)), np.int32)])
+                self.ids = np.concatenate([self.ids, np.zeros(max(size, len(self.ids)), np.uint16)])
             self.ids[end : end + size] = new_ids[:size]
             self.offsets[base + 1 : base + put + 1] = end + np.cumsum(new_counts[:put])
-            self.words += texts[:put]
-            slots[new[:put]] = base + np.arange(put)
+            self.kept += put
             self.fresh.update(zip(hashes[new[:put]].tolist(), range(base, base + put), strict=True))
             if len(self.fresh) > self.fresh_limit:
                 self._merge()
-        return counts, flat, slots
-
-    def counted(self) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
-        """(hash, times, word) of all kept words."""
-        self._merge()
-        back = np.empty(len(self.words), np.uint64)
-        back[self.slot] = self.keys
-        return back, self.times[: len(self.words)], self.words
+        return counts, flat
 
 
-def _ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """Concatenated ranges [start, start + count)."""
-    total = int(counts.sum())
-    if not total:
-        return np.zeros(0, np.int64)
-    shift = np.repeat(starts - (np.cumsum(counts) - counts), counts)
-    return np.arange(total) + shift
+def spelled(docs: DataFrame, model: Broadcast) -> DataFrame:
+    """(place, doc_id, held_out, k, n_tokens, ids) of every row of docs(doc_id, text, held_out), in 16-bit ids; place numbers the rows."""
 
+    def spell(text: pa.Array) -> pa.Array:
+        speller, n_tokens, ids = _speller(model.value), [np.zeros(0, np.int64)], [pa.array([], pa.binary())]
+        for _, _, words in tn.words_of(text, tn.TOKEN):
+            hashes = words.hashes()
+            keys, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+            data = words.low.tobytes()
+            counts, flat = speller.lookup(keys, lambda k, at=at, data=data, words=words: data[words.starts[at[k]] : words.ends[at[k]]])
+            starts, size = np.cumsum(counts) - counts, counts[inverse]
+            own = flat[att.ranges(starts[inverse], size)]
+            own[np.cumsum(size) - size] |= BEGINS
+            cut = np.concatenate([[0], np.cumsum(size)])[words.first] * 2
+            ids.append(pa.Array.from_buffers(pa.binary(), words.n_docs, [None, pa.py_buffer(cut.astype(np.int32)), pa.py_buffer(own)]))
+            n_tokens.append(words.n_words + 1)
+        return pa.StructArray.from_arrays([pa.array(np.concatenate(n_tokens)), pa.concat_arrays(ids)], ["n_tokens", "ids"])
 
-@dataclass
-class Tables:
-    """Logarithms: first[c, piece or end], further[c, piece], stop[piece], go[piece], prior[c]."""
-
-    first: np.ndarray
-    further: np.ndarray
-    stop: np.ndarray
-    go: np.ndarray
-    prior: np.ndarray
-
-    @classmethod
-    def of_counts(cls, first: np.ndarray, further: np.ndarray, last: np.ndarray) -> Tables:
-        """From counts by class of first pieces (the end included) and further ones, and of last pieces."""
-        all_first, all_further = first.sum(0), further.sum(0)
-        spread = lambda all_: (all_ + 0.1) / (all_ + 0.1).sum()  # noqa: E731  what a class has not seen, others may have
-        add = 200.0
-        log_first = np.log((first + add * spread(all_first)) / (first.sum(1, keepdims=True) + add))
-        log_further = np.log((further + add * spread(all_further)) / (further.sum(1, keepdims=True) + add))
-        used = all_first[:-1] + all_further
-        share = (last + 0.5 * (last.sum() + 1) / (used.sum() + 2)) / (used + 0.5)
-        share = np.clip(share, 1e-6, 1 - 1e-6)
-        prior = first.sum(1) + 1.0
-        return cls(*[x.astype(np.float32) for x in (log_first, log_further, np.log(share), np.log1p(-share), np.log(prior / prior.sum()))])
-
-    def words(self, counts: np.ndarray, flat: np.ndarray) -> np.ndarray:
-        """(words, classes) log-probabilities of spelled words."""
-        if not len(counts):
-            return np.zeros((0, len(self.prior)), np.float32)
-        starts = np.cumsum(counts) - counts
-        terms = self.further[:, flat]
-        terms[:, starts] = self.first[:, flat[starts]]
-        own = self.go[flat].copy()
-        ends = starts + counts - 1
-        own[ends] = self.stop[flat[ends]]
-        return np.add.reduceat(terms + own, starts, axis=1).T
+    both = F.arrow_udf(spell, "struct<n_tokens: long, ids: binary>")(F.col("text"))
+    rows = docs.select("doc_id", "held_out", F.xxhash64("doc_id", "text").alias("k"), both.alias("s"))
+    return rows.select(F.monotonically_increasing_id().alias("place"), "doc_id", "held_out", "k", "s.n_tokens", "s.ids")
 
-    @property
-    def end(self) -> np.ndarray:
-        return self.first[:, -1]
 
+_SPELLERS: dict[bytes, Speller] = {}
 
-def _distinct(words: tn.Words):
-    """Distinct word hashes of a run of texts, the place of each word among them, and each one's bytes."""
-    hashes = words.hashes()
-    keys, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
-    data = words.low.tobytes()
-    return keys, inverse, lambda k: data[words.starts[at[k]] : words.ends[at[k]]]
 
+def _speller(model: bytes) -> Speller:
+    """One for each process and model."""
+    if model not in _SPELLERS:
+        _SPELLERS.clear()
+        _SPELLERS[model] = Speller(model)
+    return _SPELLERS[model]
 
-#: Documents whose cells are spread out at a time, and numbers in one row of summed tables.
-SLICE = 256
-BLOCK = 4_096
 
+@dataclass
+class Run:
+    """A run of texts' ids with the end behind each: ids, where a word begins, text bounds."""
 
-def document_cells(training: DataFrame, model) -> DataFrame:
-    """(size, cell, times) of every text: counts of its first pieces (cells below the vocabulary's size) and further ones."""
+    ids: np.ndarray
+    begins: np.ndarray
+    low: np.ndarray
+    high: np.ndarray
 
-    def spell(batches):
-        speller = Speller(model.value)
-        for batch in batches:
-            for _, _, words in tn.words_of(batch.column(0), tn.TOKEN):
-                keys, inverse, word = _distinct(words)
-                counts, flat, _ = speller.lookup(keys, word)
-                starts = np.cumsum(counts) - counts
-                size = counts[inverse]
-                pieces = flat[_ranges(starts[inverse], size)]
-                kind = np.ones(len(pieces), np.int32)
-                kind[np.cumsum(size) - size] = 0
-                doc = np.repeat(words.doc, size)
-                key = (doc * 2 + kind) * np.int64(speller.pieces) + pieces
-                cells, times = np.unique(key, return_counts=True)
-                n = np.bincount(cells // (2 * speller.pieces), minlength=words.n_docs)
-                total = np.bincount(doc, minlength=words.n_docs).astype(np.float64)
-                yield pa.RecordBatch.from_arrays([pa.array(total), tn.lists((cells % (2 * speller.pieces)).astype(np.int32), n, pa.int32()), tn.lists(times.astype(np.int32), n, pa.int32())], names=["size", "cell", "times"])
-
-    return training.select("text").mapInArrow(spell, "size double, cell array<int>, times array<int>")
-
-
-def _likelihoods(batches, logs: np.ndarray):
-    """(rows, sizes, cells, times, place of each cell's text, log-likelihoods (texts, tables)) of slices of batches of cells."""
+    @classmethod
+    def of(cls, column: pa.Array, end: int) -> Run:
+        raw, offsets = tn.buffers(column)
+        codes, n = raw.view(np.uint16), len(offsets) - 1
+        low = offsets[:-1] // 2 + np.arange(n)
+        high = offsets[1:] // 2 + np.arange(n) + 1
+        all_ = np.full(len(codes) + n, end, np.uint16)
+        inside = np.ones(len(all_), bool)
+        inside[high - 1] = False
+        all_[inside] = codes
+        begins = (all_ & BEGINS) != 0
+        return cls((all_ & ~BEGINS).astype(np.int64), begins, low, high)
+
+    def words(self) -> tuple[np.ndarray, np.ndarray]:
+        """(text, hash) of all words."""
+        first = np.flatnonzero(self.begins)
+        text = np.searchsorted(self.low, first, "right") - 1
+        after = np.concatenate([first[1:], [len(self.ids)]])
+        return text, tn.spans_hash(self.ids, first, np.minimum(after, self.high[text] - 1))
+
+
+def runs(batches, column: int, end: int, limit: int = MIXED) -> Iterator[tuple[pa.RecordBatch, Run]]:
+    """Slices of batches of about `limit` ids, as runs."""
     for batch in batches:
-        for i in range(0, batch.num_rows, SLICE):
-            part = batch.slice(i, SLICE)
-            n = part.column(1).value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
-            cell, times = part.column(1).flatten().to_numpy(), part.column(2).flatten().to_numpy().astype(np.float64)
-            own = np.zeros((len(n), logs.shape[1]))
-            some = np.flatnonzero(n)
-            if len(some):
-                own[some] = np.add.reduceat(logs[cell] * times[:, None], (np.cumsum(n) - n)[some], axis=0)
-            yield part, part.column(0).to_numpy(), cell, times, np.repeat(np.arange(len(n)), n), own
-
-
-def _expected(cells: DataFrame, logs: np.ndarray, weight: np.ndarray, sharp: float | None = None) -> tuple[np.ndarray, np.ndarray, float]:
-    """One round over all texts: cell counts by class (cells, classes), texts by class, and the log-likelihood.
-
-    With sharp, responsibilities come from the likelihood of a piece, times sharp.
-    """
-    n_cells, classes = logs.shape
-    shared = cells.sparkSession.sparkContext.broadcast((logs, weight))
-    schema = "block int, v array<double>"
-
-    def run(batches):
-        logs, weight = shared.value
-        table, mass, fit = np.zeros((classes, n_cells)), np.zeros(classes), 0.0
-        for _, sizes, cell, times, doc, own in _likelihoods(batches, logs):
-            joint = own + weight if sharp is None else own / np.maximum(1, sizes)[:, None] * sharp
-            top = joint.max(1, keepdims=True)
-            fit += float((top[:, 0] + np.log(np.exp(joint - top).sum(1))).sum())
-            resp = _softmax(joint)
-            mass += resp.sum(0)
-            for c in range(classes):
-                table[c] += np.bincount(cell, weights=times * resp[doc, c], minlength=n_cells)
-        if mass.any():
-            v = np.concatenate([table.ravel(), mass, [fit]])
-            v = np.concatenate([v, np.zeros(-len(v) % BLOCK)])
-            n = len(v) // BLOCK
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(n, dtype=np.int32)), tn.lists(v, np.full(n, BLOCK), pa.float64())], names=["block", "v"])
-
-    def add(part: pa.Table) -> pa.Table:
-        v = part["v"].combine_chunks().flatten().to_numpy().reshape(-1, BLOCK).sum(0)
-        return pa.table({"block": part["block"].slice(0, 1).combine_chunks(), "v": tn.lists(v, np.array([BLOCK]), pa.float64())})
-
-    # classes x cells numbers, whatever the number of texts
-    rows = cells.mapInArrow(run, schema).groupBy("block").applyInArrow(add, schema).toPandas().sort_values("block")
-    shared.destroy()
-    size = classes * n_cells
-    v = np.concatenate(rows["v"].to_list()) if len(rows) else np.zeros(size + classes + 1)
-    return v[:size].reshape(classes, n_cells).T, v[size : size + classes], float(v[size + classes])
-
-
-def _farthest(cells: DataFrame, logs: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """(cell, times) of the text, among those of a size of at least `least`, that all tables explain worst for its size."""
-    shared = cells.sparkSession.sparkContext.broadcast(logs)
-
-    def run(batches):
-        worst, found = np.inf, None
-        for part, sizes, _, _, _, own in _likelihoods(batches, shared.value):
-            lag = np.where(sizes >= least, own.max(1) / np.maximum(1, sizes), np.inf)
-            k = int(np.argmin(lag))
-            if lag[k] < worst:
-                worst, found = float(lag[k]), part.slice(k, 1)
-        if found is not None:
-            yield pa.RecordBatch.from_arrays([pa.array([worst]), found.column(1), found.column(2)], names=["lag", "cell", "times"])
-
-    row = cells.mapInArrow(run, "lag double, cell array<int>, times array<int>").orderBy("lag", F.xxhash64("cell", "times")).first()
-    shared.destroy()
-    return np.array(row["cell"], np.int64), np.array(row["times"], np.float64)
-
+        size = np.diff(tn.buffers(batch.column(column))[1])
+        total, lo = np.concatenate([[0], np.cumsum(size // 2 + 1)]), 0
+        while lo < batch.num_rows:
+            hi = max(lo + 1, int(np.searchsorted(total, total[lo] + limit, "right")) - 1)
+            part = batch.slice(lo, hi - lo)
+            yield part, Run.of(part.column(column), end)
+            lo = hi
 
-def class_counts(docs: DataFrame, model, classes: int) -> tuple[np.ndarray, np.ndarray]:
-    """(first, further) piece counts by class of all training texts, by expectation maximisation where the texts are.
 
-    A mixture of multinomials, begun from texts far apart: the longest, then whichever the tables so far explain worst.
-    """
-    n_pieces = Speller(model.value).pieces
-    cells = saved(document_cells(docs.where(~F.col("held_out")), model), "cells")
-    counts, mass, _ = _expected(cells, np.zeros((2 * n_pieces, 1)), np.zeros(1))
-    first, further = np.zeros((classes, n_pieces + 1)), np.zeros((classes, n_pieces))
-    if not mass[0]:
-        return first, further
-    everywhere = (counts[:, 0] + 0.1) / (counts[:, 0] + 0.1).sum()
-    log_table = lambda table: np.log(0.8 * table / np.maximum(1e-9, table.sum(0)) + 0.2 * everywhere[:, None])
-    middle = cells.agg(F.percentile_approx("size", 0.5)).first()[0]
-    longest = cells.orderBy(F.desc("size"), F.xxhash64("cell", "times")).first()
-    found, logs = (np.array(longest["cell"], np.int64), np.array(longest["times"], np.float64)), np.log(everywhere)[:, None]
-    for c in range(classes):
-        table = np.bincount(found[0], weights=found[1], minlength=2 * n_pieces)
-        logs = np.concatenate([logs, log_table(table[:, None])], axis=1)
-        if c + 1 < classes:
-            found = _farthest(cells, logs, middle)
-    table, mass, fit = _expected(cells, logs[:, 1:], np.zeros(classes), 20.0)
-    fit = -np.inf
-    for _ in range(ROUNDS):
-        before = fit
-        table, mass, fit = _expected(cells, log_table(table), np.log(mass / mass.sum() + 1e-6))
-        if fit - before < SETTLED * abs(fit):
-            break
-    first[:, :-1], further[:] = table[:n_pieces].T, table[n_pieces:].T
-    first[:, -1] = mass
-    return first, further
+class Tally:
+    """Counts of 64-bit values, told off in rows of (kind, key, n) whenever `room` values are there."""
 
+    def __init__(self, kind: int, room: int = ROOM):
+        self.kind, self.room, self.parts, self.size = kind, room, [], 0
 
-def _softmax(x: np.ndarray) -> np.ndarray:
-    e = np.exp(x - x.max(1, keepdims=True))
-    return e / e.sum(1, keepdims=True)
+    def add(self, values: np.ndarray) -> Iterator[pa.RecordBatch]:
+        self.parts.append(values)
+        self.size += len(values)
+        if self.size >= self.room:
+            yield from self.rows()
 
+    def rows(self) -> Iterator[pa.RecordBatch]:
+        if self.size:
+            keys, n = np.unique(np.concatenate(self.parts), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), self.kind, np.int32)), pa.array(keys.view(np.int64)), pa.array(n)], names=["kind", "key", "n"])
+        self.parts, self.size = [], 0
 
-class Positions:
-    """Words of a run of texts with an end position behind each text."""
 
-    def __init__(self, words: tn.Words, vectors: np.ndarray, inverse: np.ndarray, tables: Tables, end: np.ndarray):
-        n = len(words.starts) + words.n_docs
-        self.starts = words.first[:-1] + np.arange(words.n_docs)
-        self.ends = self.starts + words.n_words + 1
-        self.logp = np.empty((n, len(tables.prior)), np.float32)
-        at = np.arange(len(words.starts)) + words.doc
-        self.logp[at] = vectors[inverse]
-        self.logp[self.ends - 1] = end
-        self.posterior = self.logp + tables.prior
-        self.posterior -= self.posterior.max(1, keepdims=True)
-        np.exp(self.posterior, out=self.posterior)
-        self.posterior /= self.posterior.sum(1, keepdims=True)
+#: Kinds of counts: words, and pairs of an id (in the higher 16 bits) and the next.
+WORDS, PAIRS = 0, 1
 
 
-def train(docs: DataFrame, model, tables: Tables, classes: int) -> DataFrame:
-    """(kind, key, value, word): word counts, class subword counts and trained weights of all training documents."""
-    shared = docs.sparkSession.sparkContext.broadcast(tables)
+def counted(training: DataFrame, end: int) -> DataFrame:
+    """(kind, key, n) over all training texts. The end counts as an id and stands before each text's first one."""
 
     def run(batches):
-        tables = shared.value
-        speller = Speller(model.value)
-        pieces = speller.pieces
-        first, further, last = np.zeros((classes, pieces + 1)), np.zeros((classes, pieces)), np.zeros(pieces)
-        trainer = att.Trainer(att.Attention.start(classes))
-        prior = np.exp(tables.prior)
-        n_docs = 0
+        words, pairs = Tally(WORDS), Tally(PAIRS)
+        for _, own in runs(batches, 0, end):
+            yield from words.add(own.words()[1])
+            last = np.empty_like(own.ids)
+            last[1:] = own.ids[:-1]
+            last[own.low] = end
+            yield from pairs.add(((last << 16) | own.ids).view(np.uint64))
+        yield from words.rows()
+        yield from pairs.rows()
+
+    return training.select("ids").mapInArrow(run, "kind int, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
+
+
+def grams_of(pairs: DataFrame, tree: att.Tree, counts: np.ndarray) -> att.Grams:
+    """Node logits given the last id, for the LAST most frequent ones and NODES nodes; both bound what comes to the driver."""
+    v, width = len(counts), min(NODES, tree.used)
+    most = np.argsort(-counts, kind="stable")[:LAST]
+    row = np.full(v, LAST, np.int64)
+    row[most] = np.arange(len(most))
+    shared = pairs.sparkSession.sparkContext.broadcast((tree, row))
+
+    def passed(batches):
+        tree, row = shared.value
         for batch in batches:
-            for _, _, words in tn.words_of(batch.column(0), tn.TOKEN):
-                keys, inverse, word = _distinct(words)
-                counts, flat, slots = speller.lookup(keys, word)
-                at = Positions(words, tables.words(counts, flat), inverse, tables, tables.end)
-                own = np.add.reduceat(at.logp, at.starts, axis=0) if words.n_docs else np.zeros((0, classes))
-                resp = _softmax(own.astype(np.float64) + tables.prior)
-                starts = np.cumsum(counts) - counts
-                ends = starts + counts - 1
-                inner = np.ones(len(flat), bool)
-                inner[starts] = False
-                share = np.repeat(np.arange(len(keys)), counts)
-                for c in range(classes):
-                    weight = np.bincount(inverse, weights=resp[words.doc, c], minlength=len(keys))
-                    first[c, :-1] += np.bincount(flat[starts], weights=weight, minlength=pieces)
-                    further[c] += np.bincount(flat[inner], weights=weight[share[inner]], minlength=pieces)
-                    first[c, -1] += resp[:, c].sum()
-                times = np.bincount(inverse, minlength=len(keys))
-                last += np.bincount(flat[ends], weights=times, minlength=pieces)
-                n_docs += words.n_docs
-                speller.times[slots[slots >= 0]] += times[slots >= 0]
-                loose = np.flatnonzero(slots < 0)
-                if len(loose):
-                    yield _rows(0, keys[loose].view(np.int64), times[loose], [word(k).decode() for k in loose.tolist()])
-                # all windows that scoring would use train the attention, in a mixed order
-                begin, text = att.windows(at.starts, at.ends)
-                mixed = np.argsort(tn.mix(np.arange(len(begin), dtype=np.uint64)), kind="stable")
-                begin, text = begin[mixed], text[mixed]
-                for i in range(0, len(begin), BATCH):
-                    j = slice(i, i + BATCH)
-                    inputs, logp, valid = att.gather(at.posterior, at.logp, begin[j], at.starts[text[j]], at.ends[text[j]])
-                    trainer.step(inputs, logp, valid, prior)
-        keys, times, texts = speller.counted()
-        for i in range(0, len(keys), ROWS):
-            j = slice(i, i + ROWS)
-            yield _rows(0, keys[j].view(np.int64), times[j], [w.decode() for w in texts[j]])
-        for kind, table in ((1, first), (2, further), (3, last)):
-            flat = table.ravel()
-            some = np.flatnonzero(flat)
-            yield _rows(kind, some, flat[some])
-        if n_docs:
-            yield _rows(0, np.array([END]).view(np.int64), np.array([n_docs]), [""])
-            weights = trainer.model.flat()
-            yield _rows(4, np.arange(len(weights)), weights * trainer.windows)
-            yield _rows(4, np.array([len(weights)]), np.array([trainer.windows]))
-
-    return docs.where(~F.col("held_out")).select("text").mapInArrow(run, "kind int, key long, value double, word string")
-
-
-def _rows(kind: int, keys: np.ndarray, values: np.ndarray, words: list[str] | None = None) -> pa.RecordBatch:
-    n = len(keys)
-    return pa.RecordBatch.from_arrays([pa.array(np.full(n, kind, np.int32)), pa.array(keys.astype(np.int64)), pa.array(values.astype(np.float64)), pa.array(words if words is not None else [None] * n, pa.string())], names=["kind", "key", "value", "word"])
-
+            key, n = np.asarray(batch.column(0)), np.asarray(batch.column(1))
+            last, x = key >> 16, key & 0xFFFF
+            depth = tree.near[x] + tree.far[x]
+            owner, path = np.repeat(np.arange(len(x)), depth), att.ranges(tree.start[x], depth)
+            keep = tree.nodes[path] < width
+            owner, path = owner[keep], path[keep]
+            cells, at = np.unique(row[last[owner]] * width + tree.nodes[path], return_inverse=True)
+            all_, right = np.bincount(at, weights=n[owner]), np.bincount(at, weights=n[owner] * (tree.sign[path] > 0))
+            yield pa.RecordBatch.from_arrays([pa.array(cells // width), pa.array(cells % width), pa.array(all_), pa.array(right)], names=["row", "node", "all", "right"])
+
+    sums = pairs.select("key", "n").mapInArrow(passed, "row long, node long, all double, right double").groupBy("row", "node").agg(F.sum("all").alias("all"), F.sum("right").alias("right"))
+    plain = 1 / (1 + np.exp(-tree.base[:width].astype(np.float64)))
+
+    def logits(table: pa.Table) -> pa.Table:
+        all_, right = np.zeros(width), np.zeros(width)
+        node = np.asarray(table["node"])
+        all_[node], right[node] = np.asarray(table["all"]), np.asarray(table["right"])
+        z = np.log((right + PRIOR * plain) / (all_ - right + PRIOR * (1 - plain))).astype(np.float32)
+        return pa.table({"row": table["row"].slice(0, 1), "z": pa.array([z.tobytes()], pa.binary())})
+
+    out = np.tile(tree.base[:width], (LAST + 1, 1))
+    for r in sums.groupBy("row").applyInArrow(logits, "row long, z binary").collect():  # at most LAST + 1 rows
+        out[r["row"]] = np.frombuffer(r["z"], np.float32)
+    return att.Grams(row, out)
+
+
+def _trained(table: DataFrame, network: Broadcast, end: int, done: int) -> DataFrame:
+    """(shard, block, windows, v) of each partition of table(ids): its weights times its windows, in blocks."""
 
-@dataclass
-class Model:
-    """All that scoring needs: class tables, attention, and the broadcast words with counts and vectors.
+    def run(batches):
+        from pyspark import TaskContext
 
-    floor: as in the base, no word has less than the share of one unseen word type, however long its spelling.
-    """
+        known = network.value
+        trainer = att.Trainer(att.Network(known.w.filled(known.w.flat()), known.tree, known.grams), BATCH, done)
+        for _, own in runs(batches, 0, end):
+            first, text = att.windows(own.low, own.high)
+            mixed = np.argsort(tn.mix(np.arange(len(first), dtype=np.uint64) + np.uint64(done << 32)), kind="stable")  # another order in each pass
+            for i in range(0, len(first), BATCH):
+                j = mixed[i : i + BATCH]
+                trainer.step(*att.gather(own.ids, end, first[j], own.low[text[j]], own.high[text[j]]))
+        if trainer.windows:
+            v = trainer.network.w.flat().astype(np.float64) * trainer.windows
+            v = np.concatenate([v, np.zeros(-len(v) % BLOCK)])
+            n = len(v) // BLOCK
+            full = lambda x: pa.array(np.full(n, x, np.int64))
+            yield pa.RecordBatch.from_arrays([full(TaskContext.get().partitionId()), pa.array(np.arange(n)), full(trainer.windows), tn.lists(v, np.full(n, BLOCK), pa.float64())], names=["shard", "block", "windows", "v"])
 
-    tables: Tables
-    attention: att.Attention
-    hot: np.ndarray
-    hot_counts: np.ndarray
-    hot_vectors: np.ndarray
-    spelled_share: float
-    end: np.ndarray
-    floor: float
+    return table.select("ids").mapInArrow(run, "shard long, block long, windows long, v array<double>")
 
 
-def with_frequent_words(tables: Tables, counts: np.ndarray, all_tokens: int, spelled: np.ndarray) -> tuple[np.ndarray, float]:
-    """Class log-probabilities of frequent words, known as wholes beside their spelling, and the weight of spelling.
+def _averaged(parts: DataFrame, shards: int, start: att.Weights) -> att.Weights:
+    """The mean of the shards' weights, by windows; summed in groups of FAN shards until one sum is left for each block."""
+    schema = "shard long, block long, windows long, v array<double>"
 
-    A class holds a whole word by its share of all tokens and by what its spelling says about its class.
-    """
-    if not len(counts):
-        return spelled, 1.0
-    counts = np.maximum(counts - DISCOUNT, 1e-3)
-    share = min(0.95, counts.sum() / max(1, all_tokens))
-    of_class = _softmax(spelled.astype(np.float64) + tables.prior)
-    whole = counts[:, None] * of_class
-    whole /= whole.sum(0) + 1e-9
-    return np.log(share * whole + (1 - share) * np.exp(spelled.astype(np.float64)) + 1e-30).astype(np.float32), 1 - share
+    def add(part: pa.Table) -> pa.Table:
+        part = part.sort_by("shard")
+        v = part["v"].combine_chunks().flatten().to_numpy().reshape(-1, BLOCK).sum(0)
+        return pa.table({"shard": part["shard"].slice(0, 1), "block": part["block"].slice(0, 1), "windows": pa.array([sum(part["windows"].to_pylist())]), "v": tn.lists(v, np.array([BLOCK]), pa.float64())})
+
+    parts = saved(parts, "weights")
+    while shards > 1:
+        shards = -(-shards // FAN)
+        last, parts = parts, saved(parts.withColumn("shard", F.expr(f"shard div {FAN}")).groupBy("shard", "block").applyInArrow(add, schema), "weights")
+        discard(last)
+    rows = parts.orderBy("block").toPandas()  # one model
+    discard(parts)
+    if rows.empty:
+        return start
+    return start.filled(np.concatenate(rows["v"].to_list())[: len(start.flat())] / rows["windows"][0])
+
+
+def fitted(training: DataFrame, counts: DataFrame, end: int, n_bytes: int) -> att.Network:
+    """The model of training(ids, k); counts of `counted`."""
+    spark = training.sparkSession
+    pairs = counts.where(F.col("kind") == PAIRS).select("key", "n")
+    n = np.zeros(end + 1, np.int64)
+    for r in pairs.groupBy(F.col("key").bitwiseAND(F.lit(0xFFFF)).alias("x")).agg(F.sum("n").alias("n")).collect():  # at most end + 1 rows
+        n[r["x"]] = r["n"]
+    tree = att.Tree.of_counts(n)
+    used = int((n > 0).sum())
+    slot = np.full(end + 1, used, np.int64)
+    slot[np.argsort(-n, kind="stable")[:used]] = np.arange(used)
+    network = att.Network(att.Weights.start(slot, tree.used), tree, grams_of(pairs, tree, n))
+    if not used:
+        return network
+    shards = max(1, -(-n_bytes // SHARD_BYTES))
+    order = lambda table, parts: table.repartition(parts, "k").sortWithinPartitions("k", F.xxhash64("ids"))
+    early = training.where(F.pmod(F.xxhash64("k"), F.lit(1 << 20)) < int((1 << 20) * min(FIRST, FIRST / shards)))
+    windows = max(1, int(n.sum()) // att.STRIDE)
+    passes = min(PASSES, -(-LEAST_WINDOWS // windows))
+    for i, (table, parts) in enumerate(((early, 1), *[(training, shards)] * passes)):
+        shared = spark.sparkContext.broadcast(network)
+        done = max(0, i - 1) * (windows // (BATCH * shards))
+        network.w = _averaged(_trained(order(table, parts), shared, end, done), parts, network.w)
+        shared.destroy()
+    return network
 
 
 def frequent_words(counts: DataFrame, most: int) -> DataFrame:
-    """The end of a text and at most `most` words: those in the highest classes of counts that fit the bound.
+    """At most `most` words: those in the highest classes of counts that fit the bound.
 
     Classes are sixteenths of a binary order of magnitude, so a thousand rows tell where to cut, however many words there are.
     """
     grade = F.floor(16 * F.log2(F.col("n").cast("double"))).cast("long")
-    end = F.col("h") == int(END.astype(np.int64))
     left, cut = most, None
-    for row in counts.where(~end).groupBy(grade.alias("grade")).count().orderBy(F.desc("grade")).collect():
+    for row in counts.groupBy(grade.alias("grade")).count().orderBy(F.desc("grade")).collect():
         if row["count"] > left:
             break
         left, cut = left - row["count"], row["grade"]
-    return counts.where(end | (grade >= cut)) if cut is not None else counts.where(end)
+    return counts.where(grade >= cut) if cut is not None else counts.where(F.lit(False))
 
 
-def _score(docs: DataFrame, model, library) -> DataFrame:
-    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, held_out boolean, place string, n_tokens long, n_known long, base double, score double, rare array<long>"
+def _score(rows: DataFrame, model: Broadcast, hot: Broadcast, end: int, end_count: int) -> DataFrame:
+    """rows with known and base (of the end and the broadcast words), score, and the hashes of all other words."""
 
     def run(batches):
-        from pyspark import TaskContext
-
-        m, speller = model.value, Speller(library.value)
-        prior = np.exp(m.tables.prior)
-        part, row = TaskContext.get().partitionId(), 0
-        end_at = int(np.searchsorted(m.hot, END))
-        end_count = float(m.hot_counts[end_at]) if end_at < len(m.hot) and m.hot[end_at] == END else 0.0
-        for batch in batches:
-            for lo, hi, words in tn.words_of(batch.column(1), tn.TOKEN):
-                keys, inverse, word = _distinct(words)
-                where = np.minimum(np.searchsorted(m.hot, keys), max(0, len(m.hot) - 1))
-                hot = m.hot[where] == keys if len(m.hot) else np.zeros(len(keys), bool)
-                vectors = np.empty((len(keys), len(prior)), np.float32)
-                vectors[hot] = m.hot_vectors[where[hot]]
-                cold = np.flatnonzero(~hot)
-                counts, flat = speller.spell([word(k) for k in cold.tolist()])
-                vectors[cold] = np.logaddexp(m.tables.words(counts, flat) + np.float32(np.log(m.spelled_share)), np.float32(m.floor))
-                logs = np.zeros(len(keys))
-                logs[hot] = np.log10(m.hot_counts[where[hot]] + 1)
-                rare = ~hot[inverse]
-                base = np.bincount(words.doc, weights=logs[inverse], minlength=words.n_docs) + np.log10(end_count + 1)
-                known = np.bincount(words.doc[~rare], minlength=words.n_docs) + int(end_count > 0)
-                n_rare = np.bincount(words.doc[rare], minlength=words.n_docs)
-                at = Positions(words, vectors, inverse, m.tables, m.end)
-                first, text = att.windows(at.starts, at.ends)
-                score = np.zeros(words.n_docs)
-                for i in range(0, len(first), BATCH):
-                    j = slice(i, i + BATCH)
-                    inputs, logp, valid = att.gather(at.posterior, at.logp, first[j], at.starts[text[j]], at.ends[text[j]])
-                    got = att.forward(m.attention, inputs, logp, valid, prior)
-                    score += np.bincount(text[j], weights=(got * valid[:, att.WINDOW - att.STRIDE :]).sum(1), minlength=words.n_docs)
-                n = hi - lo
-                names = ["doc_id", "held_out", "place", "n_tokens", "n_known", "base", "score", "rare"]
-                place = pa.array([f"{part}:{row + k}" for k in range(n)])
-                row += n
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, n), batch.column(2).slice(lo, n), place, pa.array(words.n_words + 1, pa.int64()), pa.array(known, pa.int64()), pa.array(base), pa.array(score / np.log(10)), tn.lists(keys[inverse[rare]].view(np.int64), n_rare, pa.int64())],
-                    names=names,
-                )
-
-    return docs.select("doc_id", "text", "held_out").mapInArrow(run, schema)
-
-
-def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None, classes: int = CLASSES, hot_words: int = HOT_WORDS) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row of docs."""
+        network, (keys, times) = model.value, hot.value
+        logs = np.log10(times + 1.0)
+        for part, own in runs(batches, 4, end):
+            n = part.num_rows
+            text, hashes = own.words()
+            where = np.minimum(np.searchsorted(keys, hashes), max(0, len(keys) - 1))
+            found = keys[where] == hashes if len(keys) else np.zeros(len(hashes), bool)
+            base = np.bincount(text[found], weights=logs[where[found]], minlength=n) + np.log10(end_count + 1)
+            known = np.bincount(text[found], minlength=n) + int(end_count > 0)
+            first, of = att.windows(own.low, own.high)
+            score = np.zeros(n)
+            for i in range(0, len(first), BATCH):
+                j = slice(i, i + BATCH)
+                lp = network.logprob(*att.gather(own.ids, end, first[j], own.low[of[j]], own.high[of[j]]))
+                score += np.bincount(of[j], weights=lp.sum(1, dtype=np.float64), minlength=n)
+            rare = tn.lists(hashes[~found].view(np.int64), np.bincount(text[~found], minlength=n), pa.int64())
+            yield pa.RecordBatch.from_arrays([*part.columns[:4], pa.array(known, pa.int64()), pa.array(base), pa.array(np.round(score / np.log(10), 6)), rare], names=["place", "doc_id", "held_out", "n_tokens", "n_known", "base", "score", "rare"])
+
+    schema = f"place long, doc_id {rows.schema['doc_id'].dataType.simpleString()}, held_out boolean, n_tokens long, n_known long, base double, score double, rare array<long>"
+    return rows.select("place", "doc_id", "held_out", "n_tokens", "ids").mapInArrow(run, schema)
+
+
+def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None, hot_words: int = HOT_WORDS) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score (log10 of the model's probability) of every row of docs."""
     from .token_count import default_model
 
     spark = docs.sparkSession
     src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), held_out(F.col(id_col)).alias("held_out"))
     with open(model_path or default_model(), "rb") as f:
         library = spark.sparkContext.broadcast(f.read())
-    first, further = class_counts(src, library, classes)
-    begin = Tables.of_counts(first, further, np.zeros(further.shape[1]))
-    sums = train(src, library, begin, classes).groupBy("kind", "key").agg(F.sum("value").alias("value"), F.max("word").alias("word"))
-    sums = saved(sums, "lm")
-    # at most classes x (subwords + 1) and as many, subwords, and the attention's weights
-    small = sums.where("kind > 0").select("kind", "key", "value").toPandas()
-    pieces = begin.further.shape[1]
-
-    def table(kind: int, size: int) -> np.ndarray:
-        own, out = small[small["kind"] == kind], np.zeros(size)
-        out[own["key"].to_numpy()] = own["value"].to_numpy()
-        return out
-
-    last = table(3, pieces)
-    tables = Tables.of_counts(table(1, classes * (pieces + 1)).reshape(classes, -1), table(2, classes * pieces).reshape(classes, -1), last)
-    fresh = att.Attention.start(classes)
-    weights = table(4, len(fresh.flat()) + 1)
-    attention = fresh.filled(weights[:-1] / weights[-1]) if weights[-1] else fresh
-    counts = sums.where("kind = 0").select(F.col("key").alias("h"), F.col("value").cast("long").alias("n"), "word")
-    total = counts.agg(F.count("*").alias("v"), F.sum("n").alias("n")).first()
-    n_train, vocabulary = int(total["n"] or 0), int(total["v"])
-    hot = frequent_words(counts, hot_words).toPandas()
-    keys = hot["h"].to_numpy(np.int64).view(np.uint64)
-    order = np.argsort(keys)
-    keys, hot = keys[order], hot.iloc[order]
-    spelled = Speller(library.value).spell([w.encode() for w in hot["word"]])
-    n_hot, own = hot["n"].to_numpy(np.int64), tables.words(*spelled)
-    own[keys == END] = tables.end
-    vectors, spelled_share = with_frequent_words(tables, n_hot, n_train, own)
-    end = vectors[keys == END][0] if (keys == END).any() else tables.end
-    known = Model(tables, attention, keys, n_hot, vectors, spelled_share, end, -float(np.log(n_train + vocabulary + 1)))
-    scored = saved(_score(src, spark.sparkContext.broadcast(known), library), "scores")
+    end = Speller(library.value).pieces
+    rows = saved(spelled(src, library), "spelled", "zstd")
+    training = rows.where(~F.col("held_out"))
+    sums = saved(counted(training, end), "counts")
+    words = sums.where(F.col("kind") == WORDS).select(F.col("key").alias("h"), "n")
+    size = training.agg(F.count("*").alias("texts"), F.sum(F.octet_length("ids")).alias("bytes")).first()
+    # a subword's 16 bits stand for about two and a half bytes of text
+    network = fitted(training, sums, end, int(1.25 * (size["bytes"] or 0)))
+    total = words.agg(F.count("*").alias("v"), F.sum("n").alias("n")).first()
+    n_train, vocabulary = int(total["n"] or 0) + size["texts"], int(total["v"]) + int(size["texts"] > 0)
+    hot = frequent_words(words, hot_words).toPandas()
+    order = np.argsort(hot["h"].to_numpy(np.int64).view(np.uint64))
+    hot = spark.sparkContext.broadcast((hot["h"].to_numpy(np.int64).view(np.uint64)[order], hot["n"].to_numpy(np.int64)[order]))
+    scored = saved(_score(rows, spark.sparkContext.broadcast(network), hot, end, size["texts"]), "scores")
+    discard(rows)
     rare = scored.select("place", F.explode("rare").alias("h"))
-    seen = rare.join(counts.select("h", "n"), "h").groupBy("place").agg(F.sum(F.log10(F.col("n") + 1.0)).alias("more"), F.count("*").alias("seen"))
+    seen = rare.join(words, "h").groupBy("place").agg(F.sum(F.log10(F.col("n") + 1.0)).alias("more"), F.count("*").alias("seen"))
     out = scored.drop("rare").join(seen, "place", "left")
     base = F.col("base") + F.coalesce("more", F.lit(0.0)) - F.col("n_tokens") * float(np.log10(n_train + vocabulary + 1))
     return out.select("doc_id", "held_out", "n_tokens", (F.col("n_known") + F.coalesce("seen", F.lit(0))).alias("n_known"), F.lit(n_train).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
