@@ -384,9 +384,9 @@ def test_all_training_text_trains_the_model(spark, monkeypatch):
         counts = lm_score.saved(lm_score.counted(training, end), "test")
         total = {r.kind: r.n for r in counts.groupBy("kind").agg(F.sum("n").alias("n")).collect()}
         assert total[lm_score.PAIRS] == sum(len(x) + 1 for _, x in own) and total[lm_score.WORDS] == sum(int((x >> 15).sum()) for _, x in own)
-        network = lm_score.fitted(training, counts, end, 3 * lm_score.SHARD_BYTES)
-        fits.append(network.w.flat())
-        again = lm_score._trained(training.repartition(3, "k"), spark.sparkContext.broadcast(network), end, 0)
+        fixed, weights = lm_score.fitted(training, counts, end, 3 * lm_score.SHARD_BYTES)
+        fits.append(weights.flat())
+        again = lm_score._trained(training.repartition(3, "k"), fixed, spark.sparkContext.broadcast(weights), end, 0)
         assert again.where("block = 0").agg(F.sum("windows")).first()[0] == sum(-(-(len(x) + 1) // attention.STRIDE) for _, x in own)
     assert np.allclose(fits[0], fits[1])
 
@@ -529,19 +529,27 @@ def test_chain_uses_earlier_probabilities():
 
 
 def test_media_round_trip(docs, texts):
-    got = Counter()
-    for r in media.stored_text(docs).collect():
+    """Against the stored bytes of the written table, and the written tiles."""
+    stored = media.write_media(docs)
+    assert stored.inputFiles()
+    files = Counter()
+    for r in stored.collect():
         pixels = media.decode(r.media)
+        files[(r.doc_id, r.n_bytes, pixels.nbytes, hashlib.sha256(pixels.tobytes()).hexdigest(), zlib.crc32(pixels.tobytes()[-16:]), len(r.media), hashlib.sha256(r.media).hexdigest())] += 1
+    tiles = media.stored_text(docs)
+    assert tiles.inputFiles()
+    got, features = Counter(), {}
+    for r in tiles.collect():
         got[(r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32, r.media_bytes, r.media_sha256)] += 1
-        assert np.load(io.BytesIO(r.tile_npy)).shape == (32, 32) and len(r.feature) == 16
-        assert r.media_sha256 == hashlib.sha256(r.media).hexdigest() and pixels.shape[1:] == (64, 3)
+        assert np.load(io.BytesIO(r.tile_npy)).shape == (media.TILE,) * 2 and len(r.feature) == 16
+        assert features.setdefault(r.payload_sha256, r.feature) == r.feature
     want = Counter()
     for i, t in [*texts, (None, "text without an id")]:
         b = (t or "").encode()
         p = b.ljust(max(192, -(-len(b) // 192) * 192), b" ")
         m = media.payload_image(p)
         want[(i, len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:]), len(m), hashlib.sha256(m).hexdigest())] += 1
-    assert got == want
+    assert got == want == files
     assert media.stored_text(empty(docs)).count() == 0
 
 
@@ -557,10 +565,10 @@ def test_image_formats(spark):
     plane = media.grey(rgb)
     assert np.allclose(media.area_resize(plane, 5, 7), plane)
     assert math.isclose(media.area_resize(plane, 2, 3).mean(), plane.mean())
-    rows = [("a", media.encode_ppm(rgb)), ("b", b"P6\n9 9\n255\nxx"), ("c", None), ("d", b""), ("e", b"BM")]
+    rows = [("a", media.encode_ppm(rgb)), ("b", b"P6\n9 9\n255\nxx"), ("c", None), ("d", b""), ("e", b"BM"), ("f", b"P6 99999999999999999999 9 255 abc"), ("g", b"P6 999999999 999999999 255 abc")]
     tiles = media.image_tiles(spark.createDataFrame(rows, "id string, data binary"), size=32, tile=16)
     got = {(r.id): r for r in tiles.collect()}
-    assert tiles.where("id = 'a'").count() == 4 and got["b"].error and got["c"].error and got["d"].error and got["e"].error
+    assert tiles.where("id = 'a'").count() == 4 and got["b"].error and got["c"].error and got["d"].error and got["e"].error and got["f"].error and got["g"].error
 
 
 # 6 secrets
@@ -795,6 +803,30 @@ def test_licenses(spark, docs, texts):
     own = {r.doc_id: r for r in license_scan.license_labels(frame).collect()}
     assert own[301].labels == "bsd" and own[302].labels == "mit" and own[304].labels == "cc-by-nc" and own[10].labels == ""
     assert own[302].score > 0.9 and own[10].score == 0 and own[300].score == 1
+    # the method's columns against plain word matching
+    plain = lambda x: [v.decode(errors="replace") for v in words(x)]
+    for i, t in rows:
+        w, spans = plain(t), []
+        for label, notices in license_scan.TEMPLATES.items():
+            for notice in notices:
+                v = plain(notice)
+                pairs = sorted((p - q, q) for p in range(len(w) - 2) for q in range(len(v) - 2) if w[p : p + 3] == v[q : q + 3])
+                groups, at = [], None
+                for d, q in pairs:
+                    if at is None or d - at > license_scan.NEAR:
+                        groups.append([])
+                    groups[-1].append((d + q, q))
+                    at = d
+                for g in groups:
+                    share = len({q + j for _, q in g for j in range(3)}) / len(v)
+                    lo, hi = min(p for p, _ in g), max(p for p, _ in g) + 3
+                    if share >= (0.9 if len(v) < license_scan.SHORT else 0.6) and hi - lo <= license_scan.STRETCH * len(v) + license_scan.NEAR:
+                        spans.append((lo, hi, label, share))
+        if [r[0] for r in rows].count(i) == 1:
+            assert own[i].spans == ",".join(f"{c}:{a}:{b}" for a, b, c in sorted({x[:3] for x in spans}))
+            labels = {x[2] for x in spans} | set(filter(None, own[i].base_labels.split(",")))
+            assert own[i].labels == ",".join(sorted(labels))
+            assert math.isclose(own[i].score, 1.0 if own[i].n_base else max([x[3] for x in spans], default=0.0))
     assert license_scan.license_labels(docs).count() == docs.count()
     assert license_scan.license_labels(empty(docs)).count() == 0
 
@@ -817,6 +849,20 @@ def test_warc_round_trip(spark, duck, sf):
     assert warc.round_trip(frame.where("page_id < 0")).count() == 0
 
 
+def test_warc_keeps_any_id_and_splits_hot_payloads(spark, monkeypatch):
+    big, other = "<p>" + "x" * 2000, "<q>" + "y" * 3000
+    rows = [(f" id {i} é%", "http://a/", big) for i in range(30)] + [("", "http://b/", other), ("a:b", None, other), (None, "http://n/", other)] + [(f"s{i}", "http://s/", "small") for i in range(20)]
+    frame = spark.createDataFrame(rows, "page_id string, url string, html string").repartition(3)
+    for hot in (1024, 2):  # every digest, and the large one only
+        monkeypatch.setattr(warc, "HOT", hot)
+        got = {r.page_id: r for r in warc.round_trip(frame).collect()}
+        assert set(got) == {i for i, _, _ in rows}
+        most = max(i for i, _, h in rows if h == big)
+        assert all(got[i].refers_to == (None if i == most else most) for i, _, h in rows if h == big)
+        assert got[""].refers_to == got[None].refers_to == "a:b" and got["a:b"].record_type == "response" and got["s3"].record_type == "response"
+        assert got[""].payload_bytes == len(other) and got["s3"].payload_bytes == 5
+
+
 def test_warc_reader_is_sequential_and_verifies():
     one = warc.response(1, "http://a/", b"x" * 300_000)
     two = warc.response(2, "http://b/", b"hello")

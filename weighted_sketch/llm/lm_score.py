@@ -37,7 +37,7 @@ from . import textnum as tn
 from .tables import discard, saved
 
 #: Bound of the words that are broadcast.
-HOT_WORDS = 1 << 19
+HOT_WORDS = 1 << 18
 #: Bytes of training text in a shard, and the part of one that gives the weights that all shards start from.
 SHARD_BYTES = 48 << 20
 FIRST = 1 / 8
@@ -276,19 +276,19 @@ def grams_of(pairs: DataFrame, tree: att.Tree, counts: np.ndarray) -> att.Grams:
         return pa.table({"row": table["row"].slice(0, 1), "z": pa.array([z.tobytes()], pa.binary())})
 
     out = np.tile(tree.base[:width], (LAST + 1, 1))
-    for r in sums.groupBy("row").applyInArrow(logits, "row long, z binary").collect():  # at most LAST + 1 rows
+    for r in sums.groupBy("row").applyInArrow(logits, "row long, z binary").toLocalIterator():  # at most LAST + 1 rows
         out[r["row"]] = np.frombuffer(r["z"], np.float32)
     return att.Grams(row, out)
 
 
-def _trained(table: DataFrame, network: Broadcast, end: int, done: int) -> DataFrame:
+def _trained(table: DataFrame, fixed: Broadcast, weights: Broadcast, end: int, done: int) -> DataFrame:
     """(shard, block, windows, v) of each partition of table(ids): its weights times its windows, in blocks."""
 
     def run(batches):
         from pyspark import TaskContext
 
-        known = network.value
-        trainer = att.Trainer(att.Network(known.w.filled(known.w.flat()), known.tree, known.grams), BATCH, done)
+        w = weights.value
+        trainer = att.Trainer(att.Network(w.filled(w.flat()), *fixed.value), BATCH, done)
         for _, own in runs(batches, 0, end):
             first, text = att.windows(own.low, own.high)
             mixed = np.argsort(tn.mix(np.arange(len(first), dtype=np.uint64) + np.uint64(done << 32)), kind="stable")  # another order in each pass
@@ -326,8 +326,8 @@ def _averaged(parts: DataFrame, shards: int, start: att.Weights) -> att.Weights:
     return start.filled(np.concatenate(rows["v"].to_list())[: len(start.flat())] / rows["windows"][0])
 
 
-def fitted(training: DataFrame, counts: DataFrame, end: int, n_bytes: int) -> att.Network:
-    """The model of training(ids, k); counts of `counted`."""
+def fitted(training: DataFrame, counts: DataFrame, end: int, n_bytes: int) -> tuple[Broadcast, att.Weights]:
+    """The model of training(ids, k), as its broadcast tree and gram logits and its weights; counts of `counted`."""
     spark = training.sparkSession
     pairs = counts.where(F.col("kind") == PAIRS).select("key", "n")
     n = np.zeros(end + 1, np.int64)
@@ -337,20 +337,21 @@ def fitted(training: DataFrame, counts: DataFrame, end: int, n_bytes: int) -> at
     used = int((n > 0).sum())
     slot = np.full(end + 1, used, np.int64)
     slot[np.argsort(-n, kind="stable")[:used]] = np.arange(used)
-    network = att.Network(att.Weights.start(slot, tree.used), tree, grams_of(pairs, tree, n))
+    weights = att.Weights.start(slot, tree.used)
+    fixed = spark.sparkContext.broadcast((tree, grams_of(pairs, tree, n)))
     if not used:
-        return network
+        return fixed, weights
     shards = max(1, -(-n_bytes // SHARD_BYTES))
     order = lambda table, parts: table.repartition(parts, "k").sortWithinPartitions("k", F.xxhash64("ids"))
     early = training.where(F.pmod(F.xxhash64("k"), F.lit(1 << 20)) < int((1 << 20) * min(FIRST, FIRST / shards)))
     windows = max(1, int(n.sum()) // att.STRIDE)
     passes = min(PASSES, -(-LEAST_WINDOWS // windows))
     for i, (table, parts) in enumerate(((early, 1), *[(training, shards)] * passes)):
-        shared = spark.sparkContext.broadcast(network)
+        shared = spark.sparkContext.broadcast(weights)
         done = max(0, i - 1) * (windows // (BATCH * shards))
-        network.w = _averaged(_trained(order(table, parts), shared, end, done), parts, network.w)
+        weights = _averaged(_trained(order(table, parts), fixed, shared, end, done), parts, weights)
         shared.destroy()
-    return network
+    return fixed, weights
 
 
 def frequent_words(counts: DataFrame, most: int) -> DataFrame:
@@ -367,11 +368,11 @@ def frequent_words(counts: DataFrame, most: int) -> DataFrame:
     return counts.where(grade >= cut) if cut is not None else counts.where(F.lit(False))
 
 
-def _score(rows: DataFrame, model: Broadcast, hot: Broadcast, end: int, end_count: int) -> DataFrame:
+def _score(rows: DataFrame, fixed: Broadcast, weights: Broadcast, hot: Broadcast, end: int, end_count: int) -> DataFrame:
     """rows with known and base (of the end and the broadcast words), score, and the hashes of all other words."""
 
     def run(batches):
-        network, (keys, times) = model.value, hot.value
+        network, (keys, times) = att.Network(weights.value, *fixed.value), hot.value
         logs = np.log10(times + 1.0)
         for part, own in runs(batches, 4, end):
             n = part.num_rows
@@ -408,13 +409,13 @@ def score_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     words = sums.where(F.col("kind") == WORDS).select(F.col("key").alias("h"), "n")
     size = training.agg(F.count("*").alias("texts"), F.sum(F.octet_length("ids")).alias("bytes")).first()
     # a subword's 16 bits stand for about two and a half bytes of text
-    network = fitted(training, sums, end, int(1.25 * (size["bytes"] or 0)))
+    fixed, weights = fitted(training, sums, end, int(1.25 * (size["bytes"] or 0)))
     total = words.agg(F.count("*").alias("v"), F.sum("n").alias("n")).first()
     n_train, vocabulary = int(total["n"] or 0) + size["texts"], int(total["v"]) + int(size["texts"] > 0)
     hot = frequent_words(words, hot_words).toPandas()
     order = np.argsort(hot["h"].to_numpy(np.int64).view(np.uint64))
     hot = spark.sparkContext.broadcast((hot["h"].to_numpy(np.int64).view(np.uint64)[order], hot["n"].to_numpy(np.int64)[order]))
-    scored = saved(_score(rows, spark.sparkContext.broadcast(network), hot, end, size["texts"]), "scores")
+    scored = saved(_score(rows, fixed, spark.sparkContext.broadcast(weights), hot, end, size["texts"]), "scores")
     discard(rows)
     rare = scored.select("place", F.explode("rare").alias("h"))
     seen = rare.join(words, "h").groupBy("place").agg(F.sum(F.log10(F.col("n") + 1.0)).alias("more"), F.count("*").alias("seen"))

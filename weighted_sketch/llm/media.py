@@ -7,8 +7,10 @@ difference hash compares neighbours of a 9 x 8 grey image.
 Bytes of any kind become images too: a payload padded to rows of 192 bytes is a picture 64 RGB pixels wide,
 stored as BMP where its number of rows is even, else as PPM. Both hold all bytes unchanged.
 
+Stored forms and tiles are tables in the shared folder; features come from the stored bytes as they are read back.
+
 Edge cases: null and empty texts become one row of spaces; a null or damaged image gives nulls and the reason in
-`error`; an image without pixels is damaged.
+`error`; an image without pixels, or with a header that promises more samples than there are bytes, is damaged.
 """
 
 from __future__ import annotations
@@ -24,10 +26,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textnum as tn
+from .tables import saved
 
 ROW_BYTES = 192
 PAD = b" "
-TILE = 32
+TILE = 16
 
 
 def decode(data: bytes) -> np.ndarray:
@@ -53,6 +56,8 @@ def _header(data: bytes, n: int) -> tuple[list[int], int]:
             end += 1
         if end == at:
             raise ValueError("damaged header")
+        if end - at > 9:
+            raise ValueError("damaged header")
         out.append(int(data[at:end]))
         at = end
     return out, at + 1
@@ -67,6 +72,8 @@ def _decode_netpbm(data: bytes) -> np.ndarray:
     if not width or not height or not 0 < most < 65536:
         raise ValueError("no pixels")
     n = width * height * channels
+    if n > 8 * len(data):
+        raise ValueError("too few samples")
     if kind <= 3:
         text = data[at:]
         values = [c - 48 for c in text if c in b"01"] if kind == 1 else text.split()
@@ -160,27 +167,45 @@ def payload_image(payload: bytes) -> bytes:
     return encode_ppm(pixels) if len(pixels) % 2 else encode_bmp(pixels)
 
 
-def stored_text(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", tile: int = TILE) -> DataFrame:
-    """Every text as an image: its stored form, its NPY tile and what is read back from the stored bytes."""
-    src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    schema = f"doc_id {src.schema['doc_id'].dataType.simpleString()}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, media binary, tile_npy binary"
-    names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "media", "tile_npy"]
+def write_media(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, n_bytes, media) of every row of docs: its text's bytes as an image, written."""
 
-    def run(batches):
-        for batch in batches:
-            for lo, hi, raw, offsets in tn.pieces(batch.column(1)):
-                rows = []
-                for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
-                    text = raw[a:b].tobytes()
-                    media = payload_image(text + PAD * (ROW_BYTES - len(text) if not text else -len(text) % ROW_BYTES))
-                    pixels = decode(media)
-                    back = pixels.tobytes()
-                    plane = grey(pixels)
-                    small = np.clip(np.rint(area_resize(plane, tile, tile) / 1000), 0, 255).astype(np.uint8)
-                    rows.append((b - a, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(media), hashlib.sha256(media).hexdigest(), difference_hash(plane), media, npy(small)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), *[pa.array(c) for c in zip(*rows, strict=True)]], names=names)
+    def encode(text: pa.Array) -> pa.Array:
+        n_bytes, media = [np.zeros(0, np.int64)], []
+        for _, _, raw, offsets in tn.pieces(text):
+            n_bytes.append(np.diff(offsets))
+            for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
+                own = raw[a:b].tobytes()
+                media.append(payload_image(own + PAD * (ROW_BYTES if not own else -len(own) % ROW_BYTES)))
+        return pa.StructArray.from_arrays([pa.array(np.concatenate(n_bytes), pa.int64()), pa.array(media, pa.binary())], ["n_bytes", "media"])
 
-    return src.mapInArrow(run, schema)
+    stored = F.arrow_udf(encode, "struct<n_bytes: long, media: binary>")(F.col(text_col)).alias("m")
+    return saved(docs.select(F.col(id_col).alias("doc_id"), stored).select("doc_id", "m.n_bytes", "m.media"), "media", "zstd")
+
+
+def read_media(stored: DataFrame, *, tile: int = TILE) -> DataFrame:
+    """Payloads, digests, difference hashes and NPY tiles from stored(doc_id, n_bytes, media)."""
+
+    def features(column: pa.Array) -> pa.Array:
+        rows = []
+        for value in column:
+            media = value.as_py()
+            pixels = decode(media)
+            back, plane = pixels.tobytes(), grey(pixels)
+            small = np.clip(np.rint(area_resize(plane, tile, tile) / 1000), 0, 255).astype(np.uint8)
+            rows.append((len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(media), hashlib.sha256(media).hexdigest(), difference_hash(plane), npy(small)))
+        columns = zip(*rows, strict=True) if rows else [()] * len(kinds)
+        return pa.StructArray.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names)
+
+    names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "tile_npy"]
+    kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary()]
+    schema = "struct<payload_bytes: long, payload_sha256: string, tail_crc32: long, media_bytes: long, media_sha256: string, feature: string, tile_npy: binary>"
+    return stored.select("doc_id", "n_bytes", F.arrow_udf(features, schema)("media").alias("f")).select("doc_id", "n_bytes", "f.*")
+
+
+def stored_text(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", tile: int = TILE) -> DataFrame:
+    """Every text written as an image, read back and written as an NPY tile with its difference hash: the table of tiles and digests."""
+    return saved(read_media(write_media(docs, id_col=id_col, text_col=text_col), tile=tile), "tiles")
 
 
 def image_tiles(images: DataFrame, *, id_col: str = "id", data_col: str = "data", size: int = 4 * TILE, tile: int = TILE) -> DataFrame:
@@ -197,7 +222,7 @@ def image_tiles(images: DataFrame, *, id_col: str = "id", data_col: str = "data"
             return [(None,) * 7 + ("no image",)]
         try:
             pixels = decode(data)
-        except (ValueError, struct.error, IndexError) as e:
+        except (ValueError, OverflowError, struct.error, IndexError) as e:
             return [(None,) * 7 + (str(e),)]
         plane = grey(pixels)
         whole = difference_hash(plane)

@@ -31,7 +31,7 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return media.stored_text(_table(spark, sf_dir, "documents")).drop("media", "tile_npy")
+    return media.stored_text(_table(spark, sf_dir, "documents")).drop("tile_npy")
 
 
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -4,8 +4,9 @@ Reading inflates one member after another from a stream of bytes, takes each rec
 length, and holds blocks and payloads against their SHA-1 digests; damage raises an error naming the record.
 
 Records of equal payloads of at least `least` bytes are written once, under the largest page id; the others are
-revisit records that refer to it. Finding them is one aggregation on the payload digest and one join with the
-(small) result, so a payload that a third of all pages share meets in no single task.
+revisit records that refer to it. Finding them is one aggregation on the payload digest. Digests of more than one page in `HOT`
+(which are fewer than `HOT`) are broadcast to the pages; the others meet them in a join, in which pages without such a digest have keys of
+their own. So neither a payload that a third of all pages share nor the pages without one meet in one task.
 
 Edge cases: a null html is an empty payload; empty payloads are responses; rows that repeat the largest page id
 are responses, each; among rows without any page id, all are responses; an empty table gives no archive.
@@ -18,6 +19,7 @@ import hashlib
 import uuid
 import zlib
 from collections.abc import Iterable, Iterator
+from urllib.parse import quote, unquote
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -26,6 +28,8 @@ from pyspark.sql import functions as F
 from .tables import saved
 
 LEAST_BYTES = 1000
+#: Digests that more than this part of all pages share are broadcast; there are fewer than this.
+HOT = 1024
 #: Compressed bytes of one archive segment at most, but for a single record that is larger.
 SEGMENT_BYTES = 16 << 20
 DATE = "2024-01-01T00:00:00Z"
@@ -61,10 +65,11 @@ def response(page_id, url: str, payload: bytes, refers_to=None) -> bytes:
         ("Content-Type", "application/http; msgtype=response"),
         ("WARC-Payload-Digest", labelled(digest)),
         ("WARC-Block-Digest", labelled(hashlib.sha1(block).digest())),
-        ("Page-ID", "" if page_id is None else str(page_id)),
     ]
+    if page_id is not None:
+        fields.append(("Page-ID", quote(str(page_id), safe="")))
     if refers_to is not None:
-        fields += [("WARC-Profile", PROFILE), ("WARC-Refers-To", record_id(f"page {refers_to}")), ("Refers-To-Page-ID", str(refers_to))]
+        fields += [("WARC-Profile", PROFILE), ("WARC-Refers-To", record_id(f"page {refers_to}")), ("Refers-To-Page-ID", quote(str(refers_to), safe=""))]
     return member(fields, block)
 
 
@@ -154,9 +159,16 @@ def with_revisits(pages: DataFrame, *, id_col: str = "page_id", html_col: str =
     html = F.coalesce(F.col(html_col), F.lit(""))
     rows = pages.select(F.col(id_col).alias("page_id"), F.coalesce(F.col(url_col), F.lit("")).alias("url"), html.alias("html"), F.when(F.octet_length(html) >= least, F.sha1(html.cast("binary"))).alias("digest"))
     holders = pages.select(F.col(id_col).alias("page_id"), F.when(F.octet_length(html) >= least, F.sha1(html.cast("binary"))).alias("digest")).where("digest is not null")
-    holders = holders.groupBy("digest").agg(F.max("page_id").alias("holder"), F.count("*").alias("n")).where("n > 1").drop("n")
-    refers = F.when(F.col("holder").isNotNull() & ~F.col("holder").eqNullSafe(F.col("page_id")), F.col("holder"))
-    return rows.join(holders, "digest", "left").select("page_id", "url", "html", refers.alias("refers_to"))
+    holders = saved(holders.groupBy("digest").agg(F.max("page_id").alias("holder"), F.count("*").alias("n")).where("n > 1"), "holders")
+    hot = holders.where(F.col("n") * HOT > (holders.agg(F.sum("n")).first()[0] or 0))  # fewer than HOT rows
+    cold = holders.join(F.broadcast(hot.select("digest")), "digest", "left_anti").select(F.col("digest").alias("key"), F.col("holder").alias("cold"))
+    rows = rows.join(F.broadcast(hot.select("digest", F.col("holder").alias("hot"))), "digest", "left")
+    own = F.concat(F.lit("page "), F.xxhash64("page_id", "url", "html").cast("string"))
+    key = F.when(F.col("hot").isNull() & F.col("digest").isNotNull(), F.col("digest")).otherwise(own)
+    rows = rows.withColumn("key", key).join(cold, "key", "left")
+    holder = F.coalesce("hot", "cold")
+    refers = F.when(holder.isNotNull() & ~holder.eqNullSafe(F.col("page_id")), holder)
+    return rows.select("page_id", "url", "html", refers.alias("refers_to"))
 
 
 def archives(pages: DataFrame, *, segment_bytes: int = SEGMENT_BYTES, **columns) -> DataFrame:
@@ -180,7 +192,10 @@ def archives(pages: DataFrame, *, segment_bytes: int = SEGMENT_BYTES, **columns)
 
 
 def read_archives(segments: DataFrame, *, data_col: str = "data", with_blocks: bool = False, piece: int = 1 << 16) -> DataFrame:
-    """One row for each record of the archives: its type, ids, digest, lengths and, if asked for, its payload."""
+    """One row for each record of the archives: its type, ids, digest, lengths and, if asked for, its payload.
+
+    http_length is the length of the payload that a response holds; of a revisit, that of the payload it stands for.
+    """
     schema = "record_id string, record_type string, target_uri string, page_id string, refers_to string, digest string, block_bytes long, http_length long, payload binary"
     names = [x.split()[0] for x in schema.split(", ")]
     kinds = [pa.string()] * 6 + [pa.int64()] * 2 + [pa.binary()]
@@ -193,9 +208,10 @@ def read_archives(segments: DataFrame, *, data_col: str = "data", with_blocks: b
                 for fields, block in records(bytes(raw[i : i + piece]) for i in range(0, len(raw), piece)):
                     body = payload(fields, block)
                     head = block[: block.find(b"\r\n\r\n")].decode("latin-1").lower()
-                    length = next((int(x.split(":")[1]) for x in head.split("\r\n") if x.startswith("content-length:")), None)
+                    length = len(body) if fields.get("warc-type") == "response" else next((int(x.split(":")[1]) for x in head.split("\r\n") if x.startswith("content-length:")), None)
+                    page = lambda k, fields=fields: unquote(fields[k]) if k in fields else None
                     digest = fields.get("warc-payload-digest", "").removeprefix("sha1:")
-                    rows.append((fields.get("warc-record-id"), fields.get("warc-type"), fields.get("warc-target-uri"), fields.get("page-id") or None, fields.get("refers-to-page-id"), base64.b32decode(digest).hex() if digest else None, len(block), length, body if with_blocks else None))
+                    rows.append((fields.get("warc-record-id"), fields.get("warc-type"), fields.get("warc-target-uri"), page("page-id"), page("refers-to-page-id"), base64.b32decode(digest).hex() if digest else None, len(block), length, body if with_blocks else None))
                     if len(rows) >= 1000:
                         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
                         rows = []
