@@ -2,9 +2,10 @@
 
 All rolling k-grams of a document's words are hashed and joined with the positions of the same k-grams in license
 templates. A hit at document word i and template word j votes for the diagonal i - j. Diagonals a few words apart
-are merged, since inserted or lost words shift the rest of a passage. A merged group is a span of the document: its hits are held
-against the words themselves, so hashes that agree by chance never count, and it is accepted if the hits cover enough of the
-template's distinct places and the span is not much longer than the template.
+are merged, since inserted or lost words shift the rest of a passage. Hits are held against the words themselves, so hashes
+that agree by chance never count. A merged group is a span of the document, accepted if its hits cover enough of the
+template's distinct places and the span is not much longer than the template. A bitmap of the templates' hashes keeps almost all other
+k-grams out of the join.
 
 The templates are a fixed, small table, which is broadcast after a check of its size; more templates than that are joined
 by a shuffle on the hash. Votes are counted on distinct template positions, so repeated passages and repeated rows
@@ -16,6 +17,8 @@ that repeat id and text get the same result each; documents shorter than k words
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -28,6 +31,7 @@ SHORT, SHORT_COVERAGE = 12, 0.9
 STRETCH = 1.5
 #: Templates of at most this many k-grams in all are broadcast.
 BROADCAST_GRAMS = 100_000
+BITS = 1 << 16
 #: Separators of words in lower-cased text.
 SEPARATOR = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
@@ -63,50 +67,52 @@ def words(text: Column) -> Column:
 
 
 def template_grams(spark: SparkSession, templates: dict[str, list[str]] = TEMPLATES, k: int = K) -> DataFrame:
-    """(gram, label, template, size, all, tpos) one row for each k-gram of each template; all: its words."""
+    """(gram, known, label, template, size, tpos) one row for each k-gram of each template; known: its words."""
     rows = [(label, i, text) for label, texts in sorted(templates.items()) for i, text in enumerate(texts)]
     table = spark.createDataFrame(rows, "label string, part int, text string").select("label", "part", words(F.col("text")).alias("w"))
-    grams = F.transform(F.sequence(F.lit(1), F.size("w") - (k - 1)), lambda i: F.struct((i - 1).alias("tpos"), F.slice("w", i, F.lit(k)).alias("gram")))
-    rows = table.where(F.size("w") >= k).select("label", "part", F.size("w").alias("size"), F.col("w").alias("all"), F.explode(grams).alias("g"))
-    return rows.select(F.concat_ws("/", "label", "part").alias("template"), "label", "size", "all", "g.tpos", F.xxhash64(*[F.col("g.gram")[j] for j in range(k)]).alias("gram"))
+    grams = F.transform(F.sequence(F.lit(1), F.size("w") - (k - 1)), lambda i: F.struct((i - 1).alias("tpos"), F.slice("w", i, F.lit(k)).alias("known")))
+    rows = table.where(F.size("w") >= k).select("label", "part", F.size("w").alias("size"), F.explode(grams).alias("g"))
+    return rows.select(F.concat_ws("/", "label", "part").alias("template"), "label", "size", "g.tpos", "g.known", F.xxhash64(*[F.col("g.known")[j] for j in range(k)]).alias("gram"))
+
+
+def _maybe(templates: DataFrame) -> Callable[[Column], Column] | None:
+    """Whether a hash may be a template's, from a bitmap of BITS bits; None for templates that are too many to read on the driver."""
+    if templates.count() > BROADCAST_GRAMS:
+        return None
+    words_ = [0] * (BITS // 64)
+    for row in templates.select(F.pmod("gram", F.lit(BITS)).alias("bit")).distinct().collect():  # at most BITS rows
+        words_[row["bit"] // 64] |= 1 << row["bit"] % 64
+    table = F.array(*[F.lit(x - (1 << 64) if x >> 63 else x).cast("long") for x in words_])
+    return lambda h: F.getbit(F.get(table, F.floor(F.pmod(h, F.lit(BITS)) / 64).cast("int")), F.pmod(h, F.lit(64)).cast("int")) == 1
 
 
 def hits(docs: DataFrame, templates: DataFrame, k: int = K) -> DataFrame:
-    """(doc_id, print, template, diagonal, tpos) of all k-grams whose hash a template has."""
+    """(doc_id, print, template, label, size, diagonal, tpos) of all k-grams that a template has, word by word."""
     w = F.col("w")
     # a hash of null words would shift places, so the last k-1 words start no gram
-    grams = F.transform(w, lambda x, i: F.xxhash64(x, *[F.get(w, i + j) for j in range(1, k)]))
+    grams = F.slice(F.transform(w, lambda x, i: F.struct(i.alias("pos"), F.xxhash64(x, *[F.get(w, i + j) for j in range(1, k)]).alias("gram"))), F.lit(1), F.size("w") - (k - 1))
+    maybe = _maybe(templates)
+    if maybe:
+        grams = F.filter(grams, lambda g: maybe(g["gram"]))
     src = docs.select("doc_id", F.xxhash64("text").alias("print"), words(F.col("text")).alias("w")).where(F.size("w") >= k)
-    every = src.select("doc_id", "print", F.posexplode(F.slice(grams, F.lit(1), F.size("w") - (k - 1))).alias("pos", "gram"))
-    n = templates.count()
-    known = templates.select("gram", "template", "tpos")
-    return every.join(F.broadcast(known) if n <= BROADCAST_GRAMS else known, "gram").select("doc_id", "print", "template", (F.col("pos") - F.col("tpos")).alias("diagonal"), "tpos")
+    own = F.transform(grams, lambda g: F.struct(g["pos"].alias("pos"), g["gram"].alias("gram"), F.slice(w, g["pos"] + 1, F.lit(k)).alias("own")))
+    every = src.select("doc_id", "print", F.explode(own).alias("g")).select("doc_id", "print", "g.*")
+    known = (F.broadcast(templates) if maybe else templates).withColumnRenamed("gram", "known_gram")
+    same = (F.col("gram") == F.col("known_gram")) & (F.col("own") == F.col("known"))
+    return every.join(known, same).select("doc_id", "print", "template", "label", "size", (F.col("pos") - F.col("tpos")).alias("diagonal"), "tpos")
 
 
-def votes(found: DataFrame, near: int = NEAR) -> DataFrame:
-    """(doc_id, print, template, lines): groups of neighbouring diagonals, each line with its diagonal and the template places that vote for it."""
-    keys = ["doc_id", "print", "template"]
+def votes(found: DataFrame, k: int = K, near: int = NEAR) -> DataFrame:
+    """(doc_id, print, template, label, size, coverage, first, last) of groups of neighbouring diagonals; they hold the words [first, last)."""
+    keys = ["doc_id", "print", "template", "label", "size"]
     lines = found.groupBy(*keys, "diagonal").agg(F.collect_set("tpos").alias("at"))
     order = Window.partitionBy(*keys).orderBy("diagonal")
     lines = lines.withColumn("new", (F.col("diagonal") - F.lag("diagonal").over(order) > near).cast("int"))
     lines = lines.withColumn("group", F.coalesce(F.sum("new").over(order), F.lit(0)))
-    return lines.groupBy(*keys, "group").agg(F.collect_list(F.struct("diagonal", "at")).alias("lines")).drop("group")
-
-
-def verified(groups: DataFrame, docs: DataFrame, templates: DataFrame, k: int = K) -> DataFrame:
-    """(doc_id, print, label, size, coverage, first, last) of groups: words [first, last) of the hits that hold word by word."""
-    known = templates.select("template", "label", "size", "all").distinct()  # one row for each template
-    texts = docs.select(F.col("doc_id").alias("_id"), F.xxhash64("text").alias("_print"), words(F.col("text")).alias("w"))
-    some = groups.select(F.col("doc_id").alias("_id"), F.col("print").alias("_print")).distinct()
-    same = lambda a, b: a["_id"].eqNullSafe(b["_id"]) & (a["_print"] == b["_print"])
-    texts = texts.join(some, same(texts, some), "left_semi").dropDuplicates(["_id", "_print"])
-    rows = groups.join(texts, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("print") == F.col("_print"))).join(F.broadcast(known), "template")
-    holds = lambda line, j: F.slice("w", line["diagonal"] + j + 1, F.lit(k)) == F.slice("all", j + 1, F.lit(k))
-    pairs = F.flatten(F.transform("lines", lambda line: F.transform(F.filter(line["at"], lambda j: holds(line, j)), lambda j: F.struct((line["diagonal"] + j).alias("pos"), j.alias("tpos")))))
-    rows = rows.select("doc_id", "print", "label", "size", pairs.alias("pairs")).where(F.size("pairs") > 0)
-    covered = F.size(F.array_distinct(F.flatten(F.transform("pairs", lambda p: F.sequence(p["tpos"], p["tpos"] + (k - 1))))))
-    first, last = F.array_min(F.transform("pairs", lambda p: p["pos"])), F.array_max(F.transform("pairs", lambda p: p["pos"])) + k
-    return rows.select("doc_id", "print", "label", "size", (covered / F.col("size")).alias("coverage"), first.alias("first"), last.alias("last"))
+    first, last = F.min(F.col("diagonal") + F.array_min("at")), F.max(F.col("diagonal") + F.array_max("at")) + k
+    groups = lines.groupBy(*keys, "group").agg(F.array_distinct(F.flatten(F.collect_set("at"))).alias("at"), first.alias("first"), last.alias("last"))
+    covered = F.size(F.array_distinct(F.flatten(F.transform("at", lambda j: F.sequence(j, j + (k - 1))))))
+    return groups.select(*keys, (covered / F.col("size")).alias("coverage"), "first", "last")
 
 
 def license_labels(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", templates: dict[str, list[str]] = TEMPLATES, k: int = K, near: int = NEAR, coverage: float = COVERAGE) -> DataFrame:
@@ -117,7 +123,7 @@ def license_labels(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     """
     src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     known = template_grams(docs.sparkSession, templates, k)
-    found = verified(votes(hits(src, known, k), near), src, known, k)
+    found = votes(hits(src, known, k), k, near)
     enough = F.col("coverage") >= F.when(F.col("size") < SHORT, max(coverage, SHORT_COVERAGE)).otherwise(coverage)
     found = found.where(enough & (F.col("last") - F.col("first") <= STRETCH * F.col("size") + near))
     found = found.groupBy("doc_id", "print").agg(F.collect_set("label").alias("more"), F.max("coverage").alias("best"), F.array_sort(F.collect_set(F.struct("first", "last", "label"))).alias("places"))
