@@ -354,8 +354,8 @@ def op_union_distinct(spark, sf):
 
 @query
 def op_union_by_name(spark, sf):
-    a = table(spark, sf, "customer").where("c_custkey < 10").select(F.col("c_custkey").alias("id"), F.col("c_name").alias("name"))
-    b = table(spark, sf, "supplier").where("s_suppkey < 5").select(F.col("s_name").alias("name"), F.col("s_suppkey").alias("id"), F.col("s_acctbal").alias("balance"))
+    a = table(spark, sf, "customer").select(F.col("c_custkey").alias("id"), F.col("c_name").alias("name"))
+    b = table(spark, sf, "supplier").select(F.col("s_name").alias("name"), F.col("s_suppkey").alias("id"), F.col("s_acctbal").alias("balance"))
     return a.unionByName(b, allowMissingColumns=True)
 
 

@@ -55,16 +55,16 @@ ABC_ROWS = " UNION ALL ".join(
     for n, salt in (("A", "1"), ("B", "2"), ("C", "3"))
 )
 
-SQL["hash_uniform_draws"] = f"SELECT p_partkey AS elem, k, round({u('e', 'p_partkey', 'k')}, 12) AS u FROM part, range(1, 9) t(k) WHERE p_partkey < 200"
+SQL["hash_uniform_draws"] = f"SELECT p_partkey AS elem, k, round({u('e', 'p_partkey', 'k')}, 12) AS u FROM part, range(1, 9) t(k)"
 SQL["exp_variates"] = f"SELECT p_partkey AS elem, round(-ln({u('e', 'p_partkey', '1')}) / p_retailprice * 1e9, 3) AS e_nano FROM part"
 SQL["dense_sketch_parts"] = SQL["dense_sketch_block_parts"] = shown(dense(PARTS, M))
 SQL["dense_sketch_lineitem"] = shown(dense("SELECT l_returnflag || l_linestatus AS set_id, l_partkey AS elem, p_retailprice AS weight FROM lineitem JOIN part ON l_partkey = p_partkey", S))
 _ordered_parts = f"WITH RECURSIVE {steps(PARTS, S)}, sk AS (SELECT 'all' AS set_id, pos AS k, min(x) AS v FROM steps WHERE k > 0 GROUP BY pos) "
 SQL["ordered_sketch_parts"] = _ordered_parts + "SELECT set_id, k, round(v * 1e9, 3) AS v_nano FROM sk"
 SQL["ordered_total_parts"] = _ordered_parts + f"SELECT set_id, round({S - 1} / sum(v), 2) AS estimate FROM sk GROUP BY set_id"
-SQL["order_statistics_running"] = f"SELECT p_partkey AS elem, k, round(sum(-ln({u('e', 'p_partkey', 'k')}) / (p_retailprice * (8 - k + 1))) OVER (PARTITION BY p_partkey ORDER BY k) * 1e9, 3) AS x_nano FROM part, range(1, 9) t(k) WHERE p_partkey < 300"
-SQL["ordered_positions_shuffle"] = f"WITH RECURSIVE {steps('SELECT p_partkey AS elem, 1.0 AS weight FROM part WHERE p_partkey < 300', 6)} SELECT elem, k, pos AS slot FROM steps WHERE k > 0"
-SQL["rank_permutation"] = f"SELECT p_partkey AS elem, row_number() OVER (PARTITION BY p_partkey ORDER BY {u('p', 'p_partkey', 'k')}) AS k, k AS slot FROM part, range(1, 7) t(k) WHERE p_partkey < 300"
+SQL["order_statistics_running"] = f"SELECT p_partkey AS elem, k, round(sum(-ln({u('e', 'p_partkey', 'k')}) / (p_retailprice * (8 - k + 1))) OVER (PARTITION BY p_partkey ORDER BY k) * 1e9, 3) AS x_nano FROM part, range(1, 9) t(k)"
+SQL["ordered_positions_shuffle"] = f"WITH RECURSIVE {steps('SELECT p_partkey AS elem, 1.0 AS weight FROM part', 6)} SELECT elem, k, pos AS slot FROM steps WHERE k > 0"
+SQL["rank_permutation"] = f"SELECT p_partkey AS elem, row_number() OVER (PARTITION BY p_partkey ORDER BY {u('p', 'p_partkey', 'k')}) AS k, k AS slot FROM part, range(1, 7) t(k)"
 _ordered_orders = f"WITH RECURSIVE el AS (SELECT DISTINCT set_id, elem, weight FROM ({ORDERS})), {steps('SELECT DISTINCT elem, weight FROM el', S)} SELECT el.set_id, pos AS k, round(min(x) * 1e9, 3) AS v_nano FROM steps JOIN el USING (elem) WHERE k > 0 "
 SQL["pruned_sketch_orders"] = SQL["ordered_sketch_orders"] = _ordered_orders + "GROUP BY ALL"
 SQL["pruned_sketch_joined"] = SQL["pruned_sketch_levels"] = SQL["ordered_sketch_orders"]
@@ -191,14 +191,14 @@ SQL["inclusion_exclusion"] = f"""SELECT round(63 / sum("Q1") + 63 / sum("Q2") +
 # costs
 _expected = lambda m: f"CASE WHEN ratio IS NULL THEN {m} ELSE {m} * (1 - exp(list_sum(list_transform(range(1, {m + 1}), lambda j: ln(j / (j + ratio)))))) END"
 _orderings = " UNION ALL ".join(
-    f"SELECT '{n}' AS set_id, row_number() OVER (ORDER BY {key}) AS i, ({w})::DOUBLE AS weight FROM part WHERE p_partkey < 200"
+    f"SELECT '{n}' AS set_id, row_number() OVER (ORDER BY {key}) AS i, ({w})::DOUBLE AS weight FROM part WHERE p_partkey < 500"
     for n, w, key in (("equal", "1", "p_partkey"), ("ascending", "p_partkey + 1", "p_partkey"), ("doubling", "power(2.0, p_partkey + 1)", "p_partkey"), ("shuffled", "p_partkey + 1", "md5('o|' || p_partkey)"))
 )
 _before = "weight / sum(weight) OVER (PARTITION BY set_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)"
 SQL["expected_comparisons_curve"] = f"WITH r AS (SELECT set_id, i, {_before} AS ratio FROM ({_orderings})), e AS (SELECT set_id, i, {_expected(100)} AS expected FROM r) SELECT set_id, i, round(expected, 5) AS expected, round(sum(expected) OVER (PARTITION BY set_id ORDER BY i), 3) AS expected_total FROM e"
 SQL["expected_comparisons_prices"] = f"WITH r AS (SELECT set_id, elem + 1 AS i, {_before.replace('ORDER BY i', 'ORDER BY elem')} AS ratio FROM ({PARTS})) SELECT i, round({_expected(M)}, 5) AS expected FROM r WHERE i <= 500"
 _h100 = sum(1 / j for j in range(1, 101))
-SQL["comparison_bounds_curve"] = f"SELECT i, round(100 * {_h100!r}::DOUBLE * h, 6) AS bound_equal, round(200 * {_h100!r}::DOUBLE * h, 6) AS bound_ascending, round(100 * (1 + (i - 1) * 100 / 101.0::DOUBLE), 6) AS worst FROM (SELECT i, sum(1 / i) OVER (ORDER BY i) AS h FROM (SELECT p_partkey + 1 AS i FROM part WHERE p_partkey < 200))"
+SQL["comparison_bounds_curve"] = f"SELECT i, round(100 * {_h100!r}::DOUBLE * h, 6) AS bound_equal, round(200 * {_h100!r}::DOUBLE * h, 6) AS bound_ascending, round(100 * (1 + (i - 1) * 100 / 101.0::DOUBLE), 6) AS worst FROM (SELECT i, sum(1 / i) OVER (ORDER BY i) AS h FROM (SELECT p_partkey + 1 AS i FROM part WHERE p_partkey < 500))"
 SQL["small_ratio_curve"] = "SELECT m, alpha, round(m * (1 - exp(list_sum(list_transform(range(1, m + 1), lambda j: ln(j / (j + power(m, -(alpha + 1)))))))), 6) AS expected, round(list_sum(list_transform(range(1, m + 1), lambda j: 1 / j)) / power(m, alpha), 6) AS leading FROM (SELECT unnest([10, 100, 1000])::INT AS m), (SELECT unnest([0.0, 0.5, 1.0])::DOUBLE AS alpha)"
 SQL["weight_ratios"] = f"SELECT i, round(ratio, 9) AS ratio, round(ratio, 9) AS ratio_scaled FROM (SELECT set_id, i, {_before} AS ratio FROM ({_orderings})) WHERE set_id = 'shuffled'"
 _repeats = " UNION ALL ".join(f"SELECT 'repeats_{j}' AS set_id, p_partkey AS elem, p_partkey + 1.0 AS weight, row_number() OVER (ORDER BY md5('r|' || p_partkey || '|' || c)) AS i FROM part, range(1, {500 // j + 1}) t(c) WHERE p_partkey < {j}" for j in (1, 5, 50))
@@ -265,7 +265,7 @@ _tokens = "SELECT lang AS set_id, unnest(regexp_extract_all(lower(text), '[a-zà
 SQL["token_sets_lang"] = total(dense(_tokens, S), S)
 SQL["token_expr_lang"] = f"WITH w AS MATERIALIZED ({wide(_tokens, ['en', 'fr', 'de', 'es'])}) " + " UNION ALL ".join(f"SELECT '{n}' AS expr, count(*) FILTER ({c}) AS hits, round(count(*) FILTER ({c}) / 64 * (63 / sum(low)), 2) AS estimate FROM w" for n, c in {"shared": f"{flag('en')} AND {flag('fr')}", "english_only": f"{flag('en')} AND NOT ({flag('fr')} OR {flag('de')} OR {flag('es')})", "any": "true"}.items())
 _words = lambda t, key, where="": f"SELECT {key} AS set_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '[a-zà-ÿ]+')) AS elem, 1.0 AS weight FROM {t} {where}"
-SQL["document_benchmark_overlap"] = f"WITH d AS ({dense(_words('documents', 'doc_id', 'WHERE n_chars < 400'), S)}), b AS ({dense(_words('benchmark', 'item_id'), S)}) SELECT d.set_id::VARCHAR AS doc_id, b.set_id::VARCHAR AS item_id, count(*) / 16 AS jaccard FROM d JOIN b ON d.k = b.k AND d.v = b.v GROUP BY 1, 2 HAVING count(*) >= 4"
+SQL["document_benchmark_overlap"] = f"WITH d AS ({dense(_words('documents', 'doc_id'), S)}), b AS ({dense(_words('benchmark', 'item_id'), S)}) SELECT d.set_id::VARCHAR AS doc_id, b.set_id::VARCHAR AS item_id, count(*) / 16 AS jaccard FROM d JOIN b ON d.k = b.k AND d.v = b.v GROUP BY 1, 2 HAVING count(*) >= 4"
 SQL["page_host_sets"] = total(dense("SELECT regexp_extract(url, '^https?://([^/]+)/', 1) AS set_id, page_id AS elem, length(html)::DOUBLE AS weight FROM pages", S), S)
 SQL["conversation_role_sets"] = total(dense("SELECT role AS set_id, conv_id AS elem, 1.0 AS weight FROM conversations", M), M)
 SQL["vectors_by_label"] = total(dense("SELECT label::VARCHAR AS set_id, vec_id AS elem, round(list_max(list_transform(embedding, lambda x: abs(x)))::DOUBLE, 4) AS weight FROM embeddings", S), S)

@@ -484,7 +484,7 @@ def inclusion_exclusion(spark, sf):
 def expected_comparisons_curve(spark, sf):
     out = None
     for kind in ("equal", "ascending", "doubling", "shuffled"):
-        one = cm.expected_curve(tables.ordering(spark, sf, kind, 200), 100)
+        one = cm.expected_curve(tables.ordering(spark, sf, kind, 500), 100)
         out = one if out is None else out.unionByName(one)
     return out.select("set_id", "i", F.round("expected", 5).alias("expected"), F.round("expected_total", 3).alias("expected_total"))
 
@@ -497,7 +497,7 @@ def expected_comparisons_prices(spark, sf):
 
 @query
 def comparison_bounds_curve(spark, sf):
-    p = tables.ordering(spark, sf, "equal", 200).select("i")
+    p = tables.ordering(spark, sf, "equal", 500).select("i")
     h = F.sum(1 / F.col("i")).over(Window.partitionBy(F.lit(1)).orderBy("i").rowsBetween(Window.unboundedPreceding, Window.currentRow))
     hm = cm.harmonic(100)
     return p.select("i", r6(100 * hm * h).alias("bound_equal"), r6(200 * hm * h).alias("bound_ascending"), r6(100 * (1 + (F.col("i") - 1) * 100 / F.lit(101.0))).alias("worst"))
@@ -511,7 +511,7 @@ def small_ratio_curve(spark, sf):
 
 @query
 def weight_ratios(spark, sf):
-    rows = tables.ordering(spark, sf, "shuffled", 200)
+    rows = tables.ordering(spark, sf, "shuffled", 500)
     scaled = cm.weight_ratio(rows.withColumn("weight", F.col("weight") * 8)).select("i", F.col("ratio").alias("scaled"))
     return cm.weight_ratio(rows).join(scaled, "i").select("i", F.round("ratio", 9).alias("ratio"), F.round("scaled", 9).alias("ratio_scaled"))
 
@@ -530,7 +530,7 @@ def kernel_counters(spark, sf):
     """Counters of the early-stop kernel on the orderings, in their order, one partition each."""
     out = None
     for kind in ("equal", "ascending", "doubling", "shuffled"):
-        rows = tables.ordering(spark, sf, kind, 200).coalesce(1).sortWithinPartitions("i").select("set_id", "elem", "weight")
+        rows = tables.ordering(spark, sf, kind, 500).coalesce(1).sortWithinPartitions("i").select("set_id", "elem", "weight")
         one = ordered.build_metrics(ordered.ordered_parts(rows, 100))
         out = one if out is None else out.unionByName(one)
     return out

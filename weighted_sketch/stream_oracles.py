@@ -12,7 +12,7 @@ SQL["stream_dense_aggregation"] = shown(dense(EVENTS, S))
 _day = lambda sets: f"SELECT {sets} AS set_id, event_id AS elem, value AS weight FROM events WHERE value > 0"
 SQL["stream_window_sketch"] = total(dense(_day("event_type || '/' || strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M')"), S), S)
 SQL["stream_sliding_panes"] = SQL["stream_panes_merged"] = total(dense(_day("unnest([event_type || '/' || strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M'), event_type || '/' || strftime(date_trunc('day', ts) - INTERVAL 1 DAY, '%Y-%m-%d %H:%M')])"), S), S)
-SQL["stream_session_sketch"] = """WITH e AS (SELECT user_id, ts, value, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events WHERE value > 0 AND user_id < 10),
+SQL["stream_session_sketch"] = """WITH e AS (SELECT user_id, ts, value, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events WHERE value > 0),
 s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM e)
 SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS events, round(sum(value), 2) AS value FROM s GROUP BY user_id, session"""
 SQL["stream_late_rows"] = total(dense(_day("event_type || '/' || strftime(TIMESTAMP '1970-01-01' + INTERVAL 1 DAY * (10 * (datediff('day', DATE '1970-01-01', ts::DATE) // 10)), '%Y-%m-%d')"), S), S)

@@ -20,6 +20,7 @@ from ..functions.hashing import PORTABLE, exp_variate, uniform_draw
 from ..operators.dense import dense_sketch
 from ..operators.kernel import INF, Kernel, PortableDraws
 from ..operators.ordered import update_sketch
+from ..operators.relation import usable
 from ..sources.shared import scratch
 
 
@@ -97,7 +98,7 @@ def streaming_dense(stream: DataFrame, m: int, seed: str = "") -> DataFrame:
 
 def windowed_dense(stream: DataFrame, m: int, window, time_col: str = "ts", delay: str = "1 hour", seed: str = "") -> DataFrame:
     """(window, set_id, k, v) for a window column over an event-time stream(set_id, elem, weight, time)."""
-    fan = stream.withWatermark(time_col, delay).select(window.alias("window"), "set_id", "elem", "weight", F.explode(F.sequence(F.lit(1), F.lit(m))).alias("k"))
+    fan = usable(stream).withWatermark(time_col, delay).select(window.alias("window"), "set_id", "elem", "weight", F.explode(F.sequence(F.lit(1), F.lit(m))).alias("k"))
     return fan.groupBy("window", "set_id", "k").agg(F.min(exp_variate(uniform_draw(F.col("elem"), F.col("k"), "e", seed, PORTABLE), F.col("weight"))).alias("v"))
 
 
@@ -114,7 +115,7 @@ def stateful_sketch(stream: DataFrame, m: int, seed: str = "", shards: int = 4)
         changed = np.flatnonzero(kernel.v < old)
         yield pd.DataFrame({"set_id": [key[0]] * len(changed), "k": (changed + 1).astype("int32"), "v": kernel.v[changed]})
 
-    rows = stream.select("set_id", F.col("elem").cast("string").alias("elem"), "weight", F.pmod(F.xxhash64("elem"), F.lit(shards)).cast("int").alias("shard"))
+    rows = usable(stream).select("set_id", F.col("elem").cast("string").alias("elem"), "weight", F.pmod(F.xxhash64("elem"), F.lit(shards)).cast("int").alias("shard"))
     return rows.groupBy("set_id", "shard").applyInPandasWithState(update, "set_id string, k int, v double", "v array<double>", "append", "NoTimeout")
 
 
