@@ -65,13 +65,14 @@ def larger():
 
 
 @pytest.mark.parametrize("name", sorted(WHOLE))
-def test_whole_table_matches_sql_without_the_id_filter(spark, larger, name):
+def test_query_and_sql_read_whole_tables(spark, larger, name):
+    """Neither has the id filter that once stood in both, on tables whose ids pass its limit."""
     sql = O[name]
-    assert WHOLE[name] in sql
+    assert WHOLE[name] not in sql
     df = Q[name](spark, LARGER)
     cols = sorted(df.columns)
     got = rows_of(df.columns, df.collect(), cols)
-    res = larger.execute(sql.replace(WHOLE[name], "true"))
+    res = larger.execute(sql)
     want = rows_of([d[0] for d in res.description], res.fetchall(), cols)
     assert len(got) == len(want)
     assert all(close(x, y) for a, b in zip(got, want, strict=True) for x, y in zip(a, b, strict=True))
