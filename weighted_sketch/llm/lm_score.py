@@ -372,7 +372,9 @@ def _score(rows: DataFrame, fixed: Broadcast, weights: Broadcast, hot: Broadcast
     """rows with known and base (of the end and the broadcast words), score, and the hashes of all other words."""
 
     def run(batches):
-        network, (keys, times) = att.Network(weights.value, *fixed.value), hot.value
+        # double precision: equal texts get equal scores whatever stands beside them in a batch
+        (tree, grams), w, (keys, times) = fixed.value, weights.value, hot.value
+        network = att.Network(w.filled(w.flat(), np.float64), tree, att.Grams(grams.row, grams.logit.astype(np.float64)))
         logs = np.log10(times + 1.0)
         for part, own in runs(batches, 4, end):
             n = part.num_rows
