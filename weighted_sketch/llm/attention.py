@@ -17,8 +17,8 @@ from dataclasses import dataclass
 
 import numpy as np
 
-STRIDE = 16
-WINDOW = 32
+STRIDE = 32
+WINDOW = 48
 BEFORE = WINDOW - STRIDE
 WIDTH = 16
 #: Nodes nearest to the root, whose logits come from one matrix product.
@@ -81,6 +81,13 @@ def ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return np.arange(total) + np.repeat(starts - (np.cumsum(counts) - counts), counts)
 
 
+def added(at: np.ndarray, rows: np.ndarray, n: int) -> np.ndarray:
+    """(n, width): the sums of the rows that go to each of n places, in one pass over all numbers."""
+    width = rows.shape[1]
+    cell = (at * width)[:, None] + np.arange(width)
+    return np.bincount(cell.ravel(), weights=rows.ravel(), minlength=n * width).reshape(n, width).astype(rows.dtype)
+
+
 @dataclass
 class Grams:
     """Node logits given the last subword, for the most frequent last subwords (one row for all others) and the nodes of most weight."""
@@ -161,10 +168,10 @@ class Network:
         inputs += w.place
         flat = inputs.reshape(-1, d)
         asking = inputs[:, BEFORE - 1 : -1].reshape(-1, d)
-        q = (asking @ w.query).reshape(n, STRIDE, d)
-        k = (flat @ w.key).reshape(n, WINDOW, d)
+        q = asking.reshape(n, STRIDE, d) @ w.query
+        k = inputs @ w.key
         v = np.ones((n, WINDOW, d + 1), inputs.dtype)  # the last column sums the weights
-        v[:, :, :d] = (flat @ w.value).reshape(n, WINDOW, d)
+        v[:, :, :d] = inputs @ w.value
         e = q @ k.transpose(0, 2, 1)
         e += np.where(_CAUSAL, w.lag[_DISTANCE], -1e4)
         np.clip(e, -1e4, 20, out=e)
@@ -197,60 +204,54 @@ class Network:
     def logprob(self, x: np.ndarray, valid: np.ndarray, train: bool = False):
         """(windows, STRIDE) natural log-probabilities of the scored positions, 0 where there is no text; with train the gradients too.
 
-        Gradients are those of the mean log-probability of the scored positions.
+        Gradients are those of the mean log-probability of the scored positions. Each window has matrix products of its own on the
+        way to the log-probabilities, so they don't change, to the last bit, with the windows beside it.
         """
         w, tree = self.w, self.tree
         hidden, kept = self._attend(x, valid)
         scored = valid[:, BEFORE:].ravel()
         keep = np.flatnonzero(scored)
-        y, last, h = x[:, BEFORE:].ravel().take(keep), x[:, BEFORE - 1 : -1].ravel().take(keep), hidden.take(keep, axis=0)
+        y, last = x[:, BEFORE:].ravel().take(keep), x[:, BEFORE - 1 : -1].ravel().take(keep)
         n, known = len(y), w.node.shape[0]
         line = self.grams.row.take(last) * self.grams.logit.shape[1]
         start, near, far = tree.start.take(y), tree.near.take(y), tree.far.take(y)
         # nodes near the root: one product for all; others one by one
         head = min(TOP, known)
-        cut = np.cumsum(near) - near
         path = ranges(start, near)
         nodes = tree.nodes.take(path)
-        place = np.repeat(np.arange(0, n * TOP, TOP), near) + nodes
-        wide = np.zeros((n, TOP), h.dtype)
-        wide[:, :head] = h @ w.node[:head].T
+        place = np.repeat(keep * TOP, near) + nodes
+        wide = np.zeros((len(hidden), TOP), hidden.dtype)
+        wide.reshape(len(x), STRIDE, TOP)[:, :, :head] = hidden.reshape(len(x), STRIDE, -1) @ w.node[:head].T
         other, sign = self._entries(path, nodes, np.repeat(line, near), wide.ravel().take(place))
-        lp = -np.add.reduceat(np.log(1 + other), cut) if n else np.zeros(0, h.dtype)
+        lp = np.bincount(np.repeat(np.arange(n), near), weights=np.log(1 + other), minlength=n)
         deep = np.flatnonzero(far)
         count = far.take(deep)
         owner = np.repeat(deep, count)
-        cut2 = np.cumsum(count) - count
         path2 = ranges((start + near).take(deep), count)
         nodes2 = tree.nodes.take(path2)
         fixed = np.flatnonzero(nodes2 >= known)
         vectors = w.node.take(np.minimum(nodes2, known - 1), axis=0)
         vectors[fixed] = 0
-        facing = h.take(owner, axis=0)
+        facing = hidden.take(keep.take(owner), axis=0)
         other2, sign2 = self._entries(path2, nodes2, line.take(owner), np.einsum("nd,nd->n", vectors, facing))
-        if len(deep):
-            lp[deep] -= np.add.reduceat(np.log(1 + other2), cut2)
-        out = np.zeros(len(scored), h.dtype)
-        out[keep] = lp
+        lp += np.bincount(owner, weights=np.log(1 + other2), minlength=n)
+        out = np.zeros(len(scored), hidden.dtype)
+        out[keep] = -lp
         out = out.reshape(len(x), STRIDE)
         if not train:
             return out
         # the derivative by a logit is the sign times the other branch's share
-        g, g2 = (t / (1 + t) * r * h.dtype.type(1 / max(1, n)) for t, r in ((other, sign), (other2, sign2)))
+        g, g2 = (t / (1 + t) * r * hidden.dtype.type(1 / max(1, n)) for t, r in ((other, sign), (other2, sign2)))
         g2[fixed] = 0
         wide[:] = 0
         wide.ravel()[place] = g
         d_node = np.zeros_like(w.node)
-        d_node[:head] = wide[:, :head].T @ h
+        d_node[:head] = wide[:, :head].T @ hidden
         facing *= g2[:, None]
-        for j, column in enumerate(facing.T):
-            d_node[:, j] += np.bincount(nodes2, weights=column, minlength=known)[:known]
-        d_h = wide[:, :head] @ w.node[:head]
-        if len(deep):
-            vectors *= g2[:, None]
-            d_h[deep] += np.add.reduceat(vectors, cut2, axis=0)
-        d_hidden = np.zeros_like(hidden)
-        d_hidden[keep] = d_h
+        d_node += added(np.minimum(nodes2, known - 1), facing, known)
+        d_hidden = wide[:, :head] @ w.node[:head]
+        vectors *= g2[:, None]
+        d_hidden += added(keep.take(owner), vectors, len(hidden))
         return out, self._attend_back(x, d_hidden, kept) | {"node": d_node}
 
     def _attend_back(self, x, d_hidden, kept) -> dict[str, np.ndarray]:
@@ -267,9 +268,8 @@ class Network:
         d_inputs = (d_k @ w.key.T + d_v @ w.value.T).reshape(n, WINDOW, d)
         d_inputs[:, BEFORE - 1 : -1] += (d_q @ w.query.T).reshape(n, STRIDE, d)
         slots = w.slot.take(x)
-        summed = lambda at, rows: np.stack([np.bincount(at, weights=c, minlength=len(w.token)) for c in rows.T], 1).astype(flat.dtype)
-        d_token = summed(slots.ravel(), d_inputs.reshape(-1, d))
-        d_skip, d_gate = summed(slots[:, BEFORE - 2 : -2].ravel(), d_hidden * gate), summed(slots[:, BEFORE - 1 : -1].ravel(), d_hidden * skip)
+        d_token = added(slots.ravel(), d_inputs.reshape(-1, d), len(w.token))
+        d_skip, d_gate = added(slots[:, BEFORE - 2 : -2].ravel(), d_hidden * gate, len(w.token)), added(slots[:, BEFORE - 1 : -1].ravel(), d_hidden * skip, len(w.token))
         d_lag = np.bincount(_DISTANCE[_CAUSAL], weights=d_e.sum(0)[_CAUSAL], minlength=WINDOW).astype(flat.dtype)
         return {"token": d_token, "skip": d_skip, "gate": d_gate, "place": d_inputs.sum(0), "query": asking.T @ d_q, "key": flat.T @ d_k, "value": flat.T @ d_v, "lag": d_lag}
 

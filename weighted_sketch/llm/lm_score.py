@@ -42,11 +42,11 @@ HOT_WORDS = 1 << 18
 SHARD_BYTES = 48 << 20
 FIRST = 1 / 8
 #: Training goes over small corpora more than once, until it has seen this many windows, at most PASSES times.
-LEAST_WINDOWS, PASSES = 1 << 19, 8
+LEAST_WINDOWS, PASSES = 1 << 18, 8
 #: Last subwords with logits of their own, and nodes that have them; counts weigh as much as this many of the node's plain share.
 LAST, NODES, PRIOR = 2_048, 4_096, 0.6
 #: Windows of a batch, ids whose windows are mixed, and numbers of a row of summed tables.
-BATCH = 512
+BATCH = 256
 MIXED = 1 << 20
 BLOCK = 4_096
 #: Summed weights go through groups of this many shards.
@@ -372,9 +372,8 @@ def _score(rows: DataFrame, fixed: Broadcast, weights: Broadcast, hot: Broadcast
     """rows with known and base (of the end and the broadcast words), score, and the hashes of all other words."""
 
     def run(batches):
-        # double precision: equal texts get equal scores whatever stands beside them in a batch
-        (tree, grams), w, (keys, times) = fixed.value, weights.value, hot.value
-        network = att.Network(w.filled(w.flat(), np.float64), tree, att.Grams(grams.row, grams.logit.astype(np.float64)))
+        (tree, grams), (keys, times) = fixed.value, hot.value
+        network = att.Network(weights.value, tree, grams)
         logs = np.log10(times + 1.0)
         for part, own in runs(batches, 4, end):
             n = part.num_rows
