@@ -188,3 +188,20 @@ def test_largest_value_density_integrates_to_its_distribution():
     total, m, step = 3.0, 20, 1e-3
     area = sum(cm.max_pdf((i + 0.5) * step, total, m) * step for i in range(1000))
     assert math.isclose(area, cm.order_stat_cdf(1.0, total, m, m), rel_tol=1e-4)
+
+
+def test_bounds_and_kernels_beyond_their_limits_change_nothing(spark, monkeypatch):
+    rows = tables.table(spark, BIG, "orders").selectExpr("o_orderpriority as set_id", "o_orderkey as elem", "o_totalprice as weight")
+    want = {(r.set_id, r.k): r.v for r in ordered.ordered_sketch(rows, 8).collect()}
+    start = ordered.ordered_sketch(rows.where("elem % 3 = 0"), 8)
+    bounds = ordered.bounds_of(start, 8)
+    for most in (0, ordered.MOST_BOUNDS):
+        kept = ordered.reject(ordered.bounded(rows, bounds, most), 8)
+        assert 0 < kept.count() < rows.count()
+        got = ordered.ordered_parts(kept, 8, bound=ordered.BOUND, seeds=start).where("k > 0").groupBy("set_id", "k").min("v")
+        assert {(r.set_id, r.k): r[2] for r in got.collect()} == want
+    counts = {r.set_id: r.asDict() for r in ordered.build_metrics(ordered.ordered_parts(rows.coalesce(1), 8)).collect()}
+    monkeypatch.setattr(ordered, "KEPT_VALUES", 1)
+    few = ordered.ordered_parts(rows.coalesce(1), 8)
+    assert {(r.set_id, r.k): r[2] for r in few.where("k > 0").groupBy("set_id", "k").min("v").collect()} == want
+    assert {r.set_id: r.rows for r in ordered.build_metrics(few).collect()} == {s: c["rows"] for s, c in counts.items()}

@@ -17,3 +17,20 @@ def test_store_equals_batch_and_reports_times(spark, sf):
     assert got == values(ordered_sketch(rows, 8))
     t = store.timing()
     assert t["batches"] >= 1 and t["max"] >= t["mean"] > 0
+
+
+def test_store_goes_on_where_the_last_one_stopped(spark, sf, tmp_path):
+    rows = tables.events_day(spark, sf).where("set_id in ('all', 'click')")
+    even, odd = rows.where("elem % 2 = 0"), rows.where("elem % 2 = 1")
+    even.repartition(3).write.parquet(f"{tmp_path}/feed")
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/feed")
+    first = ss.SketchStore(spark, 8, path=f"{tmp_path}/store")
+    assert values(first.run(stream)) == values(ordered_sketch(even, 8))
+    done = len(first.seconds)
+    assert done == 3 and sorted(first._complete()) == [1, 2]  # the newest and the one before it
+    (tmp_path / "store" / "version=9").mkdir()  # a write that was broken off
+    odd.repartition(2).write.mode("append").parquet(f"{tmp_path}/feed")
+    again = ss.SketchStore(spark, 8, path=f"{tmp_path}/store")
+    assert again.version == 2 and values(again.read()) == values(ordered_sketch(even, 8))
+    again.add(odd, 2)  # a batch number that is in the sketch already
+    assert values(again.run(stream)) == values(ordered_sketch(rows, 8)) and len(again.seconds) == 2

@@ -13,6 +13,10 @@ from .relation import usable
 
 #: Slack of the JVM's rejection test; the kernel tests again, exactly.
 SLACK = 1e-9
+#: Bounds that are broadcast at most, and numbers that a task of the builder holds.
+MOST_BOUNDS = 1 << 17
+KEPT_VALUES = 1 << 23
+BOUND = "_bound"
 
 
 def first_draw(seed: str, profile: str):
@@ -22,39 +26,49 @@ def first_draw(seed: str, profile: str):
     return unit(element_hash(F.col("elem"), seed))
 
 
-def ordered_parts(df: DataFrame, m: int, seed: str = "", profile: str = PORTABLE, bounds: dict[str, float] | None = None, permutation: str = "swap", seeds: DataFrame | None = None) -> DataFrame:
-    """(set_id, k, v): each partition's values for k >= 1, and its counters for k < 0 in the order of COUNTERS."""
+def ordered_parts(df: DataFrame, m: int, seed: str = "", profile: str = PORTABLE, bound: str | None = None, permutation: str = "swap", seeds: DataFrame | None = None) -> DataFrame:
+    """(set_id, k, v): each task's values for k >= 1, and its counters for k < 0 in the order of COUNTERS.
+
+    bound names a column with a value that the row's finished sketch is known not to pass (null where none is known). A task holds
+    KEPT_VALUES numbers at most: beyond them it tells off what it has and starts anew, so that many sets need no more memory.
+    """
     draws = F.col("elem").cast("string") if profile == PORTABLE else element_hash(F.col("elem"), seed)
-    known = dict(bounds or {})
+    most = max(1, KEPT_VALUES // m)
 
-    def run(batches):
-        sets: dict[str, Kernel] = {}
-        for batch in batches:
-            names = batch.column(0).to_pylist()
-            start, w, first = batch.column(1), np.asarray(batch.column(2)), np.asarray(batch.column(3))
-            limit = np.array([sets[s].limit if s in sets else known.get(s, INF) for s in names])
-            keep = np.flatnonzero(first / m <= limit * (1 + SLACK))  # the whole block's first values at once
-            for s in set(names):
-                if s not in sets:
-                    sets[s] = Kernel(m, known.get(s, INF), permutation=permutation)
-            for i in keep.tolist():
-                one = start[i].as_py()
-                sets[names[i]].add(PortableDraws(one, seed) if profile == PORTABLE else WideDraws(one), float(w[i]))
-            if len(keep) < len(names):
-                gone = np.ones(len(names), bool)
-                gone[keep] = False
-                for i in np.flatnonzero(gone).tolist():
-                    counts = sets[names[i]].counts
-                    counts["rows"] += 1
-                    counts["draws"] += 1
+    def told(sets: dict[str, Kernel]):
         for s, kernel in sets.items():
             at = np.flatnonzero(kernel.v < INF)
             ks = np.concatenate([at + 1, -1 - np.arange(len(COUNTERS))])
             vs = np.concatenate([kernel.v[at], [float(kernel.counts[c]) for c in COUNTERS]])
             yield pa.RecordBatch.from_arrays([pa.array([s] * len(ks), pa.string()), pa.array(ks, pa.int32()), pa.array(vs)], names=["set_id", "k", "v"])
 
+    def run(batches):
+        sets: dict[str, Kernel] = {}
+        for batch in batches:
+            coded = batch.column(0).dictionary_encode(null_encoding="encode")
+            names, code = coded.dictionary.to_pylist(), np.asarray(coded.indices)
+            start, w, first, known = batch.column(1), np.asarray(batch.column(2)), np.asarray(batch.column(3)), np.asarray(batch.column(4))
+            if len(sets) + len(names) > most:
+                yield from told(sets)
+                sets = {}
+            at = np.zeros(len(names), np.int64)
+            at[code] = np.arange(len(code))
+            for s, i in zip(names, at.tolist(), strict=True):
+                if s not in sets:
+                    sets[s] = Kernel(m, float(known[i]), permutation=permutation)
+            own = [sets[s] for s in names]
+            keep = first / m <= np.array([kernel.limit for kernel in own])[code] * (1 + SLACK)  # the whole block's first values at once
+            for i in np.flatnonzero(keep).tolist():
+                one = start[i].as_py()
+                own[code[i]].add(PortableDraws(one, seed) if profile == PORTABLE else WideDraws(one), float(w[i]))
+            for kernel, n in zip(own, np.bincount(code[~keep], minlength=len(own)).tolist(), strict=True):
+                kernel.counts["rows"] += n
+                kernel.counts["draws"] += n
+        yield from told(sets)
+
     e1 = exp_variate(first_draw(seed, profile), F.col("weight"), profile)
-    rows = usable(df).select("set_id", draws.alias("start"), "weight", e1.alias("first"))
+    limit = F.lit(INF) if bound is None else F.coalesce(F.col(bound), F.lit(INF))
+    rows = usable(df).select("set_id", draws.alias("start"), "weight", e1.alias("first"), limit.alias("bound"))
     out = rows.mapInArrow(run, "set_id string, k int, v double")
     return out if seeds is None else out.unionByName(seeds.select("set_id", "k", "v"))
 
@@ -70,23 +84,25 @@ def build_metrics(parts: DataFrame) -> DataFrame:
     return parts.where("k < 0").groupBy("set_id").agg(*columns)
 
 
-def bounds_of(sketch: DataFrame, m: int) -> dict[str, float]:
-    """Each complete set's largest value: one number for each set goes to the driver."""
-    rows = sketch.groupBy("set_id").agg(F.max("v").alias("largest"), F.count("*").alias("n")).where(F.col("n") == m).collect()
-    return {r["set_id"]: r["largest"] for r in rows}
+def bounds_of(sketch: DataFrame, m: int) -> DataFrame:
+    """(set_id, bound): the largest value of each complete set."""
+    return sketch.groupBy("set_id").agg(F.max("v").alias(BOUND), F.count("*").alias("_n")).where(F.col("_n") == m).drop("_n")
+
+
+def bounded(df: DataFrame, bounds: DataFrame, most: int = MOST_BOUNDS) -> DataFrame:
+    """df with its set's bound, null where there is none. At most `most` bounds are broadcast; more of them meet the rows in a shuffle by set,
+    whose hot sets adaptive execution splits."""
+    few = bounds.limit(most + 1).count() <= most
+    return df.join(F.broadcast(bounds) if few else bounds.hint("merge"), "set_id", "left")
 
 
-def reject(df: DataFrame, m: int, bounds: dict[str, float], seed: str = "", profile: str = PORTABLE) -> DataFrame:
-    """Rows that can still change a sketch: one draw and one comparison for each row, in generated code.
+def reject(df: DataFrame, m: int, seed: str = "", profile: str = PORTABLE) -> DataFrame:
+    """Rows of a `bounded` table that can still change a sketch: one draw and one comparison for each row, in generated code.
 
     An element's smallest variate over all positions is its first draw divided by m. A set without a bound rejects nothing.
     """
-    if not bounds:
-        return df
     smallest = exp_variate(first_draw(seed, profile), F.col("weight"), profile) / m
-    spark = df.sparkSession
-    table = F.broadcast(spark.createDataFrame(list(bounds.items()), "set_id string, bound double"))  # one row a set
-    return df.join(table, "set_id", "left").where(F.col("bound").isNull() | (smallest <= F.col("bound") * (1 + SLACK))).drop("bound")
+    return df.where(F.col(BOUND).isNull() | (smallest <= F.col(BOUND) * (1 + SLACK)))
 
 
 def pruned_sketch(df: DataFrame, m: int, seed: str = "", sample: float = 0.05, profile: str = PORTABLE, start: DataFrame | None = None) -> DataFrame:
@@ -99,9 +115,8 @@ def pruned_sketch(df: DataFrame, m: int, seed: str = "", sample: float = 0.05, p
         drawn = uniform_draw(F.col("elem"), 0, "s", seed, profile) < sample
         start = ordered_sketch(rows.where(drawn), m, seed, profile)
     start = start.select("set_id", "k", "v").persist()
-    bounds = bounds_of(start, m)
-    rest = reject(rows, m, bounds, seed, profile)
-    return ordered_parts(rest, m, seed, profile, bounds=bounds, seeds=start).where("k > 0").groupBy("set_id", "k").agg(F.min("v").alias("v"))
+    rest = reject(bounded(rows, bounds_of(start, m)), m, seed, profile)
+    return ordered_parts(rest, m, seed, profile, bound=BOUND, seeds=start).where("k > 0").groupBy("set_id", "k").agg(F.min("v").alias("v"))
 
 
 def update_sketch(stored: DataFrame, df: DataFrame, m: int, seed: str = "", profile: str = PORTABLE) -> DataFrame:
@@ -113,7 +128,7 @@ def survivors(df: DataFrame, m: int, seed: str = "", sample: float = 0.05, profi
     """(set_id, rows, kept): how many rows the JVM's test lets through."""
     rows = usable(df)
     start = ordered_sketch(rows.where(uniform_draw(F.col("elem"), 0, "s", seed, profile) < sample), m, seed, profile)
-    kept = reject(rows, m, bounds_of(start, m), seed, profile).groupBy("set_id").agg(F.count("*").alias("kept"))
+    kept = reject(bounded(rows, bounds_of(start, m)), m, seed, profile).groupBy("set_id").agg(F.count("*").alias("kept"))
     return rows.groupBy("set_id").agg(F.count("*").alias("rows")).join(kept, "set_id", "left").select("set_id", "rows", F.coalesce("kept", F.lit(0)).alias("kept"))
 
 
@@ -128,10 +143,9 @@ def pruned_sketch_joined(occurrences: DataFrame, weights: DataFrame, m: int, see
         return ordered_sketch(occurrences.withColumn("weight", F.lit(1.0)).where(F.lit(False)), m, seed, profile)
     drawn = uniform_draw(F.col("elem"), 0, "s", seed, profile) < sample
     start = ordered_sketch(occurrences.where(drawn).join(weights, "elem").select("set_id", "elem", "weight"), m, seed, profile).persist()
-    bounds = bounds_of(start, m)
-    rest = reject(occurrences.withColumn("weight", F.lit(float(largest))), m, bounds, seed, profile).drop("weight")
-    rows = usable(rest.join(weights, "elem").select("set_id", "elem", "weight"))
-    return ordered_parts(reject(rows, m, bounds, seed, profile), m, seed, profile, bounds=bounds, seeds=start).where("k > 0").groupBy("set_id", "k").agg(F.min("v").alias("v"))
+    rest = reject(bounded(occurrences.withColumn("weight", F.lit(float(largest))), bounds_of(start, m)), m, seed, profile).drop("weight")
+    rows = usable(rest.join(weights, "elem").select("set_id", "elem", "weight", BOUND))
+    return ordered_parts(reject(rows, m, seed, profile), m, seed, profile, bound=BOUND, seeds=start).where("k > 0").groupBy("set_id", "k").agg(F.min("v").alias("v"))
 
 
 def pruned_sketch_levels(df: DataFrame, m: int, seed: str = "", samples: tuple[float, ...] = (1e-3, 1e-2), profile: str = PORTABLE) -> DataFrame:

@@ -50,22 +50,42 @@ def finished(stream: DataFrame, mode: str = "complete") -> DataFrame:
 
 
 class SketchStore:
-    """A versioned sketch: every batch writes a new version and then moves the pointer, so readers never see half a batch."""
+    """A versioned sketch: every batch writes a new version, which counts once its write is complete, so readers never see half a batch.
 
-    def __init__(self, spark: SparkSession, m: int, seed: str = ""):
-        self.spark, self.m, self.seed, self.path = spark, m, seed, scratch(spark, "store")
-        self.version: int | None = None
+    With a path, a later store on the same path goes on where the last one stopped: the newest complete version is its sketch, and
+    the stream's own checkpoint, which stands beside it, says which batch comes next. The version before the newest stays for
+    readers that have begun; older ones are deleted.
+    """
+
+    def __init__(self, spark: SparkSession, m: int, seed: str = "", path: str | None = None):
+        self.spark, self.m, self.seed, self.path = spark, m, seed, path or scratch(spark, "store")
         self.seconds: list[float] = []
         self.activity = {"waiting": 0.0, "fetching": 0.0, "processing": 0.0, "updating": 0.0}
         self.ended: float | None = None
+        self.version = max(self._complete(), default=None)
+
+    def _folder(self, tail: str = ""):
+        """(file system, path) of a folder of the store, in whatever store of files it is."""
+        where = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}{tail}")
+        return where.getFileSystem(self.spark._jsc.hadoopConfiguration()), where
+
+    def _complete(self) -> list[int]:
+        files, top = self._folder()
+        if not files.exists(top):
+            return []
+        names = [s.getPath().getName() for s in files.listStatus(top)]
+        numbers = [int(n.removeprefix("version=")) for n in names if n.startswith("version=")]
+        return [n for n in numbers if files.exists(self._folder(f"/version={n}/_SUCCESS")[1])]
 
     def read(self) -> DataFrame:
         if self.version is None:
             return self.spark.createDataFrame([], "set_id string, k int, v double")
-        return self.spark.read.parquet(f"{self.path}/version={self.version}")
+        return self.spark.read.schema("set_id string, k int, v double").parquet(f"{self.path}/version={self.version}")
 
     def add(self, batch: DataFrame, number: int) -> None:
-        """One micro-batch; repeating a batch changes nothing."""
+        """One micro-batch; one that is in the sketch already, after a restart, is left out."""
+        if self.version is not None and number <= self.version:
+            return
         began = time.time()
         if self.ended is not None:
             self.activity["waiting"] += began - self.ended
@@ -76,13 +96,17 @@ class SketchStore:
         planned = time.time()
         new.write.mode("overwrite").parquet(f"{self.path}/version={number}")
         batch.unpersist()
-        self.version, self.ended = number, time.time()
+        last, self.version, self.ended = self.version, number, time.time()
+        for old in self._complete():
+            if last is not None and old < last:
+                files, where = self._folder(f"/version={old}")
+                files.delete(where, True)
         self.seconds.append(self.ended - began)
         for name, spent in (("fetching", fetched - began), ("processing", planned - fetched), ("updating", self.ended - planned)):
             self.activity[name] += spent
 
     def run(self, stream: DataFrame) -> DataFrame:
-        q = stream.writeStream.foreachBatch(self.add).option("checkpointLocation", scratch(self.spark, "checkpoint")).trigger(availableNow=True).start()
+        q = stream.writeStream.foreachBatch(self.add).option("checkpointLocation", f"{self.path}/checkpoint").trigger(availableNow=True).start()
         q.awaitTermination()
         return self.read()
 
