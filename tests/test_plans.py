@@ -13,7 +13,8 @@ def plan(df) -> str:
 
 def test_rejection_stays_in_the_jvm_without_shuffle(spark, sf):
     rows = tables.parts_flat(spark, sf)
-    text = plan(ordered.reject(rows, 16, {"all": 1e-5}, profile="wide64"))
+    bounds = spark.createDataFrame([("all", 1e-5)], f"set_id string, {ordered.BOUND} double")
+    text = plan(ordered.reject(ordered.bounded(rows, bounds), 16, profile="wide64"))
     assert "Python" not in text and "MapInArrow" not in text
     assert "Exchange hashpartitioning" not in text
 
