@@ -34,3 +34,15 @@ def test_store_goes_on_where_the_last_one_stopped(spark, sf, tmp_path):
     assert again.version == 2 and values(again.read()) == values(ordered_sketch(even, 8))
     again.add(odd, 2)  # a batch number that is in the sketch already
     assert values(again.run(stream)) == values(ordered_sketch(rows, 8)) and len(again.seconds) == 2
+
+
+def test_generated_stream_comes_in_batches(spark):
+    spark.dataSource.register(ss.GeneratedElements)
+    stream = spark.readStream.format("generated_elements").option("n", 2_500).option("batch", 1_000).option("slices", 2).option("weights", "ascending").load()
+    sizes = []
+    q = stream.writeStream.foreachBatch(lambda batch, n: sizes.append((batch.count(), batch.agg({"weight": "sum"}).first()[0]))).start()
+    try:
+        q.processAllAvailable()
+    finally:
+        q.stop()
+    assert [n for n, _ in sizes if n] == [1_000, 1_000, 500] and sum(w for n, w in sizes if n) == 2_500 * 2_501 / 2

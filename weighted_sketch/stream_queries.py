@@ -9,7 +9,6 @@ from pyspark.sql import functions as F
 
 from .functions import estimators as est
 from .operators import merge
-from .operators.dense import dense_sketch
 from .operators.relation import elements
 from .sources import tables
 from .streaming import sketch_streams as ss
@@ -133,9 +132,11 @@ def stream_stream_join(spark, sf):
 
 @query
 def generated_stream_total(spark, sf):
-    """Ten thousand generated elements in batches against the sum of their weights."""
-    rows = elements(spark.range(1, 10_001), F.col("id"), F.col("id").cast("double"))
-    return est.estimate_total(dense_sketch(rows, S), S).select("set_id", F.round("estimate", 2).alias("estimate"))
+    """Ten thousand generated elements with ascending weights, as a stream in batches of 1,000, against the sum of their weights."""
+    spark.dataSource.register(ss.GeneratedElements)
+    stream = spark.readStream.format("generated_elements").option("n", 10_000).option("batch", 1_000).option("weights", "ascending").load()
+    rows = elements(stream, F.col("elem") + 1, F.col("weight"))
+    return est.estimate_total(ss.finished(ss.streaming_dense(rows, S), by_batch=True), S).select("set_id", F.round("estimate", 2).alias("estimate"))
 
 
 @query

@@ -14,7 +14,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, InputPartition
 
 from ..functions.hashing import PORTABLE, exp_variate, uniform_draw
 from ..operators.dense import dense_sketch
@@ -41,11 +41,18 @@ def replayed(df: DataFrame, batches: int, order: str) -> DataFrame:
     return df.sparkSession.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def finished(stream: DataFrame, mode: str = "complete") -> DataFrame:
-    """All that a stream holds now, through a memory sink."""
+def finished(stream: DataFrame, mode: str = "complete", by_batch: bool = False) -> DataFrame:
+    """All that a stream holds now, through a memory sink; by_batch is for sources that deal their batches themselves."""
     spark, name = stream.sparkSession, f"sink_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", scratch(spark, "checkpoint")).trigger(availableNow=True).start()
-    q.awaitTermination()
+    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", scratch(spark, "checkpoint"))
+    if by_batch:
+        q = writer.start()
+        try:
+            q.processAllAvailable()
+        finally:
+            q.stop()
+    else:
+        writer.trigger(availableNow=True).start().awaitTermination()
     return spark.table(name)
 
 
@@ -144,7 +151,8 @@ def stateful_sketch(stream: DataFrame, m: int, seed: str = "", shards: int = 4)
 
 
 class GeneratedElements(DataSource):
-    """Elements 1..n in slices, with weights from a seeded generator or ascending ones; read as a batch source."""
+    """Elements 0..n-1 in slices, with weights from a seeded generator or ascending ones (1..n); a batch source, and a stream in batches of
+    `batch` elements that come `delay` seconds apart. A stream begins anew with each query."""
 
     @classmethod
     def name(cls) -> str:
@@ -156,6 +164,17 @@ class GeneratedElements(DataSource):
     def reader(self, schema) -> DataSourceReader:
         return _GeneratedReader(dict(self.options))
 
+    def streamReader(self, schema) -> DataSourceStreamReader:
+        return _GeneratedStream(dict(self.options))
+
+
+def _generated(low: int, high: int, seed: list[int], ascending: bool):
+    import pyarrow as pa
+
+    ids = np.arange(low, high, dtype=np.int64)
+    w = ids + 1.0 if ascending else np.random.default_rng(seed).random(high - low) + 2.0**-53
+    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(w)], names=["elem", "weight"])
+
 
 class _GeneratedReader(DataSourceReader):
     def __init__(self, options: dict):
@@ -166,9 +185,30 @@ class _GeneratedReader(DataSourceReader):
         return [InputPartition(i) for i in range(self.slices)]
 
     def read(self, partition: InputPartition):
-        import pyarrow as pa
-
         low, high = self.n * partition.value // self.slices, self.n * (partition.value + 1) // self.slices
-        ids = np.arange(low, high, dtype=np.int64)
-        w = ids + 1.0 if self.ascending else np.random.default_rng([self.seed, partition.value]).random(high - low) + 2.0**-53
-        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(w)], names=["elem", "weight"])
+        yield from _generated(low, high, [self.seed, partition.value], self.ascending)
+
+
+class _GeneratedStream(DataSourceStreamReader):
+    def __init__(self, options: dict):
+        self.all = _GeneratedReader(options)
+        self.batch, self.delay = int(options.get("batch", 1000)), float(options.get("delay", 0))
+        self.next = 0
+
+    def initialOffset(self) -> dict:
+        return {"element": 0}
+
+    def latestOffset(self) -> dict:
+        if self.delay and 0 < self.next < self.all.n:
+            time.sleep(self.delay)
+        self.next = min(self.all.n, self.next + self.batch)
+        return {"element": self.next}
+
+    def partitions(self, start: dict, end: dict) -> list[InputPartition]:
+        low, size = start["element"], end["element"] - start["element"]
+        cuts = [low + size * i // self.all.slices for i in range(self.all.slices + 1)]
+        return [InputPartition(x) for x in zip(cuts[:-1], cuts[1:], strict=True) if x[0] < x[1]]
+
+    def read(self, partition: InputPartition):
+        low, high = partition.value
+        yield from _generated(low, high, [self.all.seed, low], self.all.ascending)
