@@ -37,7 +37,7 @@ def test_store_goes_on_where_the_last_one_stopped(spark, sf, tmp_path):
 
 
 def test_generated_stream_comes_in_batches(spark):
-    spark.dataSource.register(ss.GeneratedElements)
+    ss.register_generated(spark)
     stream = spark.readStream.format("generated_elements").option("n", 2_500).option("batch", 1_000).option("slices", 2).option("weights", "ascending").load()
     sizes = []
     q = stream.writeStream.foreachBatch(lambda batch, n: sizes.append((batch.count(), batch.agg({"weight": "sum"}).first()[0]))).start()

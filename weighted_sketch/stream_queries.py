@@ -133,7 +133,7 @@ def stream_stream_join(spark, sf):
 @query
 def generated_stream_total(spark, sf):
     """Ten thousand generated elements with ascending weights, as a stream in batches of 1,000, against the sum of their weights."""
-    spark.dataSource.register(ss.GeneratedElements)
+    ss.register_generated(spark)
     stream = spark.readStream.format("generated_elements").option("n", 10_000).option("batch", 1_000).option("weights", "ascending").load()
     rows = elements(stream, F.col("elem") + 1, F.col("weight"))
     return est.estimate_total(ss.finished(ss.streaming_dense(rows, S), by_batch=True), S).select("set_id", F.round("estimate", 2).alias("estimate"))
@@ -142,7 +142,7 @@ def generated_stream_total(spark, sf):
 @query
 def generated_source(spark, sf):
     """The Python data source of generated elements, ascending weights."""
-    spark.dataSource.register(ss.GeneratedElements)
+    ss.register_generated(spark)
     rows = spark.read.format("generated_elements").option("n", 5000).option("slices", 3).option("weights", "ascending").load()
     return rows.agg(F.count("*").alias("n"), F.sum("weight").alias("weight"), F.min("elem").alias("low"), F.max("elem").alias("high"))
 

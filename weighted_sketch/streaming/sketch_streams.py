@@ -6,12 +6,14 @@ as one batch over all rows. It can't be undone, so time windows are kept as pane
 
 from __future__ import annotations
 
+import sys
 import time
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, InputPartition
@@ -168,6 +170,16 @@ class GeneratedElements(DataSource):
         return _GeneratedStream(dict(self.options))
 
 
+def register_generated(spark: SparkSession) -> None:
+    """Make the format known; the class goes with its code, as the process that plans a stream may not find this package."""
+    own = sys.modules[__name__]
+    cloudpickle.register_pickle_by_value(own)
+    try:
+        spark.dataSource.register(GeneratedElements)
+    finally:
+        cloudpickle.unregister_pickle_by_value(own)
+
+
 def _generated(low: int, high: int, seed: list[int], ascending: bool):
     import pyarrow as pa
 
