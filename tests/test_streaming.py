@@ -46,3 +46,39 @@ def test_generated_stream_comes_in_batches(spark):
     finally:
         q.stop()
     assert [n for n, _ in sizes if n] == [1_000, 1_000, 500] and sum(w for n, w in sizes if n) == 2_500 * 2_501 / 2
+
+
+def test_sessions_of_many_slices_go_to_files(spark, tmp_path, monkeypatch):
+    """Slices, open sessions across them, ties, null users, and no memory sink on the driver."""
+    import datetime as dt
+    import functools
+
+    from weighted_sketch import stream_queries
+
+    day = dt.datetime(2024, 1, 1)
+    rows = [(i, u, float(1 + i % 3), day + dt.timedelta(minutes=m)) for i, (u, m) in enumerate([(u, m) for u in (1, 2, None) for m in (0, 30, 30, 89, 300, 359, 500, 501, 600)])]
+    spark.createDataFrame(rows, "event_id long, user_id long, value double, ts timestamp_ntz").repartition(3).write.parquet(str(tmp_path / "events.parquet"))
+    monkeypatch.setattr(ss, "in_time_order", functools.partial(ss.in_time_order, slice_rows=5))
+    before = {t.name for t in spark.catalog.listTables() if t.name.startswith("sink_")}
+    got = sorted((str(r.user_id), r.start[11:16], r.events) for r in stream_queries.stream_session_sketch(spark, str(tmp_path)).collect())
+    one = [("00:00", 4), ("05:00", 2), ("08:20", 2), ("10:00", 1)]
+    assert got == sorted((u, *x) for u in ("1", "2", "None") for x in one)
+    assert {t.name for t in spark.catalog.listTables() if t.name.startswith("sink_")} == before
+
+
+def test_sessions_of_no_events(spark, tmp_path):
+    from weighted_sketch import stream_queries
+
+    spark.createDataFrame([], "event_id long, user_id long, value double, ts timestamp_ntz").write.parquet(str(tmp_path / "events.parquet"))
+    assert stream_queries.stream_session_sketch(spark, str(tmp_path)).collect() == []
+
+
+def test_sessions_an_exact_gap_apart(spark, tmp_path):
+    """An hour between two events parts them, as in the SQL."""
+    import datetime as dt
+
+    from weighted_sketch import stream_queries
+
+    rows = [(i, 1, 1.0, dt.datetime(2024, 1, 1, h)) for i, h in enumerate((0, 1, 5))]
+    spark.createDataFrame(rows, "event_id long, user_id long, value double, ts timestamp_ntz").write.parquet(str(tmp_path / "events.parquet"))
+    assert sorted(r.start[11:16] for r in stream_queries.stream_session_sketch(spark, str(tmp_path)).collect()) == ["00:00", "01:00", "05:00"]
