@@ -76,3 +76,13 @@ def test_query_and_sql_read_whole_tables(spark, larger, name):
     want = rows_of([d[0] for d in res.description], res.fetchall(), cols)
     assert len(got) == len(want)
     assert all(close(x, y) for a, b in zip(got, want, strict=True) for x, y in zip(a, b, strict=True))
+
+
+def test_recursion_passes_the_row_limit(spark, sf):
+    """A recursion of more rows than Spark's limit for one."""
+    old = spark.conf.get("spark.sql.cteRecursionRowLimit")
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "100")
+    try:
+        assert Q["op_recursive_cte"](spark, sf).count() == 8 * spark.read.parquet(f"{sf}/part.parquet").count() > 100
+    finally:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", old)
