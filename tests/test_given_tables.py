@@ -10,6 +10,7 @@ from weighted_sketch import queries
 Q = queries.queries()
 LARGER = "/root/testdata/sf0.01"
 TABLES = {
+    "sketch_memory": "events",
     "required_m": "orders",
     "op_scan_range": "events",
     "generated_source": "events",
