@@ -10,6 +10,7 @@ from weighted_sketch import queries
 Q = queries.queries()
 LARGER = "/root/testdata/sf0.01"
 TABLES = {
+    "generated_stream_total": None,
     "small_ratio_curve": "part",
     "sketch_memory": "events",
     "required_m": "orders",
