@@ -939,3 +939,16 @@ def test_query_matches_sql(spark, duck, sf, name):
     names = [x[0] for x in res.description]
     assert sorted(names) == sorted(df.columns)
     assert Counter(tuple(r[c] for c in names) for r in df.collect()) == Counter(res.fetchall())
+
+
+def test_weights_of_more_shards_than_asked_for(spark, monkeypatch):
+    """A session that deals rows to more partitions than it was asked for gets the mean of all of them, and one model comes to the driver."""
+    start = attention.Weights.start(np.array([0, 1, 2]), 5)
+    size = len(start.flat())
+    blocks = -(-size // lm_score.BLOCK)
+    rows = [(shard, b, w, [float(w * (shard + 1))] * lm_score.BLOCK) for shard, w in ((0, 1), (1, 3), (70, 4)) for b in range(blocks)]
+    parts = spark.createDataFrame(rows, "shard long, block long, windows long, v array<double>").repartition(3)
+    collected, plain = [], type(parts).toPandas
+    monkeypatch.setattr(type(parts), "toPandas", lambda self: collected.append(plain(self)) or collected[-1])
+    got = lm_score._averaged(parts, start).flat()
+    assert np.allclose(got, (1 * 1 + 3 * 2 + 4 * 71) / 8) and [len(x) for x in collected] == [blocks]
