@@ -952,3 +952,22 @@ def test_weights_of_more_shards_than_asked_for(spark, monkeypatch):
     monkeypatch.setattr(type(parts), "toPandas", lambda self: collected.append(plain(self)) or collected[-1])
     got = lm_score._averaged(parts, start).flat()
     assert np.allclose(got, (1 * 1 + 3 * 2 + 4 * 71) / 8) and [len(x) for x in collected] == [blocks]
+
+
+def test_shards_are_the_same_however_many_partitions_are_dealt(spark, monkeypatch):
+    """A session that deals rows to more partitions than it was asked for trains and writes one model a shard all the same, as any other does."""
+    rows = [(i, bytes(np.random.default_rng(i).integers(0, 9, 40).astype(np.uint16).tobytes())) for i in range(200)]
+    table = spark.createDataFrame(rows, "k long, ids binary").repartition(4)
+    counts, end = lm_score.saved(lm_score.counted(table, 9), "test"), 9
+    monkeypatch.setattr(lm_score, "PASSES", 1)
+    trained, fits, dealt = lm_score._trained, [], []
+    monkeypatch.setattr(lm_score, "_trained", lambda *a: dealt.append(lm_score.saved(trained(*a), "test")) or dealt[-1])
+    plain = type(table).repartition
+    for least in (1, 23):
+        monkeypatch.setattr(type(table), "repartition", lambda self, n, *by, least=least: plain(self, max(n, least), *by))
+        fits.append(lm_score.fitted(table, counts, end, 3 * lm_score.SHARD_BYTES)[1].flat())
+    assert [x.select("shard").distinct().count() for x in dealt] == [1, 3, 1, 3]
+    assert np.allclose(fits[0], fits[1])
+    monkeypatch.undo()
+    alone = lm_score.dealt(table, 5).select("shard", F.spark_partition_id().alias("p")).distinct().collect()
+    assert len(alone) == len({r.p for r in alone}) == len({r.shard for r in alone}) == 5
