@@ -971,3 +971,18 @@ def test_shards_are_the_same_however_many_partitions_are_dealt(spark, monkeypatc
     monkeypatch.undo()
     alone = lm_score.dealt(table, 5).select("shard", F.spark_partition_id().alias("p")).distinct().collect()
     assert len(alone) == len({r.p for r in alone}) == len({r.shard for r in alone}) == 5
+
+
+def test_log_probabilities_of_a_window_do_not_change_with_its_batch():
+    """To the last bit in single precision, with windows of text only and ones that reach beyond it."""
+    rng = np.random.default_rng(1)
+    counts = rng.integers(0, 1000, 400)
+    tree = attention.Tree.of_counts(counts)
+    grams = attention.Grams(rng.integers(0, 6, 400), rng.normal(0, 1, (6, min(200, tree.used))).astype(np.float32))
+    weights = attention.Weights.start(rng.integers(0, 90, 400), tree.used)
+    network = attention.Network(weights.filled(weights.flat() + 0.3 * rng.standard_normal(len(weights.flat()))), tree, grams)
+    ids, n = rng.integers(0, 399, 32 * 40 + 7), 32 * 40 + 7
+    first, text = attention.windows(np.array([0]), np.array([n]))
+    x, valid = attention.gather(ids, 399, first, np.zeros(len(first), int), np.full(len(first), n))
+    lp = network.logprob(x, valid)
+    assert all(np.array_equal(network.logprob(x[i : i + m], valid[i : i + m]), lp[i : i + m]) for i, m in ((0, 1), (5, 3), (1, 30), (40, 1)))
